@@ -18,6 +18,7 @@ import hashlib
 from collections.abc import Iterator
 
 import ahocorasick
+import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
@@ -233,34 +234,32 @@ def codec_on(df: DataFrame, path: str, pattern: str):
     return codec
 
 
-def encode(df: DataFrame, path: str, pattern: str, keep: list[str], text: str = "text") -> DataFrame:
-    """The kept columns and ``ids``, the tokens of every whole text."""
-    codec = codec_on(df, path, pattern)
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for at in range(0, batch.num_rows, 256):
-                part = batch.slice(at, 256)
-                ids = [codec().encode(t.as_py() or "") for t in part.column("_text")]
-                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in keep), pa.array(ids, pa.list_(pa.int32()))], names=[*keep, "ids"])
+def digests(df: DataFrame, path: str, pattern: str, doc_id: str = "doc_id", text: str = "text", keep: tuple[str, ...] = (), with_ids: bool = False) -> DataFrame:
+    """doc_id, n_tokens, ids_sha256 and decoded_sha256: every whole text encoded, and its ids decoded.
 
-    kept = ", ".join(f"`{c}` {df.select(c).schema[0].dataType.simpleString()}" for c in keep)
-    return df.selectExpr(*[f"`{c}`" for c in keep], f"`{text}` as _text").mapInArrow(run, f"{kept}, ids array<int>")
-
-
-def digests(df: DataFrame, path: str, pattern: str, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """doc_id, n_tokens, ids_sha256 and decoded_sha256: every whole text encoded, and its ids decoded."""
+    ``keep`` names columns to carry along; ``with_ids`` adds the token ids as ``ids``.
+    """
     codec = codec_on(df, path, pattern)
+    names = [f"_k{i}" for i in range(len(keep))]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            n, ids_sha, text_sha, own = [], [], [], codec()
-            for t in batch.column("_text"):
-                ids = own.encode_text(t.as_py() or "")
-                n.append(ids.count(",") + 1 if ids else 0)
-                ids_sha.append(hashlib.sha256(ids.encode()).hexdigest())
-                text_sha.append(hashlib.sha256(own.decode_text(ids)).hexdigest())
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(ids_sha, pa.string()), pa.array(text_sha, pa.string())], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
-
-    kind = df.select(doc_id).schema[0].dataType.simpleString()
-    return df.selectExpr(f"`{doc_id}` as doc_id", f"`{text}` as _text").mapInArrow(run, f"doc_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string")
+        for whole in batches:
+            for at in range(0, whole.num_rows, 1000):
+                batch = whole.slice(at, 1000)
+                n, ids_sha, text_sha, tokens, own = [], [], [], [], codec()
+                for t in batch.column("_text"):
+                    ids = own.encode_text(t.as_py() or "")
+                    n.append(ids.count(",") + 1 if ids else 0)
+                    ids_sha.append(hashlib.sha256(ids.encode()).hexdigest())
+                    text_sha.append(hashlib.sha256(own.decode_text(ids)).hexdigest())
+                    if with_ids:
+                        tokens.append(np.fromstring(ids, np.int32, sep=",") if ids else np.zeros(0, np.int32))
+                columns = [batch.column("doc_id"), *(batch.column(c) for c in names), pa.array(n, pa.int64()), pa.array(ids_sha, pa.string()), pa.array(text_sha, pa.string())]
+                columns += [pa.array(tokens, pa.list_(pa.int32()))] * with_ids
+                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", *names, "n_tokens", "ids_sha256", "decoded_sha256", *["ids"] * with_ids])
+
+    kinds = {c: df.select(c).schema[0].dataType.simpleString() for c in (doc_id, *keep)}
+    kept = "".join(f", {n} {kinds[c]}" for n, c in zip(names, keep, strict=True))
+    out = df.selectExpr(f"`{doc_id}` as doc_id", *[f"`{c}` as {n}" for n, c in zip(names, keep, strict=True)], f"`{text}` as _text")
+    out = out.mapInArrow(run, f"doc_id {kinds[doc_id]}{kept}, n_tokens long, ids_sha256 string, decoded_sha256 string{', ids array<int>' * with_ids}")
+    return out.withColumnsRenamed(dict(zip(names, keep, strict=True)))

@@ -8,6 +8,8 @@ import tempfile
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: Rows of a key from which the key is joined apart.
+HOT = 500
 WORD = r"[^\x20\x09-\x0D]+"
 
 
@@ -59,3 +61,19 @@ def lookup(left: DataFrame, right: DataFrame, key: list[str], rows: int = 20_000
     for c in key:
         on = on & F.col(c).eqNullSafe(F.col(f"_r_{c}"))
     return left.join(F.broadcast(renamed), on, "inner").drop(*[f"_r_{c}" for c in key])
+
+
+def by_class(left: DataFrame, right: DataFrame, key: list[str], count: str) -> DataFrame:
+    """Inner join with one row per key on the right, where ``count`` says how many left rows meet it.
+
+    Keys with many left rows are joined apart, by a counted broadcast or with salt; all others are
+    too small to be uneven.
+    """
+    hot = right.where(F.col(count) > HOT).drop(count)
+    many = hot.limit(20_001).count()
+    cold = right.where(F.col(count) <= HOT).drop(count)
+    if not many:
+        return left.join(cold, key)
+    if many <= 20_000:
+        return left.join(F.broadcast(hot), key).unionByName(left.join(F.broadcast(hot.select(key)), key, "left_anti").join(cold, key))
+    return salted_lookup(left, hot, key).unionByName(left.join(cold, key))

@@ -48,11 +48,11 @@ WITH RECURSIVE w AS (
   FROM w
 ), n AS (SELECT doc_id, count(*) AS k FROM g GROUP BY doc_id),
 p AS (
-  SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS both
+  SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS shared
   FROM g a JOIN g b ON a.s = b.s AND a.doc_id < b.doc_id GROUP BY 1, 2
 ), e AS (
   SELECT x, y FROM p JOIN n nx ON nx.doc_id = x JOIN n ny ON ny.doc_id = y
-  WHERE 100 * both >= 80 * (nx.k + ny.k - both)
+  WHERE 100 * shared >= 80 * (nx.k + ny.k - shared)
 ), u AS (SELECT x, y FROM e UNION ALL SELECT y, x FROM e),
 r AS (
   SELECT doc_id AS a, doc_id AS b FROM documents
