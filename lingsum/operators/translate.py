@@ -110,7 +110,7 @@ def label(a: str, v) -> Column:
 
 def labels(table: DataFrame, bk: Vocabulary) -> DataFrame:
     """Replace positions by label columns named like the attributes."""
-    return table.select(*[label(a, v).alias(a) for a, v in bk.items()], *[c for c in table.columns if c not in {f"p_{a}" for a in bk}])
+    return table.select(*[label(a, v).alias(a) for a, v in bk.items()], *[c for c in table.columns if c not in {f"p_{a}" for a in bk} and c not in bk])
 
 
 def label_measures(table: DataFrame, bk: Vocabulary, grade: str = "max", support: str = "share") -> DataFrame:
