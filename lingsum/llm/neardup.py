@@ -8,8 +8,9 @@
    others: first by the packed bits (corrected for chance agreement), then by the full sets.
    Confirmed links give components.
 4. Buckets whose members are still in different components are compared block by block on packed
-   bits; what passes there is confirmed on the full sets too.  Pairs inside one component cannot
-   change the result and are never made.
+   bits.  Pairs that pass span families; each family is compared once, in blocks, on the full sets.
+   Pairs inside one component cannot change the result and are never looked at, and blocks give
+   only links that join components, so nothing grows with the square of a group.
 
 A link at the threshold escapes all bands with probability (1 - 0.8**ROWS)**BANDS, about 1e-7.
 
@@ -154,8 +155,29 @@ def components(edges: DataFrame) -> DataFrame:
     return found
 
 
-def block_pairs(batches: Iterator[pa.RecordBatch], least: float, percent: int) -> Iterator[pa.RecordBatch]:
-    """Pairs of different components in blocks that arrive together: packed bits agree and sizes fit."""
+def likely_partners(i: int, others: np.ndarray, comp, n, bits, least: float, percent: int) -> np.ndarray:
+    """Which of ``others`` lie in another component and may be similar to ``i`` by sizes and packed bits."""
+    ok = (comp[others] != comp[i]) & (100 * np.minimum(n[others], n[i]) >= percent * np.maximum(n[others], n[i]))
+    at = np.nonzero(ok)[0]
+    x = bits[others[at]] ^ bits[i]
+    x |= x >> np.uint64(1)
+    x |= x >> np.uint64(2)
+    chance, total = 1.0 / (1 << BITS), float(ROWS * BANDS)
+    most = total * (1.0 - (least * (1.0 - chance) + chance))
+    ok[at] = np.bitwise_count(x & np.uint64(0x1111111111111111)).sum(axis=1, dtype=np.int64) <= most
+    return ok
+
+
+def find(parent: np.ndarray, i: int) -> int:
+    while parent[i] != i:
+        parent[i] = parent[parent[i]]
+        i = parent[i]
+    return i
+
+
+def alike_blocks(batches: Iterator[pa.RecordBatch], least: float, percent: int) -> Iterator[pa.RecordBatch]:
+    """Of blocks that arrive together: a spanning forest of the pairs of different components whose
+    packed bits agree and whose sizes fit; no more edges than members."""
     key, held = None, []
 
     def compare() -> Iterator[pa.RecordBatch]:
@@ -164,24 +186,18 @@ def block_pairs(batches: Iterator[pa.RecordBatch], least: float, percent: int) -
         diagonal = key[1] == key[2]
         left = np.arange(len(node)) if diagonal else np.nonzero(side == key[1])[0]
         right = left if diagonal else np.nonzero(side == key[2])[0]
-        low = np.uint64(0x1111111111111111)
-        chance, total = 1.0 / (1 << BITS), float(ROWS * BANDS)
-        most = total * (1.0 - (least * (1.0 - chance) + chance))
-        a_out, b_out = [], []
+        parent, a_out, b_out = np.arange(len(node)), [], []
         for at, i in enumerate(left):
             others = right[at + 1 :] if diagonal else right
-            others = others[(comp[others] != comp[i]) & (100 * np.minimum(n[others], n[i]) >= percent * np.maximum(n[others], n[i]))]
-            if not len(others):
-                continue
-            x = bits[others] ^ bits[i]
-            x |= x >> np.uint64(1)
-            x |= x >> np.uint64(2)
-            near = others[np.bitwise_count(x & low).sum(axis=1, dtype=np.int64) <= most]
-            a_out.append(np.full(len(near), node[i]))
-            b_out.append(node[near])
+            near = others[likely_partners(i, others, comp, n, bits, least, percent)]
+            for j in near.tolist():
+                x, y = find(parent, i), find(parent, j)
+                if x != y:
+                    parent[y] = x
+                    a_out.append(node[i])
+                    b_out.append(node[j])
         if a_out:
-            a, b = np.concatenate(a_out), np.concatenate(b_out)
-            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], names=["node", "hub"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a_out, b_out)), pa.array(np.maximum(a_out, b_out))], names=["a", "b"])
 
     for batch in batches:
         if not batch.num_rows:
@@ -200,6 +216,86 @@ def block_pairs(batches: Iterator[pa.RecordBatch], least: float, percent: int) -
         yield from compare()
 
 
+def linked_blocks(batches: Iterator[pa.RecordBatch], least: float, percent: int) -> Iterator[pa.RecordBatch]:
+    """Of blocks of a family that arrive together with their full sets: links between components that
+    the sets confirm, as many as join components and no more."""
+    key, held = None, []
+
+    def compare() -> Iterator[pa.RecordBatch]:
+        side, node, comp, n, crowd = (np.concatenate([h[i] for h in held]) for i in range(5))
+        bits = np.concatenate([h[5] for h in held])
+        sets = [m for h in held for m in h[6]]
+        # members of small components first: then large ones are met as partners only
+        order = np.lexsort((node, comp, crowd))
+        names, local = np.unique(comp, return_inverse=True)
+        parent = np.arange(len(names))
+        universe, flat = np.unique(np.concatenate([sets[i] for i in order]), return_inverse=True)
+        ends = np.cumsum([len(sets[i]) for i in order])
+        starts = ends - np.array([len(sets[i]) for i in order])
+        place, mark = np.arange(len(order)), np.zeros(len(universe), bool)
+        side, node, comp, n, bits, local = side[order], node[order], comp[order], n[order], bits[order], local[order]
+        diagonal, a_out, b_out = key[1] == key[2], [], []
+        for i in place.tolist():
+            others = place[i + 1 :] if diagonal else place[i + 1 :][side[i + 1 :] != side[i]]
+            others = others[likely_partners(i, others, comp, n, bits, least, percent)]
+            if len(others):
+                root = find(parent, local[i])
+                others = others[[find(parent, local[j]) != root for j in others.tolist()]]
+            if not len(others):
+                continue
+            own = flat[starts[i] : ends[i]]
+            mark[own] = True
+            both = np.array([np.count_nonzero(mark[flat[starts[j] : ends[j]]]) for j in others.tolist()])
+            mark[own] = False
+            for j in others[100 * both >= percent * (n[i] + n[others] - both)].tolist():
+                x, y = find(parent, local[i]), find(parent, local[j])
+                if x != y:
+                    parent[y] = x
+                    a_out.append(node[i])
+                    b_out.append(node[j])
+        if a_out:
+            yield pa.RecordBatch.from_arrays([pa.array(np.asarray(a_out)), pa.array(np.asarray(b_out))], names=["a", "b"])
+
+    for whole in batches:
+        for at in range(0, whole.num_rows, 512):
+            batch = whole.slice(at, 512)
+            k, t1, t2, side, node, comp, n, crowd = (batch.column(i).to_numpy(zero_copy_only=False) for i in range(8))
+            bits = batch.column(8).flatten().to_numpy().view(np.uint64).reshape(batch.num_rows, LANES)
+            sizes = np.cumsum([0, *(len(x) for x in batch.column(9))])
+            values = batch.column(9).flatten().to_numpy()
+            edge = np.nonzero((np.diff(k) != 0) | (np.diff(t1) != 0) | (np.diff(t2) != 0))[0] + 1
+            for lo, hi in zip([0, *edge], [*edge, batch.num_rows], strict=True):
+                here = (k[lo], t1[lo], t2[lo])
+                if here != key:
+                    if held:
+                        yield from compare()
+                    key, held = here, []
+                held.append((side[lo:hi], node[lo:hi], comp[lo:hi], n[lo:hi], crowd[lo:hi], bits[lo:hi], [values[sizes[i] : sizes[i + 1]] for i in range(lo, hi)]))
+    if held:
+        yield from compare()
+
+
+def within_families(families: DataFrame, grouped: DataFrame, bits: DataFrame, docs: DataFrame, width: int, percent: int, least: float) -> DataFrame:
+    """Links (a, b) between components inside families (node, component as the family's name).
+
+    Every family is compared once, in blocks of its members: a sixteenth of a large family, and no
+    more set members than a task can hold.
+    """
+    named = families.select("node", F.col("component").alias("family")).join(grouped, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    named = named.join(bits, "node")
+    size = named.groupBy("family").agg(F.count("*").alias("heads"), F.sum("n").alias("load"))
+    crowd = named.groupBy("component").agg(F.count("*").alias("crowd"))
+    size = size.withColumn("blocks", F.greatest(F.least(F.ceil(F.col("heads") / 128.0), F.lit(16)), F.ceil(F.col("heads") / 4096.0), F.ceil(F.col("load") / 1e6)).cast("int"))
+    named = by_class(named, saved(size), ["family"], "heads")
+    named = saved(by_class(named, saved(crowd.withColumn("_c", F.col("crowd"))), ["component"], "_c"))
+    texts = docs.join(named.select(F.col("node").alias("doc_id")).distinct(), "doc_id", "left_semi")
+    whole = named.join(full_sets(texts, width), "node")
+    whole = whole.withColumn("side", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    tiles = whole.select("family", F.least("side", "other").alias("t1"), F.greatest("side", "other").alias("t2"), "side", "node", "component", "n", "crowd", "bits", "members")
+    tiles = tiles.repartition("family", "t1", "t2").sortWithinPartitions("family", "t1", "t2")
+    return tiles.mapInArrow(lambda it: linked_blocks(it, least, percent), "a long, b long").distinct()
+
+
 def near_duplicates(df: DataFrame, width: int = 5, percent: int = 80, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id, kept: one row per row of ``df``."""
     docs = df.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
@@ -232,11 +328,10 @@ def near_duplicates(df: DataFrame, width: int = 5, percent: int = 80, doc_id: st
     named = named.join(bits, "node").withColumn("side", F.pmod(F.xxhash64("node"), blocks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
     tiles = named.select("key", F.least("side", "other").alias("t1"), F.greatest("side", "other").alias("t2"), "side", "node", "component", "n", "bits")
     tiles = tiles.repartition("key", "t1", "t2").sortWithinPartitions("key", "t1", "t2")
-    rest = tiles.mapInArrow(lambda it: block_pairs(it, least, percent), "node long, hub long").distinct()
-    tried = first.select(F.least("node", "hub").alias("node"), F.greatest("node", "hub").alias("hub"))
-    rest = saved(rest.join(tried, ["node", "hub"], "left_anti").withColumn("crowd", F.count("*").over(Window.partitionBy("hub"))))
-    if not rest.isEmpty():
-        more = confirm(rest, docs, width, percent).select(F.col("node").alias("a"), F.col("hub").alias("b"))
+    alike = tiles.mapInArrow(lambda it: alike_blocks(it, least, percent), "a long, b long").distinct()
+    families = components(alike)
+    more = saved(within_families(families, grouped, bits, docs, width, percent, least))
+    if not more.isEmpty():
         grouped = components(links.union(more))
     heads_of = classes.join(grouped, "node", "left").select("d1", "d2", "n", F.coalesce("component", "node").alias("component_id"), "members")
     slim = rows.select("doc_id", "n", "d1", "d2")
