@@ -276,7 +276,7 @@ class Tree:
             cs = np.array([self.contrast(np.vstack([m[:i], hosted[i : i + 1], m[i + 1 :]])) for i in range(k)])
         else:
             cs = (d_total - d.sum(1) + host_d.sum(1)) / pairs
-        host_q = np.asarray(self.combine(t, cs, k), dtype=np.float64)
+        host_q = np.round(np.asarray(self.combine(t, cs, k), dtype=np.float64), 10)  # so that ties are ties
         if self.o.overlap_rule == "disjoint":
             meets = ((hosted[:, None, :] & m[None, :, :]) != 0).all(-1)
         elif self.o.overlap_rule == "subsume":
@@ -295,7 +295,7 @@ class Tree:
         self.log.distances += k
         t_new = (total + float(self.sigma(c))) / (k + 1)
         c_new = (d_total + new_d.sum()) / (pairs + k)
-        options.append((float(self.combine(t_new, c_new, k + 1)), 1, NEW, None))
+        options.append((round(float(self.combine(t_new, c_new, k + 1)), 10), 1, NEW, None))
         if restructure and MERGE in self.o.operators and k > 2:
             i, j = sorted(ranked[:2])
             box = m[i] | m[j] | c
@@ -307,7 +307,7 @@ class Tree:
                 t_m = (s[rest].sum() + float(self.sigma(box))) / (k - 1)
                 pairs_m = (k - 1) * (k - 2) / 2
                 c_m = (d[np.ix_(rest, rest)].sum() / 2 + far.sum()) / pairs_m
-                options.append((float(self.combine(t_m, c_m, k - 1)), 2, MERGE, (i, j)))
+                options.append((round(float(self.combine(t_m, c_m, k - 1)), 10), 2, MERGE, (i, j)))
         best = ranked[0]
         if restructure and SPLIT in self.o.operators and z.children[best].children and k - 1 + len(z.children[best].children) <= self.o.max_children:
             inner = z.children[best]
@@ -316,7 +316,7 @@ class Tree:
             near = k - 1 + int(np.argmin(self.dissim(c, inner.kid_masks)))
             kids[near] |= c
             t_s, c_s, q_s = self.partition(kids)
-            options.append((q_s, 3, SPLIT, best))
+            options.append((round(q_s, 10), 3, SPLIT, best))
         top = max(o[0] for o in options)
         q, _, what, pick = min((o for o in options if o[0] >= top - 1e-12), key=lambda o: o[1])
         return what, pick
