@@ -37,7 +37,7 @@ FREQUENT = 93
 DISCOUNT, STRENGTH = (0.7, 0.3, 0.6, 0.75), (10.0, 1.0, 1.0, 1.0)
 SWEEPS, KEPT = 12, 6
 #: Text bytes per chunk.
-CHUNK_BYTES = 16 << 20
+CHUNK_BYTES = 6 << 20
 END = np.uint64(0x5D0F3A1C27E94B86)
 
 
@@ -61,7 +61,7 @@ def chunked(docs: DataFrame, parts: int) -> DataFrame:
         cells = np.searchsorted(vocabulary, np.array([i * (2**64) // parts for i in range(1, parts)], np.uint64))
         ids = batch.column("doc_id").combine_chunks()
         kind = np.uint16 if len(vocabulary) <= 1 << 16 else np.uint32
-        return ids, train, sizes.astype(np.int32), local.astype(kind), vocabulary, counts.astype(np.int64), cells
+        return ids, train, sizes.astype(np.int32), local.astype(kind), vocabulary, counts.astype(np.int32), cells
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
@@ -94,15 +94,15 @@ def word_counts(chunks: DataFrame) -> DataFrame:
     """Per partition of words and chunk: the corpus counts of the chunk's words, in the chunk's order."""
     cut = F.transform(F.sequence(F.lit(0), F.size("cuts") - 2), lambda i: F.struct(i.alias("part"), F.get("cuts", i).alias("lo"), F.get("cuts", i + 1).alias("hi")))
     asked = chunks.select("chunk", "words", "counts", F.explode(cut).alias("c")).where("c.hi > c.lo")
-    piece = lambda c: F.expr(f"substring({c}, c.lo * 8 + 1, (c.hi - c.lo) * 8)")
-    asked = asked.select("c.part", "chunk", piece("words").alias("words"), piece("counts").alias("counts"))
+    piece = lambda c, size: F.expr(f"substring({c}, c.lo * {size} + 1, (c.hi - c.lo) * {size})")
+    asked = asked.select("c.part", "chunk", piece("words", 8).alias("words"), piece("counts", 4).alias("counts"))
 
     def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, held = None, []
 
         def reply():
             hashed = [np.frombuffer(w, np.uint64) for _, w, _ in held]
-            counts = np.concatenate([np.frombuffer(c, np.int64) for _, _, c in held])
+            counts = np.concatenate([np.frombuffer(c, np.int32) for _, _, c in held])
             every, back = np.unique(np.concatenate(hashed), return_inverse=True)
             total = np.zeros(len(every), np.int64)
             np.add.at(total, back, counts)
@@ -240,7 +240,7 @@ def score_documents(df: DataFrame, doc_id: str = "doc_id", text: str = "text", p
 
     def classes(vocabulary: np.ndarray) -> np.ndarray:
         at = np.minimum(np.searchsorted(frequent, vocabulary), max(len(frequent) - 1, 0))
-        out = np.full(len(vocabulary), other, np.int64)
+        out = np.full(len(vocabulary), other, np.int32)
         if len(frequent):
             same = frequent[at] == vocabulary
             out[same] = at[same]
@@ -256,7 +256,11 @@ def score_documents(df: DataFrame, doc_id: str = "doc_id", text: str = "text", p
         older[firsts] = start
         seconds = (firsts + 1)[sizes > 1]
         older[seconds] = start
-        return (older * size + last) * size + tokens
+        older *= size
+        older += last
+        older *= size
+        older += tokens
+        return older
 
     def triples(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(size**3, np.int64)
@@ -307,7 +311,7 @@ def unpack(batch: pa.RecordBatch, i: int) -> tuple[np.ndarray, np.ndarray, np.nd
     """Document sizes, local word numbers and word hashes of a chunk."""
     kind = np.uint16 if batch.column("width")[i].as_py() == 2 else np.uint32
     take = lambda name, dtype: np.frombuffer(batch.column(name)[i].as_py(), dtype)
-    return take("sizes", np.int32).astype(np.int64), take("tokens", kind).astype(np.int64), take("words", np.uint64)
+    return take("sizes", np.int32).astype(np.int64), take("tokens", kind), take("words", np.uint64)
 
 
 def perplexity(scores: DataFrame, column: str = "score") -> DataFrame:

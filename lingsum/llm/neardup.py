@@ -168,11 +168,11 @@ def likely_partners(i: int, others: np.ndarray, comp, n, bits, least: float, per
     return ok
 
 
-def find(parent: np.ndarray, i: int) -> int:
-    while parent[i] != i:
-        parent[i] = parent[parent[i]]
-        i = parent[i]
-    return i
+def join_labels(label: np.ndarray, i: int, others: np.ndarray) -> np.ndarray:
+    """Give ``i``'s label to all that carry a label of ``others``; returns one member of ``others`` per label."""
+    labels, first = np.unique(label[others], return_index=True)
+    label[np.isin(label, labels)] = label[i]
+    return others[first]
 
 
 def alike_blocks(batches: Iterator[pa.RecordBatch], least: float, percent: int) -> Iterator[pa.RecordBatch]:
@@ -186,16 +186,15 @@ def alike_blocks(batches: Iterator[pa.RecordBatch], least: float, percent: int)
         diagonal = key[1] == key[2]
         left = np.arange(len(node)) if diagonal else np.nonzero(side == key[1])[0]
         right = left if diagonal else np.nonzero(side == key[2])[0]
-        parent, a_out, b_out = np.arange(len(node)), [], []
+        label, a_out, b_out = np.arange(len(node)), [], []
         for at, i in enumerate(left):
             others = right[at + 1 :] if diagonal else right
+            others = others[label[others] != label[i]]
             near = others[likely_partners(i, others, comp, n, bits, least, percent)]
-            for j in near.tolist():
-                x, y = find(parent, i), find(parent, j)
-                if x != y:
-                    parent[y] = x
-                    a_out.append(node[i])
-                    b_out.append(node[j])
+            if len(near):
+                met = join_labels(label, i, near)
+                a_out += [node[i]] * len(met)
+                b_out += node[met].tolist()
         if a_out:
             yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a_out, b_out)), pa.array(np.maximum(a_out, b_out))], names=["a", "b"])
 
@@ -227,32 +226,28 @@ def linked_blocks(batches: Iterator[pa.RecordBatch], least: float, percent: int)
         sets = [m for h in held for m in h[6]]
         # members of small components first: then large ones are met as partners only
         order = np.lexsort((node, comp, crowd))
-        names, local = np.unique(comp, return_inverse=True)
-        parent = np.arange(len(names))
+        _, label = np.unique(comp[order], return_inverse=True)
         universe, flat = np.unique(np.concatenate([sets[i] for i in order]), return_inverse=True)
         ends = np.cumsum([len(sets[i]) for i in order])
         starts = ends - np.array([len(sets[i]) for i in order])
         place, mark = np.arange(len(order)), np.zeros(len(universe), bool)
-        side, node, comp, n, bits, local = side[order], node[order], comp[order], n[order], bits[order], local[order]
+        side, node, comp, n, bits = side[order], node[order], comp[order], n[order], bits[order]
         diagonal, a_out, b_out = key[1] == key[2], [], []
         for i in place.tolist():
             others = place[i + 1 :] if diagonal else place[i + 1 :][side[i + 1 :] != side[i]]
+            others = others[label[others] != label[i]]
             others = others[likely_partners(i, others, comp, n, bits, least, percent)]
-            if len(others):
-                root = find(parent, local[i])
-                others = others[[find(parent, local[j]) != root for j in others.tolist()]]
             if not len(others):
                 continue
             own = flat[starts[i] : ends[i]]
             mark[own] = True
-            both = np.array([np.count_nonzero(mark[flat[starts[j] : ends[j]]]) for j in others.tolist()])
+            both = np.add.reduceat(mark[flat], starts, dtype=np.int64)[others]
             mark[own] = False
-            for j in others[100 * both >= percent * (n[i] + n[others] - both)].tolist():
-                x, y = find(parent, local[i]), find(parent, local[j])
-                if x != y:
-                    parent[y] = x
-                    a_out.append(node[i])
-                    b_out.append(node[j])
+            linked = others[100 * both >= percent * (n[i] + n[others] - both)]
+            if len(linked):
+                met = join_labels(label, i, linked)
+                a_out += [node[i]] * len(met)
+                b_out += node[met].tolist()
         if a_out:
             yield pa.RecordBatch.from_arrays([pa.array(np.asarray(a_out)), pa.array(np.asarray(b_out))], names=["a", "b"])
 

@@ -196,13 +196,13 @@ def search(df: DataFrame, every: int, k: int, method: type, id_col: str = "vec_i
     dealt = dealt.repartition("width", "group", "leaf").sortWithinPartitions("width", "group", "leaf", "role")
     kind = "double" if real else "long"
     lists = dealt.mapInArrow(lambda it: search_cells(it, method, k, real), f"row long, query_id long, leaf int, scores array<{kind}>, ids array<long>")
-    sign = 1 if real else -1
-    lists = lists.select("row", "query_id", "leaf", F.arrays_zip((F.transform("scores", lambda s: s * sign)).alias("s"), F.col("ids").alias("i")).alias("top"))
+    turn = (lambda c: c) if real else F.bitwise_not  # the complement turns the order of longs without overflow
+    lists = lists.select("row", "query_id", "leaf", F.arrays_zip(F.transform("scores", lambda s: turn(s)).alias("s"), F.col("ids").alias("i")).alias("top"))
     while leaves > 1:  # a tree of merges, each of a few short lists
         leaves = -(-leaves // fan_in)
         lists = lists.groupBy("row", "query_id", F.expr(f"leaf div {fan_in}").cast("int").alias("leaf")).agg(F.slice(F.array_sort(F.flatten(F.collect_list("top"))), 1, k).alias("top"))
     out = lists.select("query_id", F.posexplode("top").alias("at", "hit"))
-    return out.select("query_id", (F.col("at") + 1).cast("int").alias("rank"), F.col("hit.i").alias("vec_id"), (F.col("hit.s") * sign).alias("score"))
+    return out.select("query_id", (F.col("at") + 1).cast("int").alias("rank"), F.col("hit.i").alias("vec_id"), turn(F.col("hit.s")).alias("score"))
 
 
 def exact_top(df: DataFrame, every: int = 20, k: int = 20, **names) -> DataFrame:
