@@ -139,20 +139,25 @@ def confirm(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> Data
 def components(edges: DataFrame) -> DataFrame:
     """node, component (its smallest node) for all nodes of the edges (a, b).
 
-    Every round points each node at its smallest neighbour and replaces the nodes of all edges by
-    what they point at, until no edge is left.
+    Every round points each node at the one of least hash among itself and its neighbours and
+    replaces the nodes of all edges by what they point at, until no edge is left.  Hashes change
+    with the round, so even a chain shrinks by a constant factor a round.
     """
     edges = saved(edges.select("a", "b").union(edges.select(F.col("b"), F.col("a"))).where("a != b").distinct())
     found = edges.select(F.col("a").alias("node"), F.col("a").alias("component")).distinct()
+    number = 0
     while not edges.isEmpty():
-        point = saved(edges.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("to"), F.count("*").alias("degree")))
+        number += 1
+        rank = lambda c, n=number: F.struct(F.xxhash64(F.lit(n), F.col(c)), F.col(c).alias("to"))
+        point = saved(edges.groupBy("a").agg(F.min(rank("b")).alias("best"), F.count("*").alias("degree")).select("a", F.least(rank("a"), "best")["to"].alias("to"), "degree"))
         held = found.groupBy("component").count()
         step = held.join(point.select(F.col("a").alias("component"), "to"), "component", "left").withColumn("to", F.coalesce("to", "component"))
         found = saved(by_class(found, saved(step), ["component"], "count").select("node", F.col("to").alias("component")))
-        moved = by_class(edges, point, ["a"], "degree").select(F.col("to").alias("x"), "b")
-        moved = by_class(moved.withColumnRenamed("b", "a"), point, ["a"], "degree").select(F.col("x").alias("a"), F.col("to").alias("b"))
+        moved = by_class(edges, point, ["a"], "degree").select(F.col("to").alias("x"), F.col("b").alias("a"))
+        moved = by_class(moved, point, ["a"], "degree").select(F.col("x").alias("a"), F.col("to").alias("b"))
         edges = saved(moved.where("a != b").distinct())
-    return found
+    names = saved(found.groupBy("component").agg(F.min("node").alias("smallest"), F.count("*").alias("members")))
+    return by_class(found, names, ["component"], "members").select("node", F.col("smallest").alias("component"))
 
 
 def likely_partners(i: int, others: np.ndarray, comp, n, bits, least: float, percent: int) -> np.ndarray:
