@@ -140,15 +140,13 @@ def components(edges: DataFrame) -> DataFrame:
     """node, component (its smallest node) for all nodes of the edges (a, b).
 
     Every round points each node at the one of least hash among itself and its neighbours and
-    replaces the nodes of all edges by what they point at, until no edge is left.  Hashes change
-    with the round, so even a chain shrinks by a constant factor a round.
+    replaces the nodes of all edges by what they point at, until no edge is left.  In hash order a
+    chain shrinks by a constant factor a round, and a star is done in two rounds.
     """
     edges = saved(edges.select("a", "b").union(edges.select(F.col("b"), F.col("a"))).where("a != b").distinct())
     found = edges.select(F.col("a").alias("node"), F.col("a").alias("component")).distinct()
-    number = 0
+    rank = lambda c: F.struct(F.xxhash64(F.col(c)).alias("hash"), F.col(c).alias("to"))
     while not edges.isEmpty():
-        number += 1
-        rank = lambda c, n=number: F.struct(F.xxhash64(F.lit(n), F.col(c)), F.col(c).alias("to"))
         point = saved(edges.groupBy("a").agg(F.min(rank("b")).alias("best"), F.count("*").alias("degree")).select("a", F.least(rank("a"), "best")["to"].alias("to"), "degree"))
         held = found.groupBy("component").count()
         step = held.join(point.select(F.col("a").alias("component"), "to"), "component", "left").withColumn("to", F.coalesce("to", "component"))
