@@ -136,14 +136,41 @@ def confirm(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> Data
     return with_hubs(pairs, members).where(100 * both >= percent * union).select("node", "hub").distinct()
 
 
+def local_stars(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The edges (a, b, hash of a, hash of b) of one partition as stars around each local component's node of least hash."""
+    rows = [b for b in batches if b.num_rows]
+    if not rows:
+        return
+    a, b, ha, hb = (np.concatenate([r.column(i).to_numpy() for r in rows]) for i in range(4))
+    node, first, at = np.unique(np.concatenate([a, b]), return_index=True, return_inverse=True)
+    order = np.argsort(np.concatenate([ha, hb])[first], kind="stable")
+    label = np.empty(len(node), np.int64)
+    label[order] = np.arange(len(node))
+    x, y = at[: len(a)], at[len(a) :]
+    while True:
+        new = label.copy()
+        np.minimum.at(new, x, label[y])
+        np.minimum.at(new, y, label[x])
+        new = new[order[new]]
+        if (new == label).all():
+            break
+        label = new
+    root = node[order[label]]
+    keep = root != node
+    yield pa.RecordBatch.from_arrays([pa.array(node[keep]), pa.array(root[keep])], names=["a", "b"])
+
+
 def components(edges: DataFrame) -> DataFrame:
     """node, component (its smallest node) for all nodes of the edges (a, b).
 
-    Every round points each node at the one of least hash among itself and its neighbours and
-    replaces the nodes of all edges by what they point at, until no edge is left.  In hash order a
-    chain shrinks by a constant factor a round, and a star is done in two rounds.
+    Each partition first turns its edges into stars.  Then every round points each node at the one
+    of least hash among itself and its neighbours and replaces the nodes of all edges by what they
+    point at, until no edge is left.  In hash order a chain shrinks by a constant factor a round,
+    and a star is done in two rounds.
     """
-    edges = saved(edges.select("a", "b").union(edges.select(F.col("b"), F.col("a"))).where("a != b").distinct())
+    hashed = edges.where("a != b").select("a", "b", F.xxhash64("a"), F.xxhash64("b"))
+    edges = hashed.distinct().mapInArrow(local_stars, "a long, b long")
+    edges = saved(edges.select("a", "b").union(edges.select(F.col("b"), F.col("a"))).distinct())
     found = edges.select(F.col("a").alias("node"), F.col("a").alias("component")).distinct()
     rank = lambda c: F.struct(F.xxhash64(F.col(c)).alias("hash"), F.col(c).alias("to"))
     while not edges.isEmpty():

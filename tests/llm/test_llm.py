@@ -217,9 +217,10 @@ def test_personal_data_against_brute_force(shipped):
 
 def test_contexts_find_unseen_identifiers(shipped):
     good = [f"text {i} kreditkarte 4111 1111 1111 11{n:02d} ende" for i, n in enumerate(range(100)) if luhn("41111111111111%02d" % n)]
-    texts = good + ["worte kreditkarte 4111 1111 1111 1112 ende", "die zahl 4111 1111 1111 1112 blieb"]
+    texts = good + ["worte kreditkarte 4111 1111 1111 1112 ende", "die zahl 4111 1111 1111 1114 blieb", "nochmals 4111 1111 1111 1112 hier"]
     out = {r.doc_id: r.spans for r in digest(docs_of(shipped, texts)).collect()}
-    assert out[len(good)] == "card:18:37" and out[len(good) + 1] == ""
+    # an identifier that contexts give away is found wherever it stands; others are left alone
+    assert out[len(good)] == "card:18:37" and out[len(good) + 1] == "" and out[len(good) + 2] == "card:9:28"
 
 
 def test_masking(shipped):
