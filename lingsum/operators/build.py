@@ -7,6 +7,8 @@ tasks; the nodes above the frontier are rolled up from their branches.
 
 from __future__ import annotations
 
+import time
+
 
 
 import numpy as np
@@ -99,21 +101,21 @@ def kernel_logs(cells: DataFrame, bk: Vocabulary, options: Options | None = None
 
 
 def snapshots(cells: DataFrame, bk: Vocabulary, step: int, options: Options | None = None, order: str = "first_seen") -> DataFrame:
-    """Depth and leaves after every ``step`` cells: seen, leaves, nodes, max_depth, mean_depth."""
+    """Depth, leaves and time after every ``step`` cells: seen, leaves, nodes, max_depth, mean_depth, seconds."""
     options, size = options or Options(), sizes(bk)
 
     def run(_: tuple, frame: pd.DataFrame) -> pd.DataFrame:
-        tree, out = Tree(size, options), []
+        tree, out, start = Tree(size, options), [], time.perf_counter()
         frame = frame.sort_values(["rank", "cell_id"])
         for i, (cell, masks, weight) in enumerate(zip(frame["cell_id"], frame["masks"], frame["weight"], strict=True), 1):
             tree.insert(cell, np.asarray(masks, dtype=np.int64), weight)
             if i % step == 0 or i == len(frame):
                 s = tree.shape()
-                out.append((i, s["leaves"], s["nodes"], s["max_depth"], s["mean_depth"]))
-        return pd.DataFrame(out, columns=["seen", "leaves", "nodes", "max_depth", "mean_depth"])
+                out.append((i, s["leaves"], s["nodes"], s["max_depth"], s["mean_depth"], time.perf_counter() - start))
+        return pd.DataFrame(out, columns=["seen", "leaves", "nodes", "max_depth", "mean_depth", "seconds"])
 
     rows = prepared(cells, bk, order).withColumn("one", F.lit(0))
-    return rows.groupBy("one").applyInPandas(run, "seen long, leaves long, nodes long, max_depth long, mean_depth double")
+    return rows.groupBy("one").applyInPandas(run, "seen long, leaves long, nodes long, max_depth long, mean_depth double, seconds double")
 
 
 def build_many(df: DataFrame, by: str, bk: Vocabulary, options: Options | None = None) -> DataFrame:

@@ -335,6 +335,8 @@ def peers(s, sf):
 
 
 q("m_peers", f"WITH {CBR_SQL}, d AS (SELECT * FROM cbr WHERE c_custkey % 20 = 0) SELECT nation, bool_or(segment = 'FURNITURE') AND bool_or(label = 'wealthy') AS may_answer, count(*) FILTER (WHERE segment = 'FURNITURE' AND label = 'wealthy') AS hits FROM d GROUP BY 1", peers)
+q("m_peer_savings", f"WITH {CBR_SQL}, d AS (SELECT * FROM cbr WHERE c_custkey % 20 = 0), p AS (SELECT nation, bool_or(segment = 'FURNITURE') AND bool_or(label = 'wealthy') AS may_answer FROM d GROUP BY 1) SELECT count(*) FILTER (WHERE may_answer) AS asked, count(*) FILTER (WHERE NOT may_answer) AS skipped FROM p", lambda s, sf: peers(s, sf).agg(F.count_if("may_answer").alias("asked"), F.count_if(~F.col("may_answer")).alias("skipped")))
+q("m_rate_curve", None, lambda s, sf: snapshots(star_tree(s, sf)[1].drop("cell_id"), star_tree(s, sf)[2], 25, Options(max_children=8)).select("seen", "seconds", (F.col("seen") / F.col("seconds")).alias("rate")))
 q("m_fpgrowth", None, lambda s, sf: B.frequent_items(A.to_itemsets(R.reduce(profile_tree(s, sf)[0], 50), profile_tree(s, sf)[2]), 0.2)[0].withColumn("items", F.array_join(F.array_sort("items"), ",")))
 
 
