@@ -1,13 +1,15 @@
 """A hierarchical Pitman-Yor language model over whole corpora.
 
-Words follow a Pitman-Yor restaurant whose base law is uniform over the vocabulary and one unseen
-word.  The ``FREQUENT`` commonest words, the end of text and "any other word" are classes; classes
-follow a hierarchy of restaurants: no context, the last class, the last two classes, each context
-sharing its parent with all contexts that end alike.  A token's probability is that of its class in
-its context times, for other words, that of the word among other words by the word restaurant.
-Seatings are sampled by Gibbs: given the customers of every dish, the tables of each dish are drawn
-anew from the Chinese restaurant process of its restaurant with the tables of the children as
-customers of the parent, and predictive probabilities are averaged over the kept samples.
+Restaurants of words form a hierarchy: no context (its base law is uniform over the vocabulary and
+one unseen word), the last word, the last two words, each context sharing its parent with all
+contexts that end alike.  Every word of the training texts is a dish and a context, so the
+restaurants grow with the corpus.  A dish's tables are drawn from the Chinese restaurant process of
+its restaurant, level by level from the longest contexts on: the tables of the children are the
+customers of the parent.  While a level is drawn its parents' laws are those that the discounted
+counts give; the predictive laws are then those of the seating.  A dish of one customer has one table.
+
+Word triples are counted once per chunk and then over all chunks by Spark's partial aggregates; a
+context with many dishes is joined apart (``by_class``), so no task owns a whole hot context.
 
 Words are counted exactly over all documents: every task turns its documents into chunks of local
 word numbers, sends each distinct word of a chunk once to the word's partition, and gets its count
@@ -28,17 +30,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from lingsum.llm.common import fold, saved
-from lingsum.llm.shingles import words
+from lingsum.llm.common import by_class, fold, saved
+from lingsum.llm.shingles import mix, words
 
-#: Classes of single words; with the end, other words and the place before a text they make the contexts.
-FREQUENT = 93
-#: Discounts and strengths by restaurant depth (words; then classes without, with one, with two context classes).
+#: Discounts and strengths of restaurants (words without context; classes without context; one, two context words or classes).
 DISCOUNT, STRENGTH = (0.7, 0.3, 0.6, 0.75), (10.0, 1.0, 1.0, 1.0)
 SWEEPS, KEPT = 12, 6
 #: Text bytes per chunk.
 CHUNK_BYTES = 6 << 20
-END = np.uint64(0x5D0F3A1C27E94B86)
+END, START = np.uint64(0x5D0F3A1C27E94B86), np.uint64(0x91B6E8D2037C5AF4)
 
 
 def chunked(docs: DataFrame, parts: int) -> DataFrame:
@@ -107,7 +107,6 @@ def word_counts(chunks: DataFrame) -> DataFrame:
             total = np.zeros(len(every), np.int64)
             np.add.at(total, back, counts)
             known = total[total > 0]
-            top = np.argsort(-total, kind="stable")[: FREQUENT + 1]
             kinds, times = np.unique(known, return_counts=True)
             at = 0
             for i, ((chunk, _, _), h) in enumerate(zip(held, hashed, strict=True)):
@@ -115,8 +114,8 @@ def word_counts(chunks: DataFrame) -> DataFrame:
                 at += len(h)
                 first = i == 0
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array([now], pa.int32()), pa.array([chunk], pa.int64()), pa.array([mine.tobytes()]), pa.array([every[top].view(np.int64).tolist() if first else None], pa.list_(pa.int64())), pa.array([total[top].tolist() if first else None], pa.list_(pa.int64())), pa.array([kinds.tolist() if first else None], pa.list_(pa.int64())), pa.array([times.tolist() if first else None], pa.list_(pa.int64()))],
-                    names=["part", "chunk", "counts", "top", "top_counts", "kinds", "times"],
+                    [pa.array([now], pa.int32()), pa.array([chunk], pa.int64()), pa.array([mine.tobytes()]), pa.array([kinds.tolist() if first else None], pa.list_(pa.int64())), pa.array([times.tolist() if first else None], pa.list_(pa.int64()))],
+                    names=["part", "chunk", "counts", "kinds", "times"],
                 )
 
         for batch in batches:
@@ -131,7 +130,7 @@ def word_counts(chunks: DataFrame) -> DataFrame:
             yield from reply()
 
     dealt = asked.repartition("part").sortWithinPartitions("part", "chunk")
-    return dealt.mapInArrow(answer, "part int, chunk long, counts binary, top array<long>, top_counts array<long>, kinds array<long>, times array<long>")
+    return dealt.mapInArrow(answer, "part int, chunk long, counts binary, kinds array<long>, times array<long>")
 
 
 def seat(customers: np.ndarray, parent: np.ndarray, discount: float, strength: np.ndarray, room: np.ndarray, draw: np.random.Generator) -> np.ndarray:
@@ -219,6 +218,99 @@ def word_law(kinds: np.ndarray, times: np.ndarray, n_words: int, seed: int = 1)
     return (kinds - d * lost / kept) / (total + s) + mass / kept * base, mass / kept * base
 
 
+def triples_of(tokens: np.ndarray, vocabulary: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Word hashes (before last, last, own) of every token; texts begin after ``START``."""
+    own = vocabulary[tokens]
+    firsts = np.concatenate([[0], np.cumsum(sizes)[:-1]])
+    last, older = np.empty_like(own), np.empty_like(own)
+    last[1:], older[2:] = own[:-1], own[:-2]
+    last[firsts] = START
+    older[firsts] = START
+    older[(firsts + 1)[sizes > 1]] = START
+    return older, last, own
+
+
+def key_of(u: np.ndarray, v: np.ndarray, w: np.ndarray) -> np.ndarray:
+    return mix(mix(mix(u) + v) + w)
+
+
+def triples(chunks: DataFrame) -> DataFrame:
+    """chunk, u, v, w, n: the distinct word triples of every chunk with their training occurrences."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(batch.num_rows):
+                sizes, tokens, vocabulary = unpack(batch, i)
+                train = np.repeat(np.array(batch.column("train")[i].as_py(), bool), sizes)
+                u, v, w = triples_of(tokens, vocabulary, sizes)
+                _, first, back = np.unique(key_of(u, v, w), return_index=True, return_inverse=True)
+                n = np.bincount(back, train, len(first)).astype(np.int64)
+                chunk = batch.column("chunk")[i].as_py()
+                for lo in range(0, len(first), 1 << 16):
+                    at = first[lo : lo + (1 << 16)]
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), chunk, np.int64)), *(pa.array(x[at].view(np.int64)) for x in (u, v, w)), pa.array(n[lo : lo + len(at)])], names=["chunk", "u", "v", "w", "n"])
+
+    return chunks.select("chunk", "train", "sizes", "tokens", "width", "words").mapInArrow(run, "chunk long, u long, v long, w long, n long")
+
+
+def tables(dishes: DataFrame, key: list[str], depth: int) -> DataFrame:
+    """The dishes (c customers, room: tables of the restaurant, parent: the parent's law) with their tables t."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyspark import TaskContext
+
+        draw = np.random.default_rng([depth, TaskContext.get().partitionId()])
+        for batch in batches:
+            c, room, parent = (batch.column(x).to_numpy() for x in ("c", "room", "parent"))
+            t = seat(c, parent, DISCOUNT[depth], np.full(len(c), STRENGTH[depth]), room, draw)
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(t)], names=[*batch.schema.names, "t"])
+
+    kept = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in dishes.schema)
+    # sorted, so that a task that runs again draws the same
+    return dishes.sortWithinPartitions(*key).mapInArrow(run, f"{kept}, t long")
+
+
+def law(depth: int, parent: str, total: str = "total", rooms: str = "rooms"):
+    """The predictive law of a dish: customers less discounts, and the parent's share."""
+    d, s = DISCOUNT[depth], STRENGTH[depth]
+    return (F.col("c") - d * F.col("t") + (s + d * F.col(rooms)) * F.col(parent)) / (F.col(total) + s)
+
+
+def seated(dishes: DataFrame, restaurant: list[str], parent: DataFrame, up: list[str], key: list[str], depth: int) -> DataFrame:
+    """All dishes with their tables; only those of two customers or more meet their restaurant and parent."""
+    names = dishes.columns
+    rooms = dishes.groupBy(*restaurant).agg(F.count_if(F.col("c") > 0).alias("room"), F.count("*").alias("met"))
+    many = by_class(dishes.where("c > 1"), rooms, restaurant, "met")
+    drawn = tables(by_class(many, parent.select(*up, F.col("p").alias("parent"), "met"), up, "met"), key, depth).select(*names, "t")
+    return saved(dishes.where("c < 2").withColumn("t", F.col("c")).unionByName(drawn))
+
+
+def word_model(asked: DataFrame, n_train: int, n_words: int) -> DataFrame:
+    """u, v, w, p and the chunks that ask, for every word triple of training and other texts."""
+    three = saved(asked.groupBy("u", "v", "w").agg(F.sum("n").alias("c"), F.collect_list("chunk").alias("chunks")))
+    # laws from discounted counts, to draw by
+    pairs = saved(three.groupBy("v", "w").agg(F.sum("c").alias("c"), F.count("*").alias("met")))
+    plain = pairs.groupBy("w").agg(F.sum("c").alias("c"), F.count("*").alias("met")).select("w", "met", ((F.col("c") + 1.0) / (n_train + n_words + 1.0)).alias("p"))
+    contexts = pairs.groupBy("v").agg(F.sum("c").alias("total"), F.count_if(F.col("c") > 0).alias("rooms"), F.count("*").alias("often"))
+    rough = by_class(by_class(pairs.withColumn("t", F.least("c", F.lit(1))), plain.select("w", F.col("p").alias("base"), F.col("met").alias("dishes")), ["w"], "dishes"), contexts, ["v"], "often")
+    rough = saved(rough.select("v", "w", "met", law(2, "base").alias("p")))
+    # seats from the longest contexts on
+    three = seated(three, ["u", "v"], rough, ["v", "w"], ["u", "v", "w"], 3)
+    two = saved(three.groupBy("v", "w").agg(F.sum("t").alias("c"), F.count("*").alias("met")))
+    two = seated(two, ["v"], plain, ["w"], ["v", "w"], 2)
+    one = two.groupBy("w").agg(F.sum("t").alias("c"), F.count("*").alias("dishes"))
+    kinds = one.agg(F.count_if(F.col("c") > 0)).first()[0]
+    one = saved(tables(one.withColumns({"room": F.lit(kinds).cast("long"), "parent": F.lit(1.0 / (n_words + 1))}).repartition("w"), ["w"], 0))
+    total, rooms = one.agg(F.sum("c"), F.sum("t")).first()
+    # laws of the seating, from the shortest context on
+    sums = {"total": F.lit(total or 0), "rooms": F.lit(rooms or 0), "even": F.lit(1.0 / (n_words + 1))}
+    first = one.withColumns(sums).select("w", "dishes", law(0, "even").alias("base"))
+    ends = two.groupBy("v").agg(F.sum("c").alias("total"), F.sum("t").alias("rooms"), F.count("*").alias("often"))
+    second = saved(by_class(by_class(two, first, ["w"], "dishes"), ends, ["v"], "often").select("v", "w", "met", law(2, "base").alias("base")))
+    ends = three.groupBy("u", "v").agg(F.sum("c").alias("total"), F.sum("t").alias("rooms"), F.count("*").alias("often"))
+    return by_class(by_class(three, second, ["v", "w"], "met"), ends, ["u", "v"], "often").select("u", "v", "w", law(3, "base").alias("p"), "chunks")
+
+
 def score_documents(df: DataFrame, doc_id: str = "doc_id", text: str = "text", parts: int | None = None) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score of every whole text."""
     spark = df.sparkSession
@@ -227,83 +319,31 @@ def score_documents(df: DataFrame, doc_id: str = "doc_id", text: str = "text", p
     parts = parts or max(16, int(spark.conf.get("spark.sql.shuffle.partitions")))
     chunks = saved(chunked(docs, parts))
     answers = saved(word_counts(chunks))
-    kinds = answers.where("kinds is not null").select(F.explode(F.arrays_zip("kinds", "times")).alias("k")).groupBy(F.col("k.kinds").alias("c")).agg(F.sum("k.times").alias("n"))
-    # at most sqrt(2 N) different counts exist; one row of sums, and few rows of laws, reach the driver
-    law_rows = np.array([(r[0], r[1]) for r in kinds.orderBy("c").toLocalIterator()], dtype=np.int64).reshape(-1, 2)
-    counts, times = law_rows[:, 0], law_rows[:, 1]
-    n_train, n_words = int((counts * times).sum()), int(times.sum())
-    tops = answers.where("top is not null").select(F.explode(F.arrays_zip("top", "top_counts")).alias("t")).select("t.top", "t.top_counts")
-    tops = tops.where((F.col("top") != int(END.view(np.int64))) & (F.col("top_counts") > 0)).orderBy(F.desc("top_counts"), "top").limit(FREQUENT).collect()
-    frequent = np.sort(np.array([r[0] for r in tops], np.int64).view(np.uint64))
-    size = len(frequent) + 3
-    other, end, start = size - 3, size - 2, size - 1
-
-    def classes(vocabulary: np.ndarray) -> np.ndarray:
-        at = np.minimum(np.searchsorted(frequent, vocabulary), max(len(frequent) - 1, 0))
-        out = np.full(len(vocabulary), other, np.int32)
-        if len(frequent):
-            same = frequent[at] == vocabulary
-            out[same] = at[same]
-        out[vocabulary == END] = end
-        return out
-
-    def contexts(tokens: np.ndarray, sizes: np.ndarray) -> np.ndarray:
-        """Packed classes (before last, last, own) of every token; texts begin after ``start``."""
-        firsts = np.concatenate([[0], np.cumsum(sizes)[:-1]])
-        last, older = np.empty_like(tokens), np.empty_like(tokens)
-        last[1:], older[2:] = tokens[:-1], tokens[:-2]
-        last[firsts] = start
-        older[firsts] = start
-        seconds = (firsts + 1)[sizes > 1]
-        older[seconds] = start
-        older *= size
-        older += last
-        older *= size
-        older += tokens
-        return older
-
-    def triples(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros(size**3, np.int64)
-        for batch in batches:
-            for i in range(batch.num_rows):
-                sizes, tokens, vocabulary = unpack(batch, i)
-                train = np.repeat(np.array(batch.column("train")[i].as_py(), bool), sizes)
-                total += np.bincount(contexts(classes(vocabulary)[tokens], sizes)[train], minlength=size**3)
-        at = np.nonzero(total)[0]
-        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(total[at])], names=["at", "n"])
-
-    rows = chunks.select("train", "sizes", "tokens", "width", "words").mapInArrow(triples, "at long, n long").groupBy("at").agg(F.sum("n").alias("n")).toArrow()
-    dense = np.zeros(size**3, np.int64)
-    dense[rows.column("at").to_numpy()] = rows.column("n").to_numpy()
-    by_class = spark.sparkContext.broadcast(np.log10(class_model(dense, size)).astype(np.float64).ravel())
-    seen, unseen = word_law(counts, times, n_words) if n_train else (np.zeros(0), 1.0)
-    frequent_mass = float(sum(seen[np.searchsorted(counts, r["top_counts"])] for r in tops))
-    end_count = int(dense.reshape(-1, size)[:, end].sum())
-    if end_count:
-        frequent_mass += float(seen[np.searchsorted(counts, end_count)])
-    rest = np.log10(max(1.0 - frequent_mass, 1e-300))
-    law = spark.sparkContext.broadcast((counts, np.log10(np.concatenate([[unseen], seen])) - rest))
+    kinds = answers.where("kinds is not null").select(F.explode(F.arrays_zip("kinds", "times")).alias("k"))
+    n_train, n_words = (int(x or 0) for x in kinds.agg(F.sum(F.col("k.kinds") * F.col("k.times")), F.sum("k.times")).first())
+    model = word_model(triples(chunks), n_train, n_words)
+    told = model.select(F.explode("chunks").alias("chunk"), "u", "v", "w", "p").groupBy("chunk").agg(F.collect_list(F.struct("u", "v", "w", "p")).alias("laws"))
 
     def scored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for i in range(batch.num_rows):
                 sizes, tokens, vocabulary = unpack(batch, i)
                 count = np.frombuffer(b"".join(p["counts"] for p in sorted(batch.column("found")[i].as_py(), key=lambda p: p["part"])), np.int64)
-                kind = classes(vocabulary)
                 base = np.log10((count + 1.0) / (n_train + n_words + 1.0))
-                law_counts, law_logs = law.value
-                at = np.where(count > 0, np.searchsorted(law_counts, count) + 1, 0)
-                within = np.where(kind == other, law_logs[np.minimum(at, len(law_logs) - 1)], 0.0)
                 firsts = np.concatenate([[0], np.cumsum(sizes)[:-1]])
                 per_doc = lambda x: np.add.reduceat(x, firsts)
-                model = per_doc(by_class.value[contexts(kind[tokens], sizes)] + within[tokens]) if n_train else np.zeros(len(sizes))
+                laws = batch.column("laws")[i].values
+                known = key_of(*(laws.field(c).to_numpy().view(np.uint64) for c in "uvw"))
+                order = np.argsort(known)
+                at = order[np.searchsorted(known, key_of(*triples_of(tokens, vocabulary, sizes)), sorter=order)]
+                model = per_doc(np.log10(laws.field("p").to_numpy())[at]) if n_train else np.zeros(len(sizes))
                 yield pa.RecordBatch.from_arrays(
                     [pa.array(batch.column("ids")[i].as_py(), pa.int64()), pa.array([not x for x in batch.column("train")[i].as_py()]), pa.array(sizes.astype(np.int64)), pa.array(per_doc((count > 0)[tokens].astype(np.int64))), pa.array(np.full(len(sizes), n_train, np.int64)), pa.array(per_doc(base[tokens])), pa.array(model)],
                     names=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"],
                 )
 
     found = answers.groupBy("chunk").agg(F.collect_list(F.struct("part", "counts")).alias("found"))
-    body = chunks.select("chunk", "ids", "train", "sizes", "tokens", "width", "words").join(found, "chunk")
+    body = chunks.select("chunk", "ids", "train", "sizes", "tokens", "width", "words").join(found, "chunk").join(told, "chunk")
     return body.mapInArrow(scored, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
 
 

@@ -261,6 +261,32 @@ def test_language_model_of_odd_and_empty_tables(shipped):
     assert score_documents(docs_of(shipped, ODD).limit(0)).count() == 0
 
 
+def test_every_word_is_a_context(shipped):
+    from lingsum.llm.hpylm import score_documents
+
+    # 150 pairs with equal counts, more than any short list of common words holds
+    pairs = [f"k{i} f{i}" for i in range(150)] * 6
+    out = {r.doc_id: r for r in score_documents(docs_of(shipped, pairs + [f"k{i} f{i + 1 if j else i}" for j in (0, 1) for i in range(149)])).collect()}
+    held = [i for i in range(900, 1049) if out[i].held_out and out[i + 149].held_out]
+    assert held and all(out[i].base_score == pytest.approx(out[i + 149].base_score, abs=0.5) and out[i].score > out[i + 149].score + 1 for i in held)
+
+
+def test_word_laws_sum_to_one(shipped):
+    from lingsum.llm.hpylm import word_model
+
+    rng = np.random.default_rng(3)
+    seen = [(0, *map(int, x), int(n)) for x, n in zip(rng.integers(0, 5, (40, 3)), rng.integers(1, 9, 40), strict=True)]
+    every = seen + [(1, u, v, w, 0) for u in range(5) for v in range(5) for w in range(6)]
+    c = collections.Counter()
+    for _, _, _, w, n in seen:
+        c[w] += n
+    assert len(c) == 5  # word 5 is the unseen one
+    sums = collections.Counter()
+    for r in word_model(shipped.createDataFrame(every, "chunk long, u long, v long, w long, n long"), sum(c.values()), 5).collect():
+        sums[r.u, r.v] += r.p
+    assert len(sums) == 25 and all(x == pytest.approx(1.0) for x in sums.values())
+
+
 def test_predictive_law_sums_to_one():
     from lingsum.llm.hpylm import class_model, word_law
 
