@@ -9,7 +9,7 @@ from lingsum.functions import intent as I
 from lingsum.functions import vocabulary as V
 from lingsum.operators import translate as T
 from lingsum.queries import views as v
-from lingsum.queries.registry import query
+from lingsum.queries.registry import SQL, query
 from lingsum.queries.views import BALANCE, CB, CB_SQL, CBR_SQL, CP_SQL, STAR_SQL, bk_sql, degree_sql, grade_sql, t
 
 r6 = lambda c: F.round(c, 6)
@@ -236,16 +236,26 @@ def few_groups(s, sf):
     return d.groupBy(F.col("nation").alias("region")).agg(I.collect_masks("masks", 2).alias("intent"), F.sum("share").alias("weight"))
 
 
+BANDS_SQL = NATIONS_SQL.replace("(SELECT * FROM cbr WHERE c_custkey % 50 = 0)", "(SELECT nation || '/' || CAST(CAST(floor(c_acctbal / 1000) AS INTEGER) AS VARCHAR) AS nation, segment, pos, degree FROM cbr JOIN customer USING (c_custkey))")
+
+
+def whole_groups(s, sf):
+    """Nation and balance band over all customers: their label sets differ at every scale."""
+    band = F.concat_ws("/", "nation", F.floor(F.col("balance") / 1000).cast("int").cast("string"))
+    d = T.with_masks(T.candidates(T.cook(v.cbr(s, sf).withColumn("nation", band), CB), CB), CB)
+    return d.groupBy(F.col("nation").alias("region")).agg(I.collect_masks("masks", 2).alias("intent"), F.sum("share").alias("weight"))
+
+
 @query("m_sigma", f"{NATIONS_SQL} SELECT region, round(((5 - bit_count(m)) / 4.0 + (5 - bit_count(g)) / 4.0) / 2.0, 6) AS sigma FROM z")
-def m_sigma(s, sf):
-    return few_groups(s, sf).select("region", r6(I.sigma(F.col("intent"), [5, 5])).alias("sigma"))
+def m_sigma(s, sf, groups=few_groups):
+    return groups(s, sf).select("region", r6(I.sigma(F.col("intent"), [5, 5])).alias("sigma"))
 
 
 PAIR = "FROM z a JOIN z b ON a.region < b.region"
 
 
-def _pairs(s, sf, kind):
-    g = few_groups(s, sf)
+def _pairs(s, sf, kind, groups=few_groups):
+    g = groups(s, sf)
     a, b = g.select(F.col("region").alias("first"), F.col("intent").alias("i")), g.select(F.col("region").alias("second"), F.col("intent").alias("j"))
     return a.join(b, F.col("first") < F.col("second")).select("first", "second", r6(I.dissimilarity(F.col("i"), F.col("j"), 2, kind)).alias("d"))
 
@@ -280,8 +290,8 @@ query("m_dissim_support", _graded_sql("sum(degree)"))(lambda s, sf: _graded(s, s
 @query("m_partition_quality", f"""{NATIONS_SQL}, t AS (SELECT avg(((5 - bit_count(m)) / 4.0 + (5 - bit_count(g)) / 4.0) / 2.0) AS t FROM z),
 c AS (SELECT avg((1 - bit_count(a.m & b.m) / CAST(bit_count(a.m | b.m) AS DOUBLE) + 1 - bit_count(a.g & b.g) / CAST(bit_count(a.g | b.g) AS DOUBLE)) / 2.0) AS c {PAIR})
 SELECT round(t, 6) AS typicality, round(c, 6) AS contrast, round(0.5 * t + 0.5 * c, 6) AS q_mean, round(t * c, 6) AS q_product, round(least(t, c), 6) AS q_min, round(2 * t * c / (t + c), 6) AS q_harmonic FROM t, c""")
-def m_partition_quality(s, sf):
-    g = few_groups(s, sf)
+def m_partition_quality(s, sf, groups=few_groups):
+    g = groups(s, sf)
     tt = g.agg(F.avg(I.sigma(F.col("intent"), [5, 5])).alias("t"))
     a, b = g.select(F.col("region").alias("x"), F.col("intent").alias("i")), g.select(F.col("region").alias("y"), F.col("intent").alias("j"))
     c = a.join(b, F.col("x") < F.col("y")).agg(F.avg(I.dissimilarity(F.col("i"), F.col("j"), 2)).alias("c"))
@@ -291,9 +301,20 @@ def m_partition_quality(s, sf):
 
 @query("m_typicality_weighted", f"""{NATIONS_SQL}, w AS (SELECT nation, sum(degree) AS w FROM few GROUP BY 1)
 SELECT round(sum(w * ((5 - bit_count(m)) / 4.0 + (5 - bit_count(g)) / 4.0) / 2.0) / sum(w), 6) AS typicality FROM z JOIN w ON z.region = w.nation""")
-def m_typicality_weighted(s, sf):
+def m_typicality_weighted(s, sf, groups=few_groups):
     sig = I.sigma(F.col("intent"), [5, 5])
-    return few_groups(s, sf).agg(r6(F.sum(F.col("weight") * sig) / F.sum("weight")).alias("typicality"))
+    return groups(s, sf).agg(r6(F.sum(F.col("weight") * sig) / F.sum("weight")).alias("typicality"))
+
+
+def _whole(name, f):
+    """The measure of a query over few customers, over all of them."""
+    query(f"{name}_whole", SQL[name].replace(NATIONS_SQL, BANDS_SQL))(f)
+
+
+for _name, _f in (("m_sigma", m_sigma), ("m_partition_quality", m_partition_quality), ("m_typicality_weighted", m_typicality_weighted)):
+    _whole(_name, lambda s, sf, f=_f: f(s, sf, whole_groups))
+for _name, _kind in (("m_dissim_jaccard", "jaccard"), ("m_dissim_dice", "dice"), ("m_dissim_overlap", "overlap"), ("join_cross_siblings", "jaccard")):
+    _whole(_name, lambda s, sf, k=_kind: _pairs(s, sf, k, whole_groups))
 
 
 @query("m_category_utility", f"""WITH {CBR_SQL}, n AS (SELECT sum(degree) AS n, count(DISTINCT region) AS k FROM cbr),

@@ -25,6 +25,18 @@ def test_runs(name, spark, sf):
     assert df.columns and df.limit(5).collect() is not None
 
 
+WHOLE = ["m_sigma", "m_dissim_jaccard", "m_dissim_dice", "m_dissim_overlap", "join_cross_siblings", "m_partition_quality", "m_typicality_weighted"]
+
+
+def test_measures_over_all_customers(spark, sf):
+    from lingsum.queries.translation import whole_groups
+
+    assert all("% 50" not in SQL[f"{name}_whole"] for name in WHOLE)
+    customers = spark.read.parquet(f"{sf}/customer.parquet").count()
+    assert whole_groups(spark, sf).groupBy().sum("weight").first()[0] == pytest.approx(customers)
+    assert entry.queries()["m_sigma_whole"](spark, sf).select("sigma").distinct().count() > 1
+
+
 def test_flagship(spark):
     rows = entry.entry(spark).collect()
     assert rows and all("rows:" in r["statement"] or "of the rows" in r["statement"] for r in rows)
