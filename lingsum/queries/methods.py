@@ -19,7 +19,7 @@ from lingsum.operators import translate as T
 from lingsum.operators.build import Options, balance, build_cells, build_many, build_parallel, kernel_logs, prepared, snapshots
 from lingsum.operators.hierarchy import keep, label_columns, label_table, sibling_pairs, sibling_quality
 from lingsum.queries import views as v
-from lingsum.queries.registry import query
+from lingsum.queries.registry import SQL, query
 from lingsum.queries.views import BALANCE, CB, CB_SQL, CBR_SQL, CP_SQL, STAR_SQL, bk_sql, t
 
 r6 = lambda c: F.round(c, 6)
@@ -325,9 +325,10 @@ def lattice_of(s, sf):
 q("m_lattice", None, lattice_of)
 
 
-def peers(s, sf):
-    """Nations as peers, each with the intent of its customers; who may hold wealthy furniture buyers."""
-    d = T.with_masks(T.candidates(T.cook(v.cbr(s, sf).where("c_custkey % 20 = 0"), CB), CB), CB)
+def peers(s, sf, whole=False):
+    """Nations (all customers: nation and segment) as peers, each with the intent of its customers; who may hold wealthy furniture buyers."""
+    some = v.cbr(s, sf).withColumn("nation", F.concat_ws("/", "nation", "segment")) if whole else v.cbr(s, sf).where("c_custkey % 20 = 0")
+    d = T.with_masks(T.candidates(T.cook(some, CB), CB), CB)
     summary = d.groupBy("nation").agg(I.collect_masks("masks", 2).alias("intent"))
     want = {"segment": ["FURNITURE"], "balance": ["wealthy"]}
     hits = d.where("segment = 'FURNITURE' and p_balance = 4").groupBy("nation").agg(F.count("*").alias("hits"))
@@ -336,6 +337,9 @@ def peers(s, sf):
 
 q("m_peers", f"WITH {CBR_SQL}, d AS (SELECT * FROM cbr WHERE c_custkey % 20 = 0) SELECT nation, bool_or(segment = 'FURNITURE') AND bool_or(label = 'wealthy') AS may_answer, count(*) FILTER (WHERE segment = 'FURNITURE' AND label = 'wealthy') AS hits FROM d GROUP BY 1", peers)
 q("m_peer_savings", f"WITH {CBR_SQL}, d AS (SELECT * FROM cbr WHERE c_custkey % 20 = 0), p AS (SELECT nation, bool_or(segment = 'FURNITURE') AND bool_or(label = 'wealthy') AS may_answer FROM d GROUP BY 1) SELECT count(*) FILTER (WHERE may_answer) AS asked, count(*) FILTER (WHERE NOT may_answer) AS skipped FROM p", lambda s, sf: peers(s, sf).agg(F.count_if("may_answer").alias("asked"), F.count_if(~F.col("may_answer")).alias("skipped")))
+PEERS_SQL = "SELECT * REPLACE (nation || '/' || segment AS nation) FROM cbr"
+q("m_peers_whole", SQL["m_peers"].replace("SELECT * FROM cbr WHERE c_custkey % 20 = 0", PEERS_SQL), lambda s, sf: peers(s, sf, True))
+q("m_peer_savings_whole", SQL["m_peer_savings"].replace("SELECT * FROM cbr WHERE c_custkey % 20 = 0", PEERS_SQL), lambda s, sf: peers(s, sf, True).agg(F.count_if("may_answer").alias("asked"), F.count_if(~F.col("may_answer")).alias("skipped")))
 q("m_rate_curve", None, lambda s, sf: snapshots(star_tree(s, sf)[1].drop("cell_id"), star_tree(s, sf)[2], 25, Options(max_children=8)).select("seen", "seconds", (F.col("seen") / F.col("seconds")).alias("rate")))
 q("m_fpgrowth", None, lambda s, sf: B.frequent_items(A.to_itemsets(R.reduce(profile_tree(s, sf)[0], 50), profile_tree(s, sf)[2]), 0.2)[0].withColumn("items", F.array_join(F.array_sort("items"), ",")))
 

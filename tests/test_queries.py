@@ -37,6 +37,13 @@ def test_measures_over_all_customers(spark, sf):
     assert entry.queries()["m_sigma_whole"](spark, sf).select("sigma").distinct().count() > 1
 
 
+def test_no_whole_peer_with_answers_is_skipped(spark, sf, connection):
+    rows = entry.queries()["m_peers_whole"](spark, sf).collect()
+    assert any(not r.may_answer for r in rows) and all(r.may_answer or not r.hits for r in rows)
+    held = connection.sql("SELECT count(*) AS n FROM customer WHERE c_mktsegment = 'FURNITURE' AND c_acctbal > 7500").df()["n"][0]
+    assert held and sum(r.hits for r in rows) == held
+
+
 def test_flagship(spark):
     rows = entry.entry(spark).collect()
     assert rows and all("rows:" in r["statement"] or "of the rows" in r["statement"] for r in rows)
