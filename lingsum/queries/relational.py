@@ -12,7 +12,7 @@ from lingsum.functions.vocabulary import membership
 from lingsum.operators import cost as C
 from lingsum.operators import translate as T
 from lingsum.queries import views as v
-from lingsum.queries.registry import query
+from lingsum.queries.registry import SQL, query
 from lingsum.queries.translation import cb_candidates
 from lingsum.queries.views import BALANCE, CB_SQL, EV_SQL, STAR_SQL, bk_sql, degree_sql, t
 from lingsum.sources.records import guess_row_tag, parse_number, read_xml_records, to_messages
@@ -109,8 +109,14 @@ q("join_range_bk", f"WITH {bk_sql(BALANCE, 'bk')} SELECT c_custkey, label FROM c
 HALF = "WITH h AS (SELECT c_custkey % 2 AS half, n_name AS nation, c_mktsegment AS segment FROM customer JOIN nation ON c_nationkey = n_nationkey WHERE c_custkey % 7 < 3), k AS (SELECT DISTINCT nation, segment FROM h WHERE half = 0), d AS (SELECT DISTINCT nation, segment FROM h WHERE half = 1)"
 
 
-def halves(s, sf):
-    h = v.cbr(s, sf).where("c_custkey % 7 < 3").select((F.col("c_custkey") % 2).alias("half"), "nation", "segment")
+WHOLE_HALF = HALF.replace("n_name AS nation", "n_name || '/' || CAST(CAST(floor(c_acctbal / 100) AS INTEGER) AS VARCHAR) AS nation").replace(" WHERE c_custkey % 7 < 3", "")
+
+
+def halves(s, sf, whole=False):
+    """Odd and even customers' cells; over all customers with a balance band, so that some cells are new at every scale."""
+    band = F.concat_ws("/", "nation", F.floor(F.col("balance") / 100).cast("int").cast("string"))
+    some = v.cbr(s, sf).withColumn("nation", band) if whole else v.cbr(s, sf).where("c_custkey % 7 < 3")
+    h = some.select((F.col("c_custkey") % 2).alias("half"), "nation", "segment")
     return h.where("half = 0").select("nation", "segment").distinct(), h.where("half = 1").select("nation", "segment").distinct(), h
 
 
@@ -120,6 +126,15 @@ q("set_union_cells", f"{HALF} SELECT * FROM k UNION SELECT * FROM d", lambda s,
 q("set_intersect_cells", f"{HALF} SELECT * FROM k INTERSECT SELECT * FROM d", lambda s, sf: (lambda k, d, _: k.intersect(d))(*halves(s, sf)))
 q("set_except_cells", f"{HALF} SELECT * FROM k EXCEPT SELECT * FROM d", lambda s, sf: (lambda k, d, _: k.subtract(d))(*halves(s, sf)))
 q("set_except_all", f"{HALF} SELECT segment FROM h WHERE half = 0 EXCEPT ALL SELECT segment FROM h WHERE half = 1", lambda s, sf: (lambda k, d, h: h.where("half = 0").select("segment").exceptAll(h.where("half = 1").select("segment")))(*halves(s, sf)))
+for _name, _f in (
+    ("join_semi_known_cells", lambda k, d, _: d.join(k, ["nation", "segment"], "left_semi")),
+    ("join_anti_new_cells", lambda k, d, _: d.join(k, ["nation", "segment"], "left_anti")),
+    ("set_union_cells", lambda k, d, _: k.unionByName(d).distinct()),
+    ("set_intersect_cells", lambda k, d, _: k.intersect(d)),
+    ("set_except_cells", lambda k, d, _: k.subtract(d)),
+    ("set_except_all", lambda k, d, h: h.where("half = 0").select("segment").exceptAll(h.where("half = 1").select("segment"))),
+):
+    q(f"{_name}_whole", SQL[_name].replace(HALF, WHOLE_HALF), lambda s, sf, f=_f: f(*halves(s, sf, True)))
 q("join_left_profile", "SELECT c_custkey, count(o_orderkey) AS orders FROM customer LEFT JOIN orders ON c_custkey = o_custkey GROUP BY 1", lambda s, sf: t(s, sf, "customer").join(t(s, sf, "orders").groupBy(F.col("o_custkey").alias("c_custkey")).agg(F.count("*").alias("n")), "c_custkey", "left").select("c_custkey", F.coalesce("n", F.lit(0)).alias("orders")))
 q("join_full_drift", f"WITH {EV_SQL}, a AS (SELECT label, sum(degree) AS x FROM ev WHERE ts < TIMESTAMP '2024-01-16' GROUP BY 1), b AS (SELECT label, sum(degree) AS x FROM ev WHERE ts >= TIMESTAMP '2024-01-16' GROUP BY 1) SELECT coalesce(a.label, b.label) AS label, round(coalesce(a.x, 0), 6) AS before, round(coalesce(b.x, 0), 6) AS after FROM a FULL JOIN b ON a.label = b.label", lambda s, sf: drifted(s, sf))
 

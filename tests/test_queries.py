@@ -44,6 +44,14 @@ def test_no_whole_peer_with_answers_is_skipped(spark, sf, connection):
     assert held and sum(r.hits for r in rows) == held
 
 
+def test_halves_hold_every_customer(spark, sf):
+    from lingsum.queries.relational import halves
+
+    known, new, every = halves(spark, sf, whole=True)
+    assert every.count() == spark.read.parquet(f"{sf}/customer.parquet").count()
+    assert new.join(known, ["nation", "segment"], "left_anti").count() and entry.queries()["set_union_cells_whole"](spark, sf).count() == every.select("nation", "segment").distinct().count()
+
+
 def test_flagship(spark):
     rows = entry.entry(spark).collect()
     assert rows and all("rows:" in r["statement"] or "of the rows" in r["statement"] for r in rows)
