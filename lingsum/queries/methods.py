@@ -53,6 +53,25 @@ def star_tree(s, sf):
     return build_cells(cells, bk, Options(max_children=8)), cells.withColumn("cell_id", T.cell_id(bk)), bk
 
 
+@lru_cache(maxsize=8)
+def star_cells(s, sf):
+    """The cells of all six attributes of the star workload; they grow with the table."""
+    bk = v.w1_bk(s, sf)
+    return keep(T.cells_from_cooked(v.w1(s, sf, True), bk, "pos")), bk, 10_000
+
+
+def saturated(s, sf):
+    """The cells of ``star_tree`` alone: 150 at every scale."""
+    _, cells, bk = star_tree(s, sf)
+    return cells.drop("cell_id"), bk, 25
+
+
+def on_star(name, f):
+    """The experiment over the star workload, and over its saturating part."""
+    q(name, None, f)
+    q(f"{name}_saturating", None, lambda s, sf: f(s, sf, saturated))
+
+
 def one_label(h, cut, digits=5):
     return cut.select(*[F.array_join(c, " or ").alias(a) for a, c in zip(h.bk, label_columns(h.bk), strict=True)], F.round("weight", digits).alias("weight"))
 
@@ -195,46 +214,52 @@ q("m_branch_balance", None, lambda s, sf: balance(profile_tree(s, sf)[0], 4))
 q("m_build_many", f"WITH {CBR_SQL} SELECT region AS hid, count(DISTINCT segment || label) AS leaves FROM cbr GROUP BY 1", lambda s, sf: build_many(v.cbr(s, sf), "region", CB, SMALL).where("is_leaf").groupBy("hid").agg(F.count("*").alias("leaves")))
 q("m_tree_shape", None, lambda s, sf: profile_tree(s, sf)[0].shape())
 q("m_width_by_level", None, lambda s, sf: profile_tree(s, sf)[0].width_by_level())
-q("m_depth_curve", None, lambda s, sf: snapshots(star_tree(s, sf)[1].drop("cell_id"), star_tree(s, sf)[2], 25, Options(max_children=8)))
 
 
-def op_counts(s, sf):
-    _, cells, bk = star_tree(s, sf)
-    return kernel_logs(cells.drop("cell_id"), bk, Options(max_children=8, batch=25)).where("name like 'operator%' or name like 'evaluations%' or name like 'distances%' or name = 'shortcuts'")
+def depth_curve(s, sf, star=star_cells):
+    return snapshots(*star(s, sf), Options(max_children=8))
+
+
+on_star("m_depth_curve", depth_curve)
+
 
+def op_counts(s, sf, star=star_cells):
+    cells, bk, batch = star(s, sf)
+    return kernel_logs(cells, bk, Options(max_children=8, batch=batch)).where("name like 'operator%' or name like 'evaluations%' or name like 'distances%' or name = 'shortcuts'")
 
-q("m_op_counts", None, op_counts)
 
+on_star("m_op_counts", op_counts)
 
-def ablation(s, sf):
+
+def ablation(s, sf, star=star_cells):
     """Evaluations and leaves with single features off: no merge and split, no shortcut, contrast from scratch, other measures."""
-    _, cells, bk = star_tree(s, sf)
+    cells, bk, _ = star(s, sf)
     runs = {"default": Options(max_children=8), "no_restructure": Options(max_children=8, operators=frozenset(("host", "new"))), "no_shortcut": Options(max_children=8, shortcut=False), "naive_contrast": Options(max_children=8, naive=True), "dice": Options(max_children=8, dissim="dice"), "category_utility": Options(max_children=8, quality="category_utility"), "penalty": Options(max_children=8, width_penalty=0.2)}
     out = None
     for name, o in runs.items():
-        d = kernel_logs(cells.drop("cell_id"), bk, o).where("name in ('evaluations_host', 'distances', 'distances_naive', 'leaves', 'nodes', 'max_depth')").groupBy().pivot("name", ["evaluations_host", "distances", "distances_naive", "leaves", "nodes", "max_depth"]).sum("value").withColumn("run", F.lit(name))
+        d = kernel_logs(cells, bk, o).where("name in ('evaluations_host', 'distances', 'distances_naive', 'leaves', 'nodes', 'max_depth')").groupBy().pivot("name", ["evaluations_host", "distances", "distances_naive", "leaves", "nodes", "max_depth"]).sum("value").withColumn("run", F.lit(name))
         out = d if out is None else out.unionByName(d)
     return out
 
 
-q("m_ablation", None, ablation)
+on_star("m_ablation", ablation)
 
 
-def precision_sweep(s, sf):
-    _, cells, bk = star_tree(s, sf)
+def precision_sweep(s, sf, star=star_cells):
+    cells, bk, _ = star(s, sf)
     out = None
     for tau in (1.0, 0.9, 0.8, 0.6):
-        d = kernel_logs(cells.drop("cell_id"), bk, Options(precision=tau, max_children=8)).where("name = 'leaves'").select(F.lit(tau).alias("precision"), F.col("value").alias("leaves"))
+        d = kernel_logs(cells, bk, Options(precision=tau, max_children=8)).where("name = 'leaves'").select(F.lit(tau).alias("precision"), F.col("value").alias("leaves"))
         out = d if out is None else out.unionByName(d)
     return out
 
 
-q("m_precision_sweep", None, precision_sweep)
+on_star("m_precision_sweep", precision_sweep)
 
 
-def cache(s, sf):
-    _, cells, bk = star_tree(s, sf)
-    log = kernel_logs(cells.drop("cell_id"), bk, Options(max_children=8, trace=True)).where("name = 'access'").withColumn("one", F.lit(0))
+def cache(s, sf, star=star_cells):
+    cells, bk, _ = star(s, sf)
+    log = kernel_logs(cells, bk, Options(max_children=8, trace=True)).where("name = 'access'").withColumn("one", F.lit(0))
 
     def replay(_: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         trace = frame.sort_values("batch")["value"].astype(int).tolist()
@@ -244,7 +269,7 @@ def cache(s, sf):
     return log.groupBy("one").applyInPandas(replay, "policy string, size int, hits long, misses long, evictions long")
 
 
-q("m_cache", None, cache)
+on_star("m_cache", cache)
 
 
 def order_sensitivity(s, sf):
@@ -340,7 +365,7 @@ q("m_peer_savings", f"WITH {CBR_SQL}, d AS (SELECT * FROM cbr WHERE c_custkey %
 PEERS_SQL = "SELECT * REPLACE (nation || '/' || segment AS nation) FROM cbr"
 q("m_peers_whole", SQL["m_peers"].replace("SELECT * FROM cbr WHERE c_custkey % 20 = 0", PEERS_SQL), lambda s, sf: peers(s, sf, True))
 q("m_peer_savings_whole", SQL["m_peer_savings"].replace("SELECT * FROM cbr WHERE c_custkey % 20 = 0", PEERS_SQL), lambda s, sf: peers(s, sf, True).agg(F.count_if("may_answer").alias("asked"), F.count_if(~F.col("may_answer")).alias("skipped")))
-q("m_rate_curve", None, lambda s, sf: snapshots(star_tree(s, sf)[1].drop("cell_id"), star_tree(s, sf)[2], 25, Options(max_children=8)).select("seen", "seconds", (F.col("seen") / F.col("seconds")).alias("rate")))
+on_star("m_rate_curve", lambda s, sf, star=star_cells: depth_curve(s, sf, star).select("seen", "seconds", (F.col("seen") / F.col("seconds")).alias("rate")))
 q("m_fpgrowth", None, lambda s, sf: B.frequent_items(A.to_itemsets(R.reduce(profile_tree(s, sf)[0], 50), profile_tree(s, sf)[2]), 0.2)[0].withColumn("items", F.array_join(F.array_sort("items"), ",")))
 
 

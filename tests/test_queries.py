@@ -52,6 +52,11 @@ def test_halves_hold_every_customer(spark, sf):
     assert new.join(known, ["nation", "segment"], "left_anti").count() and entry.queries()["set_union_cells_whole"](spark, sf).count() == every.select("nation", "segment").distinct().count()
 
 
+def test_star_experiments_hold_every_cell(spark, sf):
+    cells = entry.queries()["agg_distinct_cells"](spark, sf).first().cells
+    assert cells > 150 and entry.queries()["m_depth_curve"](spark, sf).groupBy().max("seen").first()[0] == cells
+
+
 def test_flagship(spark):
     rows = entry.entry(spark).collect()
     assert rows and all("rows:" in r["statement"] or "of the rows" in r["statement"] for r in rows)
