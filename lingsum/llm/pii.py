@@ -1,11 +1,11 @@
 """Personal data in whole texts: fixed patterns, and contexts learned from what they find.
 
 Base: e-mail addresses, IPv4 addresses, payment cards and telephone numbers by pattern and check.
-Method: every run of words with a digit is a mention; a mention that holds a base match is a seed
-of that kind.  The words left and right of mentions are lexical patterns.  Over the graph of
+Method: every run of words with a digit or an at sign is a mention, and so are spelled-out addresses
+(name at host.domain); a mention that holds a base match is a seed of that kind.  The words left and right of mentions are lexical patterns.  Over the graph of
 patterns and mentions Spark alternates two scores: a pattern's, the share of its distinct mentions
 that are of one kind, and a mention's, the chance that not all its patterns err.  Mentions that reach
-``ACCEPT`` and look like seeds of the kind (equal shape) join it and count in the next round.
+``ACCEPT`` and can be of the kind (``plausible``) join it and count in the next round.
 
 Only DataFrame functions run here.  Matches and their places are taken in the row itself: the
 pieces between matches have lengths, and running sums of lengths are places in code points.
@@ -32,7 +32,9 @@ PATTERNS = {
 }
 #: A cheap test that a text can have a match at all.
 HINTS = {"email": r"@[A-Za-z0-9-]", "ip": r"[0-9]\.[0-9]", "card": r"[0-9][\x20-]?[0-9][\x20-]?[0-9][\x20-]?[0-9]", "phone": r"\+[0-9]"}
-MENTION = r"(?<!\S)(?=\S*[0-9])\S++(?:\x20(?=\S*[0-9])\S++){0,5}+"
+MENTION = r"(?<!\S)(?:[\p{L}\p{N}._%+-]++\x20[(\[]?at[)\]]?\x20[\p{L}\p{N}.-]++(?:\x20[(\[]?dot[)\]]?\x20[\p{L}\p{N}-]++)?+|(?=\S*[0-9@])\S++(?:\x20(?=\S*[0-9@])\S++){0,5}+)"
+#: A cheap test that a text can have a mention at all.
+MENTIONED = r"[0-9@]|\x20[(\[]?at[)\]]?\x20"
 #: Rounds, distinct seeds that a pattern needs, pattern score kept, mention score accepted.
 ROUNDS, SUPPORT, CONFIDENT, ACCEPT = 3, 3, 0.7, 0.85
 
@@ -51,6 +53,16 @@ def check(kind: str, match: Column) -> Column:
     return F.when(F.length(digits).between(16, 19), luhn % 10 == 0).otherwise(F.lit(False))
 
 
+def plausible(core: Column) -> Column:
+    """Numbers of the kinds that a mention can be of, by its signs and digit count; contexts decide among them."""
+    digits = F.length(F.regexp_replace(core, "[^0-9]", ""))
+    plain = core.rlike(r"^[0-9\x20()+./-]+$")
+    email = core.contains("@") | core.rlike(r"(?i)\x20[(\[]?at[)\]]?\x20")
+    parts = F.size(F.split(core, r"[.]"))
+    tests = {"email": email, "ip": core.rlike(r"^[0-9.]+$") & (parts == 4), "card": plain & digits.between(12, 19), "phone": plain & digits.between(6, 15)}
+    return F.filter(F.array(*[F.when(tests[k], F.lit(i)) for i, k in enumerate(KINDS)]), lambda x: x.isNotNull())
+
+
 def matches(text: Column, pattern: str) -> Column:
     """All matches with their places: array of (start, end, match, before, after)."""
     hit = F.regexp_extract_all(text, F.lit(pattern), 0)
@@ -94,16 +106,16 @@ def scan(df: DataFrame, text: str, keep: list[str]) -> DataFrame:
     body = F.coalesce(F.col(text), F.lit(""))
     none = F.expr("cast(array() as array<struct<start:int,stop:int,m:string,before:string,after:string>>)")
     rows = df.select(*keep, body.alias("_text"))
-    return rows.select(F.monotonically_increasing_id().alias("_row"), *keep, "_text", base_spans(F.col("_text")).alias("_base"), F.when(F.col("_text").rlike("[0-9]"), matches(F.col("_text"), MENTION)).otherwise(none).alias("_mentions"))
+    return rows.select(F.monotonically_increasing_id().alias("_row"), *keep, "_text", base_spans(F.col("_text")).alias("_base"), F.when(F.col("_text").rlike(MENTIONED), matches(F.col("_text"), MENTION)).otherwise(none).alias("_mentions"))
 
 
 def mentions(scanned: DataFrame) -> DataFrame:
-    """One row per mention: its place without outer signs, text, shape, context and seed kind."""
+    """One row per mention: its place without outer signs, text, shape (the kinds it can be of), context and seed kind."""
     rows = scanned.select("_row", "_base", F.explode("_mentions").alias("x"))
-    lead = F.length(F.regexp_extract(F.col("x.m"), r"^[^\p{L}\p{N}+]*+", 0))
-    core = F.regexp_extract(F.col("x.m"), r"[\p{L}\p{N}+](?:.*[\p{L}\p{N}])?", 0)
+    lead = F.length(F.regexp_extract(F.col("x.m"), r"^(?:(?!\([0-9]{1,6}\).*[\p{L}\p{N}])[^\p{L}\p{N}+])*+", 0))
+    core = F.regexp_extract(F.col("x.m"), r"(?:\([0-9]{1,6}\)(?=.*[\p{L}\p{N}])|[\p{L}\p{N}+])(?:.*[\p{L}\p{N}])?", 0)
     kind = F.filter("_base", lambda b: (b["start"] < F.col("x.stop")) & (b["stop"] > F.col("x.start")))
-    shape = F.regexp_replace(F.regexp_replace(F.lower(core), r"\p{L}+", "a"), "[0-9]+", "9")
+    shape = F.array_join(plausible(core), ",")
     word = lambda c: F.regexp_replace(F.lower(c), r"[^\p{L}]+", "")
     return rows.select(
         "_row", (F.col("x.start") + lead).alias("start"), (F.col("x.start") + lead + F.length(core)).alias("stop"), F.xxhash64(F.lower(core)).alias("what"), shape.alias("shape"),
@@ -115,7 +127,6 @@ def discover(found: DataFrame, rounds: int = ROUNDS, support: int = SUPPORT, con
     """what, shape, kind of mentions that patterns assign to a kind and that are no seeds."""
     edges = found.select("what", "shape", "seed", F.explode(F.array("left", "right")).alias("pattern")).where(F.length("pattern") > 1)
     edges = saved(edges.groupBy("pattern", "what", "shape").agg(F.max("seed").alias("kind")))
-    shapes = saved(edges.where("kind is not null").select("shape", "kind").distinct())
     learned = edges.sparkSession.createDataFrame([], "what long, shape string, kind int")
     for _ in range(rounds):
         counts = [F.count_if(F.col("kind") == i).alias(f"k{i}") for i in range(len(KINDS))]
@@ -126,7 +137,7 @@ def discover(found: DataFrame, rounds: int = ROUNDS, support: int = SUPPORT, con
         open_ = edges.where("kind is null").drop("kind")
         met = by_class(open_, strong, ["pattern"], "all")
         met = met.groupBy("what", "shape", "to").agg((1.0 - F.exp(F.sum(F.log(1.0 - F.col("score") + 1e-9)))).alias("score")).where(F.col("score") >= accept)
-        met = met.join(shapes.select("shape", F.col("kind").alias("to")), ["shape", "to"], "left_semi")
+        met = met.where(F.array_contains(F.split("shape", ","), F.col("to").cast("string")))
         fresh = saved(met.groupBy("what", "shape").agg(F.max(F.struct("score", "to"))["to"].alias("kind")))
         if fresh.isEmpty():
             break
@@ -168,7 +179,7 @@ def mask(df: DataFrame, text: str = "text") -> DataFrame:
     """The table with every span of its texts replaced by the kind's name in brackets; null texts stay null."""
     names = [c for c in df.columns if c != text]
     keyed = df.select(*[F.col(c).alias(f"_c{i}") for i, c in enumerate(names)], F.col(text).alias("_t"), F.xxhash64(F.coalesce(F.col(text), F.lit(""))).alias("_h"), F.length(text).alias("_n"))
-    scanned = saved(scan(keyed.select("_h", "_n", "_t").where(F.col("_t").rlike("[0-9]")), "_t", ["_h", "_n"]).drop("_text"))
+    scanned = saved(scan(keyed.select("_h", "_n", "_t").where(F.col("_t").rlike(MENTIONED)), "_t", ["_h", "_n"]).drop("_text"))
     added = saved(added_spans(scanned).join(scanned.select("_row", "_h", "_n"), "_row").groupBy("_h", "_n").agg(F.first("_added").alias("_added")))
     none = F.expr("cast(array() as array<struct<kind:int,start:int,stop:int>>)")
     if added.isEmpty():
@@ -184,6 +195,6 @@ def mask(df: DataFrame, text: str = "text") -> DataFrame:
         return F.when(s["start"] >= acc["at"], F.struct(s["stop"].alias("at"), piece.alias("out"))).otherwise(F.struct(F.greatest(acc["at"], s["stop"]).alias("at"), acc["out"].alias("out")))
 
     clean = F.aggregate(spans, F.struct(F.lit(0).alias("at"), F.lit("").alias("out")), step, lambda acc: F.concat(acc["out"], F.substring(body, acc["at"] + 1, F.length(body))))
-    masked = F.when(body.rlike("[0-9]") | body.contains("@"), clean).otherwise(body)
+    masked = F.when(body.rlike(MENTIONED), clean).otherwise(body)
     columns = {c: F.col(f"_c{i}") for i, c in enumerate(names)} | {text: masked}
     return keyed.select(*[columns[c].alias(c) for c in df.columns])

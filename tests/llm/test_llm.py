@@ -223,6 +223,16 @@ def test_contexts_find_unseen_identifiers(shipped):
     assert out[len(good)] == "card:18:37" and out[len(good) + 1] == "" and out[len(good) + 2] == "card:9:28"
 
 
+def test_contexts_find_other_forms(shipped):
+    good = [f"wort {i} telefon +49 30 12345{i:02d} ende" for i in range(12)] + [f"wort mail anna{chr(97 + i)}@example.org bitte" for i in range(12)]
+    national = ["anruf telefon (743) 555-3824 ende", "anruf telefon 030 1234567 ende", "die nummer 030 7654321 blieb", "wort mail anna at example.org bitte", "wort mail anna@localhost bitte", "sie traf at home keinen"]
+    texts = good + national
+    out = [r.spans for r in sorted(digest(docs_of(shipped, texts)).collect(), key=lambda r: r.doc_id)][len(good) :]
+    assert out == ["phone:14:28", "phone:14:25", "", "email:10:29", "email:10:24", ""]
+    clean = {r.doc_id: r.text for r in mask(docs_of(shipped, texts)).collect()}
+    assert clean[len(good)] == "anruf telefon [PHONE] ende" and clean[len(good) + 3] == "wort mail [EMAIL] bitte"
+
+
 def test_masking(shipped):
     df = docs_of(shipped, ["mail a@b.co, ip 1.2.3.4!", None, "plain", "4111111111111111x"])
     out = {r.doc_id: r.text for r in mask(df).collect()}
