@@ -15,7 +15,7 @@ from lingsum.queries import views as v
 from lingsum.queries.registry import SQL, query
 from lingsum.queries.translation import cb_candidates
 from lingsum.queries.views import BALANCE, CB_SQL, EV_SQL, STAR_SQL, bk_sql, degree_sql, t
-from lingsum.sources.records import guess_row_tag, parse_number, read_xml_records, to_messages
+from lingsum.sources.records import guess_row_tag, guess_row_tag_of, parse_number, read_xml_records, to_messages
 
 r6 = lambda c: F.round(c, 6)
 
@@ -52,23 +52,34 @@ for fmt, options in (("csv", {"header": "true"}), ("json", {}), ("orc", {})):
 XML_SQL = "SELECT CAST(c_custkey AS VARCHAR) AS custkey, c_mktsegment AS segment, c_acctbal AS balance FROM customer WHERE c_custkey <= 50"
 
 
-def xml_document(s, sf, form):
-    """The first customers as one document, balances written with thousands marks."""
-    d = t(s, sf, "customer").where("c_custkey <= 50").select(F.col("c_custkey").cast("string").alias("custkey"), F.col("c_mktsegment").alias("segment"), F.format_number("c_acctbal", 2).alias("balance"))
+def xml_document(s, sf, form, whole=False):
+    """The first customers as one document, all customers as one per partition; balances written with thousands marks."""
+    d = t(s, sf, "customer").where("true" if whole else "c_custkey <= 50").select(F.col("c_custkey").cast("string").alias("custkey"), F.col("c_mktsegment").alias("segment"), F.format_number("c_acctbal", 2).alias("balance"))
     if form == "elements":
         body = F.concat(*[x for c in d.columns for x in (F.lit(f"<{c}>"), F.col(c), F.lit(f"</{c}>"))])
         row = F.concat(F.lit("<client>"), body, F.lit("</client>"))
     else:
         row = F.concat(F.lit("<client "), *[x for c in d.columns for x in (F.lit(f'{c}="'), F.col(c), F.lit('" '))], F.lit("></client>"))
     path = scratch(s)
-    whole = d.agg(F.concat(F.lit("<clients>\n"), F.array_join(F.sort_array(F.collect_list(row)), "\n"), F.lit("\n</clients>")).alias("value"))
-    whole.coalesce(1).write.text(path)
+    if whole:
+        d.select(row.alias("value")).write.option("lineSep", "\n").text(f"{path}/rows")
+        s.read.text(f"{path}/rows").mapInPandas(as_document, "value string").write.text(f"{path}/documents")
+        return f"{path}/documents"
+    one = d.agg(F.concat(F.lit("<clients>\n"), F.array_join(F.sort_array(F.collect_list(row)), "\n"), F.lit("\n</clients>")).alias("value"))
+    one.coalesce(1).write.text(path)
     return path
 
 
-def xml_form(form):
+def as_document(frames):
+    """The rows of a partition within one root."""
+    yield pd.DataFrame({"value": ["<clients>"]})
+    yield from frames
+    yield pd.DataFrame({"value": ["</clients>"]})
+
+
+def xml_form(form, whole=False):
     def run(s, sf):
-        d = read_xml_records(s, xml_document(s, sf, form))
+        d = read_xml_records(s, xml_document(s, sf, form, whole))
         return d.select("custkey", "segment", parse_number(F.col("balance")).alias("balance"))
 
     return run
@@ -77,6 +88,9 @@ def xml_form(form):
 q("scan_xml_elements", XML_SQL, xml_form("elements"))
 q("scan_xml_attributes", XML_SQL, xml_form("attributes"))
 q("xml_guess_root", "SELECT 'elements' AS form, 'client' AS tag UNION ALL SELECT 'attributes', 'client'", lambda s, sf: s.createDataFrame([(f, guess_row_tag(s.read.text(xml_document(s, sf, f), wholetext=True).first()[0])) for f in ("elements", "attributes")], "form string, tag string"))
+for _form in ("elements", "attributes"):
+    q(f"scan_xml_{_form}_whole", XML_SQL.removesuffix(" WHERE c_custkey <= 50"), xml_form(_form, True))
+q("xml_guess_root_whole", SQL["xml_guess_root"], lambda s, sf: s.createDataFrame([(f, guess_row_tag_of(s, xml_document(s, sf, f, True))) for f in ("elements", "attributes")], "form string, tag string"))
 q("fn_parse_number", "SELECT c_custkey, c_acctbal AS x FROM customer", lambda s, sf: t(s, sf, "customer").select("c_custkey", parse_number(F.format_number("c_acctbal", 2)).alias("x")))
 q("sink_messages_json", None, lambda s, sf: to_messages(cb_candidates(s, sf), ["c_custkey", "segment", "balance", "share"]))
 q("sink_messages_xml", None, lambda s, sf: to_messages(cb_candidates(s, sf), ["c_custkey", "segment", "balance", "share"], "xml"))

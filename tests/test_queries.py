@@ -57,6 +57,14 @@ def test_star_experiments_hold_every_cell(spark, sf):
     assert cells > 150 and entry.queries()["m_depth_curve"](spark, sf).groupBy().max("seen").first()[0] == cells
 
 
+def test_records_after_a_long_header(spark, tmp_path):
+    from lingsum.sources.records import read_xml_records
+
+    head = "".join(f'<note id="{i}"><x>text</x></note>\n' for i in range(3000))
+    (tmp_path / "a.xml").write_text(f"<all>\n{head}" + "".join(f'<client id="{i}"><x>1</x></client>\n' for i in range(4000)) + "</all>")
+    assert read_xml_records(spark, str(tmp_path)).count() == 4000
+
+
 def test_flagship(spark):
     rows = entry.entry(spark).collect()
     assert rows and all("rows:" in r["statement"] or "of the rows" in r["statement"] for r in rows)
