@@ -21,8 +21,8 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-#: The bounded training sample: documents per language, longest document used, languages.
-SAMPLE_DOCS, SAMPLE_BYTES, MAX_LANGS = 400, 65_536, 64
+#: The bounded training sample of each language: documents, and bytes of one document's part.
+SAMPLE_DOCS, SAMPLE_BYTES = 400, 65_536
 #: A third-order context is kept from this many occurrences on.
 MIN_CONTEXT = 16
 CHUNK = 1 << 20
@@ -131,14 +131,19 @@ class ContextTrees:
 
 
 def fit(train: DataFrame, text: str = "text", lang: str = "lang", key: Column | None = None, docs: int = SAMPLE_DOCS, longest: int = SAMPLE_BYTES) -> ContextTrees:
-    """Fit on at most about ``docs`` documents of each language, picked by the hash of ``key``."""
+    """Fit on at most about ``docs`` documents of each language, picked by the hash of ``key``; of a document
+    longer than ``longest`` bytes, one part of about that size, begun at a hashed place, is used."""
     rows = train.where(F.col(lang).isNotNull() & F.col(text).isNotNull())
-    counts = {r[0]: r[1] for r in rows.groupBy(lang).count().orderBy(F.desc("count"), lang).limit(MAX_LANGS).collect()}
+    counts = {r[0]: r[1] for r in rows.groupBy(lang).count().collect()}
     if not counts:
         return ContextTrees({})
     share = F.create_map(*[F.lit(x) for k, n in counts.items() for x in (k, min(1.0, docs / n))])
     draw = F.pmod(F.xxhash64(key if key is not None else F.col(text)), F.lit(1 << 30)) / float(1 << 30)
-    some = rows.where((draw < F.coalesce(share[F.col(lang)], F.lit(0.0))) & (F.octet_length(text) <= longest))
+    size = F.octet_length(text)
+    chars = F.greatest(F.lit(1), (F.length(text).cast("double") * longest / F.greatest(size, F.lit(1))).cast("int"))
+    start = F.pmod(F.xxhash64(F.lit("part"), key if key is not None else F.col(text)), F.greatest(F.lit(1), F.length(text) - chars + 1)).cast("int") + 1
+    part = F.when(size <= longest, F.col(text)).otherwise(F.substring(text, start, chars))
+    some = rows.where(draw < F.coalesce(share[F.col(lang)], F.lit(0.0))).withColumn(text, part)
     samples: dict[str, list[str]] = {}
     for r in some.select(lang, text).collect():
         samples.setdefault(r[0], []).append(r[1])

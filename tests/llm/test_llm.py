@@ -240,6 +240,14 @@ def test_masking(shipped):
     assert mask(df).columns == df.columns
 
 
+def test_every_language_is_learned(shipped):
+    from lingsum.llm.langid import fit
+
+    rows = [(i, f"wort {i}", f"l{i % 70:02d}", "s", 6) for i in range(140)] + [(200, "lang " * 30_000, "zz", "s", 150_000)]
+    trees = fit(shipped.createDataFrame(rows, DOCS), key=F.col("doc_id"))
+    assert trees.langs == sorted({r[2] for r in rows})
+
+
 # 6
 
 
