@@ -38,6 +38,8 @@ LANES = -(-ROWS * BANDS * BITS // 64)
 MARGIN = 5 * (0.16 / (ROWS * BANDS)) ** 0.5
 #: Members per block of a large bucket.
 BLOCK = 1024
+#: Edges (16 bytes each) that one task may join into components.
+FEW = 1 << 20
 _seeds = mix(np.arange(1, 2 * ROWS * BANDS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
 TIMES = (_seeds[::2] >> np.uint64(32)).astype(np.uint32)[:, None] | np.uint32(1)
 FLIPS = (_seeds[1::2] >> np.uint64(32)).astype(np.uint32)[:, None]
@@ -136,14 +138,10 @@ def confirm(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> Data
     return with_hubs(pairs, members).where(100 * both >= percent * union).select("node", "hub").distinct()
 
 
-def local_stars(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The edges (a, b, hash of a, hash of b) of one partition as stars around each local component's node of least hash."""
-    rows = [b for b in batches if b.num_rows]
-    if not rows:
-        return
-    a, b, ha, hb = (np.concatenate([r.column(i).to_numpy() for r in rows]) for i in range(4))
+def roots(a: np.ndarray, b: np.ndarray, rank: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """The nodes of the edges (a, b) and each one's component's node of least rank (of a's and then b's nodes), or least id."""
     node, first, at = np.unique(np.concatenate([a, b]), return_index=True, return_inverse=True)
-    order = np.argsort(np.concatenate([ha, hb])[first], kind="stable")
+    order = np.arange(len(node)) if rank is None else np.argsort(rank[first], kind="stable")
     label = np.empty(len(node), np.int64)
     label[order] = np.arange(len(node))
     x, y = at[: len(a)], at[len(a) :]
@@ -153,24 +151,41 @@ def local_stars(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         np.minimum.at(new, y, label[x])
         new = new[order[new]]
         if (new == label).all():
-            break
+            return node, node[order[label]]
         label = new
-    root = node[order[label]]
-    keep = root != node
-    yield pa.RecordBatch.from_arrays([pa.array(node[keep]), pa.array(root[keep])], names=["a", "b"])
 
 
-def components(edges: DataFrame) -> DataFrame:
+def local_stars(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The edges (a, b, hash of a, hash of b) of one partition as stars around each local component's node of least hash."""
+    rows = [b for b in batches if b.num_rows]
+    if rows:
+        a, b, ha, hb = (np.concatenate([r.column(i).to_numpy() for r in rows]) for i in range(4))
+        node, root = roots(a, b, np.concatenate([ha, hb]))
+        keep = root != node
+        yield pa.RecordBatch.from_arrays([pa.array(node[keep]), pa.array(root[keep])], names=["a", "b"])
+
+
+def joined_alone(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """node, component (its smallest node) of all edges (a, b), which were counted to be few."""
+    rows = [b for b in batches if b.num_rows]
+    if rows:
+        node, root = roots(*(np.concatenate([r.column(i).to_numpy() for r in rows]) for i in range(2)))
+        yield pa.RecordBatch.from_arrays([pa.array(node), pa.array(root)], names=["node", "component"])
+
+
+def components(edges: DataFrame, few: int = FEW) -> DataFrame:
     """node, component (its smallest node) for all nodes of the edges (a, b).
 
-    Each partition first turns its edges into stars.  Then every round points each node at the one
-    of least hash among itself and its neighbours and replaces the nodes of all edges by what they
-    point at, until no edge is left.  In hash order a chain shrinks by a constant factor a round,
-    and a star is done in two rounds.
+    Each partition first turns its edges into stars.  Are then at most ``few`` edges left, as counted,
+    one task joins them.  Else every round points each node at the one of least hash among itself and
+    its neighbours and replaces the nodes of all edges by what they point at, until no edge is left.
+    In hash order a chain shrinks by a constant factor a round, and a star is done in two rounds.
     """
     hashed = edges.where("a != b").select("a", "b", F.xxhash64("a"), F.xxhash64("b"))
-    edges = hashed.distinct().mapInArrow(local_stars, "a long, b long")
-    edges = saved(edges.select("a", "b").union(edges.select(F.col("b"), F.col("a"))).distinct())
+    stars = saved(hashed.distinct().mapInArrow(local_stars, "a long, b long"))
+    if stars.count() <= few:
+        return saved(stars.coalesce(1).mapInArrow(joined_alone, "node long, component long"))
+    edges = saved(stars.union(stars.select(F.col("b"), F.col("a"))).distinct())
     found = edges.select(F.col("a").alias("node"), F.col("a").alias("component")).distinct()
     rank = lambda c: F.struct(F.xxhash64(F.col(c)).alias("hash"), F.col(c).alias("to"))
     while not edges.isEmpty():
