@@ -11,11 +11,14 @@ def sigma(masks: Column, sizes: list[int]) -> Column:
     used = [(i, m) for i, m in enumerate(sizes) if m > 1]
     if not used:
         return F.lit(1.0)
-    return sum(((F.lit(float(m)) - F.bit_count(F.get(masks, F.lit(i)))) / float(m - 1) for i, m in used), F.lit(0.0)) / float(len(used))
+    part = lambda i, m: F.greatest((F.lit(float(m)) - F.bit_count(F.get(masks, F.lit(i)))) / float(m - 1), F.lit(0.0))  # noqa: E731  labels outside the vocabulary count too
+    return sum((part(i, m) for i, m in used), F.lit(0.0)) / float(len(used))
 
 
 def dissimilarity(a: Column, b: Column, n: int, kind: str = "jaccard") -> Column:
     """Mean over attributes of the share of labels that two sets do not have in common."""
+    if kind not in ("jaccard", "dice", "overlap"):
+        raise ValueError("label sets have jaccard, dice and overlap; see graded_dissimilarity for degrees and weights")
     total = F.lit(0.0)
     for i in range(n):
         x, y = F.get(a, F.lit(i)), F.get(b, F.lit(i))

@@ -1,29 +1,28 @@
 """Building hierarchies from cells: in one task, branch-parallel, or one per group.
 
-Branch-parallel: the kernel grows a skeleton from a bounded, deterministic sample of cells; its
-frontier boxes route every cell to a branch by a Column expression; branches grow in separate
-tasks; the nodes above the frontier are rolled up from their branches.
+Branch-parallel: a bounded, deterministic sample of cells is cut along attributes into disjoint
+label boxes (``cuts.py``); every cell follows the cuts by a Column expression; branches grow in
+separate tasks; the few nodes above the branches are made from the branches' roots.
 """
 
 from __future__ import annotations
 
 import time
 
-
-
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from lingsum.functions.vocabulary import Vocabulary
-from lingsum.operators.hierarchy import NODE, Hierarchy
+from lingsum.operators.cuts import Cuts, plan_cuts
+from lingsum.operators.hierarchy import NODE, Hierarchy, keep
 from lingsum.operators.kernel import Options, Tree
 from lingsum.operators.translate import cell_id, cells_of, with_masks
 
-#: Cells of the skeleton's sample; cells a single branch may hold before it is refined.
+#: Cells of the sample that cuts are planned on; cells a single branch may hold before it is cut on.
 SAMPLE, BRANCH_CAP = 20_000, 200_000
-RESULT = f"kind string, {NODE}, cell_id long, leaf_id long"
+RESULT = f"kind string, {NODE}, vec array<double>, cell_id long, leaf_id long"
 NODE_NAMES = [x.split(" ")[0] for x in NODE.split(", ")]
 
 
@@ -32,19 +31,24 @@ def sizes(bk: Vocabulary) -> list[int]:
 
 
 def prepared(cells: DataFrame, bk: Vocabulary, order: str = "first_seen") -> DataFrame:
-    """cell_id, masks, weight and an insertion rank that is total: arrival, sorted, shuffled or weight."""
+    """cell_id, masks, weight, degrees and an insertion rank that is total: arrival, sorted, shuffled or weight."""
     rows = with_masks(cells, bk).withColumn("cell_id", cell_id(bk))
     rank = {"shuffled": F.xxhash64("cell_id"), "sorted": F.col("cell_id"), "weight": -F.col("weight")}.get(order)
     if rank is None:
         rank = F.col(order) if order in cells.columns else F.col("cell_id")
-    return rows.select("cell_id", "masks", "weight", rank.cast("double").alias("rank"))
+    return rows.select("cell_id", "masks", "weight", F.col("gmax").alias("grades"), rank.cast("double").alias("rank"))
 
 
-def grow(frame: pd.DataFrame, size: list[int], options: Options) -> Tree:
-    tree = Tree(size, options)
+def in_order(frame: pd.DataFrame):
     frame = frame.sort_values(["rank", "cell_id"], kind="stable")
-    for cell, masks, weight in zip(frame["cell_id"].tolist(), frame["masks"], frame["weight"].tolist(), strict=True):
-        tree.insert(cell, np.asarray(masks, dtype=np.int64), weight)
+    return zip(frame["cell_id"].tolist(), frame["masks"], frame["weight"].tolist(), frame["grades"], frame["rank"].tolist(), strict=True)
+
+
+def grow(frame: pd.DataFrame, size: list[int], options: Options, by_rows: bool = False) -> Tree:
+    """Insert all cells; ``by_rows``: the rank is a place among the rows, by which operators are counted."""
+    tree = Tree(size, options)
+    for cell, masks, weight, grades, rank in in_order(frame):
+        tree.insert(cell, np.asarray(masks, dtype=np.int64), weight, grades, int(rank) if by_rows else None)
     return tree
 
 
@@ -52,13 +56,15 @@ def as_frame(tree: Tree, branch: int = 0) -> pd.DataFrame:
     nodes, where = tree.rows()
     shift = branch << 32
     for r in nodes:
-        r["kind"], r["branch"] = "node", branch
+        r["kind"], r["branch"], r["vec"] = "node", branch, None
         r["node_id"] += shift
         r["parent_id"] = None if r["parent_id"] is None else r["parent_id"] + shift
         r["path"] = [p + shift for p in r["path"]]
         r["lo"], r["hi"] = r["lo"] + shift, r["hi"] + shift
-    rows = nodes + [{"kind": "cell", "cell_id": c, "leaf_id": leaf + shift, "path": [], "intent": []} for c, leaf in where]
-    names = ["kind", *NODE_NAMES, "cell_id", "leaf_id"]
+    if nodes and tree.root.vec is not None:
+        nodes[0]["vec"] = tree.root.vec.tolist()
+    rows = nodes + [{"kind": "cell", "cell_id": c, "leaf_id": leaf + shift, "path": [], "intent": [], "vec": None} for c, leaf in where]
+    names = ["kind", *NODE_NAMES, "vec", "cell_id", "leaf_id"]
     out = pd.DataFrame(rows, columns=names)
     for c in ("node_id", "parent_id", "lo", "hi", "cell_id", "leaf_id", "branch", "depth", "n_children", "n_cells"):
         out[c] = out[c].astype("Int64")
@@ -66,9 +72,9 @@ def as_frame(tree: Tree, branch: int = 0) -> pd.DataFrame:
     return out
 
 
-def split_result(result: DataFrame, bk: Vocabulary) -> Hierarchy:
+def split_result(result: DataFrame, bk: Vocabulary, options: Options) -> Hierarchy:
     nodes = result.where("kind = 'node'").select(*NODE_NAMES)
-    return Hierarchy(nodes, result.where("kind = 'cell'").select("cell_id", "leaf_id"), bk)
+    return Hierarchy(nodes, result.where("kind = 'cell'").select("cell_id", "leaf_id"), bk, options)
 
 
 def build_cells(cells: DataFrame, bk: Vocabulary, options: Options | None = None, order: str = "first_seen") -> Hierarchy:
@@ -79,19 +85,23 @@ def build_cells(cells: DataFrame, bk: Vocabulary, options: Options | None = None
         return as_frame(grow(frame, size, options))
 
     rows = prepared(cells, bk, order).withColumn("one", F.lit(0))
-    return split_result(rows.groupBy("one").applyInPandas(run, RESULT), bk).kept()
+    return split_result(keep(rows.groupBy("one").applyInPandas(run, RESULT)), bk, options)
+
+
+COUNTERS = ("distances", "distances_naive", "visits", "shortcuts", "regroups", "dissolved", "forced_wide", "sigma_bits")
 
 
 def kernel_logs(cells: DataFrame, bk: Vocabulary, options: Options | None = None, order: str = "first_seen") -> DataFrame:
-    """Counters of a sequential build: name, batch, value."""
+    """Counters of a sequential build: name, batch (of rows, where the order is a place among rows), value."""
     options, size = options or Options(), sizes(bk)
+    by_rows = order in cells.columns
 
     def run(_: tuple, frame: pd.DataFrame) -> pd.DataFrame:
-        tree = grow(frame, size, options)
+        tree = grow(frame, size, options, by_rows)
         log, rows = tree.log, []
         rows += [(f"evaluations_{k}", 0, float(v)) for k, v in log.evaluations.items()]
-        rows += [(f"operator_{k}", b, float(v)) for b, ops in enumerate(log.operators) for k, v in ops.items()]
-        rows += [(n, 0, float(getattr(log, n))) for n in ("distances", "distances_naive", "visits", "shortcuts", "forced_wide")]
+        rows += [(f"operator_{k}", b, float(v)) for b, ops in sorted(log.operators.items()) for k, v in ops.items()]
+        rows += [(n, 0, float(getattr(log, n))) for n in COUNTERS]
         rows += [(k, 0, float(v)) for k, v in tree.shape().items()]
         rows += [("access", i, float(a)) for i, a in enumerate(log.accesses)]
         return pd.DataFrame(rows, columns=["name", "batch", "value"])
@@ -101,21 +111,34 @@ def kernel_logs(cells: DataFrame, bk: Vocabulary, options: Options | None = None
 
 
 def snapshots(cells: DataFrame, bk: Vocabulary, step: int, options: Options | None = None, order: str = "first_seen") -> DataFrame:
-    """Depth, leaves and time after every ``step`` cells: seen, leaves, nodes, max_depth, mean_depth, seconds."""
+    """The tree after every ``step`` rows: seen, leaves, nodes, widest, max_depth, mean_depth, seconds of inserting.
+
+    Rows are counted by the cells' places of first occurrence (without such an order, by cells).
+    """
     options, size = options or Options(), sizes(bk)
+    by_rows = order in cells.columns
 
     def run(_: tuple, frame: pd.DataFrame) -> pd.DataFrame:
-        tree, out, start = Tree(size, options), [], time.perf_counter()
-        frame = frame.sort_values(["rank", "cell_id"])
-        for i, (cell, masks, weight) in enumerate(zip(frame["cell_id"], frame["masks"], frame["weight"], strict=True), 1):
-            tree.insert(cell, np.asarray(masks, dtype=np.int64), weight)
-            if i % step == 0 or i == len(frame):
-                s = tree.shape()
-                out.append((i, s["leaves"], s["nodes"], s["max_depth"], s["mean_depth"], time.perf_counter() - start))
-        return pd.DataFrame(out, columns=["seen", "leaves", "nodes", "max_depth", "mean_depth", "seconds"])
+        tree, out, spent, now = Tree(size, options), [], 0.0, 0
+
+        def tell(seen: int) -> None:
+            s = tree.shape()
+            out.append((seen, s["leaves"], s["nodes"], s["widest"], s["max_depth"], s["mean_depth"], spent))
+
+        for i, (cell, masks, weight, grades, rank) in enumerate(in_order(frame)):
+            at = int(rank) if by_rows else i
+            while at // step > now:
+                now += 1
+                tell(now * step)
+            start = time.perf_counter()
+            tree.insert(cell, np.asarray(masks, dtype=np.int64), weight, grades, at)
+            spent += time.perf_counter() - start
+        if tree.root is not None:
+            tell((now + 1) * step)
+        return pd.DataFrame(out, columns=["seen", "leaves", "nodes", "widest", "max_depth", "mean_depth", "seconds"])
 
     rows = prepared(cells, bk, order).withColumn("one", F.lit(0))
-    return rows.groupBy("one").applyInPandas(run, "seen long, leaves long, nodes long, max_depth long, mean_depth double, seconds double")
+    return rows.groupBy("one").applyInPandas(run, "seen long, leaves long, nodes long, widest long, max_depth long, mean_depth double, seconds double")
 
 
 def build_many(df: DataFrame, by: str, bk: Vocabulary, options: Options | None = None) -> DataFrame:
@@ -124,8 +147,9 @@ def build_many(df: DataFrame, by: str, bk: Vocabulary, options: Options | None =
     from lingsum.operators.translate import candidates, cook
 
     cand = candidates(cook(df, bk), bk)
-    groups = cand.groupBy(by, *[f"p_{a}" for a in bk]).agg(F.sum("share").alias("weight"))
-    rows = with_masks(groups, bk).select(F.col(by).cast("string").alias("hid"), cell_id(bk).alias("cell_id"), "masks", "weight").withColumn("rank", F.col("cell_id").cast("double"))
+    top = F.array(*[F.max(f"d_{a}") for a in bk])
+    groups = cand.groupBy(by, *[f"p_{a}" for a in bk]).agg(F.sum("share").alias("weight"), top.alias("grades"))
+    rows = with_masks(groups, bk).select(F.col(by).cast("string").alias("hid"), cell_id(bk).alias("cell_id"), "masks", "weight", "grades").withColumn("rank", F.col("cell_id").cast("double"))
 
     def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         out = as_frame(grow(frame, size, options))
@@ -136,98 +160,68 @@ def build_many(df: DataFrame, by: str, bk: Vocabulary, options: Options | None =
     return rows.groupBy("hid").applyInPandas(run, f"hid string, {NODE}")
 
 
-def skeleton(rows: DataFrame, size: list[int], options: Options, branches: int, sample: int = SAMPLE) -> tuple[list[dict], list[int]]:
-    """Upper nodes and frontier of a tree over a bounded sample: the heaviest half and a hash-drawn half."""
+def sampled(rows: DataFrame, sample: int) -> DataFrame:
+    """A bounded sample of cells: the heaviest half and a hash-drawn half."""
     heavy = rows.orderBy(F.desc("weight"), "cell_id").limit(sample // 2)
     drawn = rows.orderBy(F.xxhash64("cell_id"), "cell_id").limit(sample // 2)
-    picked = heavy.union(drawn).dropDuplicates(["cell_id"]).withColumn("one", F.lit(0))
+    return heavy.union(drawn).dropDuplicates(["cell_id"])
 
-    def run(_: tuple, frame: pd.DataFrame) -> pd.DataFrame:
-        nodes, _w = grow(frame, size, options).rows()
-        kids: dict[int, list[int]] = {}
-        for r in nodes:
-            kids.setdefault(r["parent_id"], []).append(r["node_id"])
-        frontier = [0] if nodes else []
-        while frontier:  # open the widest node while there is room
-            wide = [f for f in frontier if f in kids]
-            if not wide:
-                break
-            top = max(wide, key=lambda f: (nodes[f]["n_cells"], -f))
-            if len(frontier) - 1 + len(kids[top]) > branches and len(frontier) > 1:
-                break
-            frontier.remove(top)
-            frontier += kids[top]
-        ends = set(frontier)
-        above = {p for f in frontier for p in nodes[f]["path"]}
-        keep = [(r["node_id"], r["parent_id"], r["path"], r["intent"], r["node_id"] in ends) for r in nodes if r["node_id"] in above]
-        return pd.DataFrame(keep, columns=["node_id", "parent_id", "path", "intent", "end"])
-
-    got = picked.groupBy("one").applyInPandas(run, "node_id long, parent_id long, path array<long>, intent array<long>, end boolean")
-    nodes = [r.asDict() for r in got.orderBy("node_id").collect()]
-    return nodes, [i for i, r in enumerate(nodes) if r["end"]]
-
-
-def route(masks: Column, boxes: list[list[int]]) -> Column:
-    """The number of the box that covers a cell, or else of the box with most attributes in common.
-
-    A frozen list of boxes makes this a deterministic function of the cell alone.
-    """
-    table = F.array(*[F.struct(F.lit(-i).alias("at"), F.array(*[F.lit(m).cast("long") for m in b]).alias("b")) for i, b in enumerate(boxes)])
-    fit = lambda x: F.aggregate(F.zip_with(masks, x["b"], lambda m, y: F.when(m.bitwiseAND(y) != 0, 1.0 + 1.0 / (1 + F.bit_count(y))).otherwise(0.0)), F.lit(0.0), lambda s, v: s + v)
-    covered = lambda x: F.forall(F.zip_with(masks, x["b"], lambda m, y: m.bitwiseAND(F.bitwise_not(y)) == 0), lambda v: v)
-    best = F.array_max(F.transform(table, lambda x: F.struct(covered(x).cast("int").alias("c"), F.round(fit(x), 9).alias("s"), x["at"].alias("at"))))
-    return (-best["at"]).cast("int")
+
+def plan(rows: DataFrame, size: list[int], options: Options, branches: int, sample: int = SAMPLE, cap: int = BRANCH_CAP) -> Cuts:
+    """Cuts into about ``branches`` boxes, and on until no box that can be cut holds more than ``cap`` cells."""
+    spark = rows.sparkSession
+
+    def planned(d: DataFrame, wanted: int) -> list[dict]:
+        def run(_: tuple, frame: pd.DataFrame) -> pd.DataFrame:
+            masks = np.array(frame.sort_values("cell_id")["masks"].tolist(), dtype=np.int64)
+            found = plan_cuts(masks, size, options, wanted).nodes
+            return pd.DataFrame([(i, n["parent"], n["attr"], n["groups"], n["kids"]) for i, n in enumerate(found)], columns=["id", "parent", "attr", "groups", "kids"])
+
+        got = sampled(d, sample).withColumn("one", F.lit(0)).groupBy("one").applyInPandas(run, "id long, parent long, attr int, groups array<long>, kids array<long>")
+        return [r.asDict() for r in got.orderBy("id").collect()]  # a row per cut
+
+    cuts = Cuts(planned(rows, branches), size)
+    while cuts.nodes:
+        loads = rows.groupBy(cuts.route(F.col("masks")).alias("branch")).count().where(F.col("count") > cap).collect()  # a row per branch
+        grown = False
+        for r in loads:
+            more = planned(rows.where(cuts.route(F.col("masks")) == r["branch"]), max(2, 2 * r["count"] // cap))
+            grown |= cuts.graft(int(r["branch"]), more)
+        if not grown:
+            break
+    return cuts
 
 
 def build_parallel(cells: DataFrame, bk: Vocabulary, options: Options | None = None, branches: int | None = None, sample: int = SAMPLE, cap: int = BRANCH_CAP, order: str = "first_seen") -> Hierarchy:
-    """Branch-parallel mode; branches above ``cap`` cells are split by skeletons of their own first."""
+    """Branch-parallel mode; branches above ``cap`` cells are cut further before they are built."""
     options, size = options or Options(), sizes(bk)
-    n = len(size)
-    spark = cells.sparkSession
-    branches = branches or 4 * spark.sparkContext.defaultParallelism
-    rows = prepared(cells, bk, order).persist()
-    upper, ends = skeleton(rows, size, options, branches, sample)
-    if not ends:
-        rows.unpersist()
+    rows = keep(prepared(cells, bk, order))
+    cuts = plan(rows, size, options, branches or 4 * cells.sparkSession.sparkContext.defaultParallelism, sample, cap)
+    if len(cuts.nodes) < 2:
         return build_cells(cells, bk, options, order)
-    boxes = [list(upper[i]["intent"]) for i in ends]
-    paths = [list(upper[i]["path"]) for i in ends]
-    routed = rows.withColumn("branch", route(F.col("masks"), boxes))
-    loads = {r[0]: r[1] for r in routed.groupBy("branch").count().collect()}  # one row per branch
-    number = len(boxes)
-    for b in sorted(loads):
-        if loads[b] > cap:
-            more, tips = skeleton(routed.where(F.col("branch") == b).drop("branch"), size, options, max(2, loads[b] // cap * 2), sample)
-            inner = [list(more[i]["intent"]) for i in tips]
-            if len(inner) < 2:
-                continue
-            to = route(F.col("masks"), inner)
-            routed = routed.withColumn("branch", F.when(F.col("branch") == b, F.when(to == 0, F.lit(b)).otherwise(to - 1 + number)).otherwise(F.col("branch")))
-            own = paths[b]
-            paths += [own] * (len(inner) - 1)
-            number += len(inner) - 1
+    routed = rows.withColumn("branch", cuts.route(F.col("masks")))
 
     def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
-        return as_frame(grow(frame, size, options), int(key[0]) + 1)
-
-    result = routed.groupBy("branch").applyInPandas(run, RESULT)
-    h = split_result(result, bk).kept()
-    rows.unpersist()
-    # nodes of the branches hang below the frontier's parents; upper ids stay below 2^32
-    parents = [p[:-1] for p in paths]
-    tops = F.element_at(F.array(*[F.array(*[F.lit(x).cast("long") for x in p]) if p else F.expr("cast(array() as array<long>)") for p in parents]), F.col("branch").cast("int"))
-    moved = h.nodes.withColumn("above", tops)
-    moved = moved.withColumns({"path": F.concat("above", "path"), "depth": F.col("depth") + F.size("above"), "parent_id": F.coalesce("parent_id", F.try_element_at("above", F.lit(-1)))}).drop("above")
-    local = [r for r in upper if not r["end"]]
-    if not local:
-        return Hierarchy(moved, h.extension, bk).kept()
-    roots = moved.where(F.size("path") == F.col("depth") + 1).where(F.col("node_id") % (1 << 32) == 0)
-    rolled = roots.select(F.explode(F.slice("path", 1, F.size("path") - 1)).alias("node_id"), "intent", "weight", "n_cells")
-    masks = F.array(*[F.bit_or(F.get("intent", F.lit(i))) for i in range(n)])
-    rolled = rolled.groupBy("node_id").agg(masks.alias("intent"), F.sum("weight").alias("weight"), F.sum("n_cells").cast("long").alias("n_cells"))
-    shape = spark.createDataFrame([(int(r["node_id"]), None if r["parent_id"] is None else int(r["parent_id"]), list(r["path"])) for r in local], "node_id long, parent_id long, path array<long>")
-    top = shape.join(rolled, "node_id").withColumns({"branch": F.lit(0).cast("long"), "depth": (F.size("path") - 1).cast("long")})
-    return Hierarchy(moved.unionByName(top, allowMissingColumns=True), h.extension, bk).measured()
+        return as_frame(grow(frame, size, options), int(key[0]))
+
+    result = keep(routed.groupBy("branch").applyInPandas(run, RESULT))
+    return stitched(result, bk, options, cuts)
+
+
+def stitched(result: DataFrame, bk: Vocabulary, options: Options, cuts: Cuts) -> Hierarchy:
+    """Branch trees (kind, node columns, vec; paths within the branch) below the nodes of the cuts.
+
+    The nodes above are made from the branches' roots, one row per branch, with the kernel's measures.
+    """
+    spark = result.sparkSession
+    roots = result.where("kind = 'node' and parent_id is null").select("branch", "intent", "weight", "n_cells", "sigma", "collapse_score", "vec").collect()
+    upper, paths = cuts.upper_nodes([r.asDict() for r in roots], Tree(cuts.sizes, options))
+    above = F.broadcast(spark.createDataFrame([(int(b), list(p)) for b, p in sorted(paths.items())], "branch long, above array<long>"))
+    low = result.where("kind = 'node'").select(*NODE_NAMES).join(above, "branch")
+    low = low.withColumns({"path": F.concat("above", "path"), "depth": F.col("depth") + F.size("above"), "parent_id": F.coalesce("parent_id", F.try_element_at("above", F.lit(-1)))}).select(*NODE_NAMES)
+    if upper:
+        low = low.unionByName(spark.createDataFrame([tuple(r[c] for c in NODE_NAMES) for r in upper], NODE))
+    return Hierarchy(keep(low), result.where("kind = 'cell'").select("cell_id", "leaf_id"), bk, options, cuts)
 
 
 def balance(h: Hierarchy, workers: int) -> DataFrame:

@@ -2,22 +2,33 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+import json
+import os
+import tempfile
+from dataclasses import asdict, dataclass, field
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from lingsum.functions import intent as I
 from lingsum.functions.vocabulary import Vocabulary, from_json, to_json
+from lingsum.operators.cuts import Cuts
+from lingsum.operators.kernel import Options
 
 NODE = "branch long, node_id long, parent_id long, depth long, path array<long>, lo long, hi long, is_leaf boolean, n_children long, weight double, n_cells long, intent array<long>, sigma double, contrast double, typicality double, quality double, collapse_score double"
 
 
+#: The branch of a leaf: its trees are numbered by branch in the high half.
+BRANCH_OF_LEAF = "shiftright(leaf_id, 32)"
+
+
 @dataclass
 class Hierarchy:
     nodes: DataFrame
     extension: DataFrame
     bk: Vocabulary
+    options: Options = field(default_factory=Options)
+    cuts: Cuts | None = None  # the ways to the branches of a parallel build
 
     @property
     def sizes(self) -> list[int]:
@@ -25,37 +36,33 @@ class Hierarchy:
 
     def kept(self) -> Hierarchy:
         """Compute once: both tables come from the same task output."""
-        return Hierarchy(keep(self.nodes), keep(self.extension), self.bk)
-
-    def measured(self) -> Hierarchy:
-        """Fill is_leaf, n_children, sigma and partition measures of nodes whose branches were stitched."""
-        nodes = keep(self.nodes.withColumn("sigma", I.sigma(F.col("intent"), self.sizes)))
-        marks = sibling_quality(nodes, self.sizes)
-        kids = nodes.where("parent_id is not null").groupBy(F.col("parent_id").alias("_k")).agg(F.count("*").alias("kids"))
-        base = nodes.drop("contrast", "typicality", "quality", "n_children", "is_leaf", "collapse_score").join(kids, F.col("node_id") == F.col("_k"), "left").drop("_k")
-        base = base.withColumns({"n_children": F.coalesce("kids", F.lit(0)), "is_leaf": F.col("kids").isNull()}).drop("kids")
-        base = base.join(marks.withColumnRenamed("parent_id", "_p"), F.col("node_id") == F.col("_p"), "left").drop("_p")
-        own = F.when(~F.col("is_leaf"), F.col("weight") * (F.col("typicality") - F.col("sigma")))
-        base = keep(base.withColumn("own", own))
-        # a node's score is at least that of all nodes below it
-        high = base.where("own is not null").select(F.explode("path").alias("_n"), "own").groupBy("_n").agg(F.max("own").alias("collapse_score"))
-        out = base.drop("own").join(high, F.col("node_id") == F.col("_n"), "left").drop("_n")
-        return Hierarchy(keep(out.select(*[x.split(" ")[0] for x in NODE.split(", ")])), self.extension, self.bk)
+        return Hierarchy(keep(self.nodes), keep(self.extension), self.bk, self.options, self.cuts)
 
     def save(self, path: str, version: int = 0) -> None:
-        """Nodes by branch, so that a later load can read single branches."""
-        self.nodes.withColumn("version", F.lit(version)).write.mode("overwrite").partitionBy("version", "branch").parquet(f"{path}/nodes")
-        self.extension.write.mode("overwrite").parquet(f"{path}/extension")
-        self.nodes.sparkSession.createDataFrame([(to_json(self.bk),)], "bk string").coalesce(1).write.mode("overwrite").text(f"{path}/vocabulary")
+        """Nodes and cells by version and branch, so that a later load can read single branches; other versions stay."""
+        spark = self.nodes.sparkSession
+        extension = self.extension.withColumn("branch", F.expr(BRANCH_OF_LEAF))
+        for name, table in (("nodes", self.nodes), ("extension", extension)):
+            out = table.withColumn("version", F.lit(version)).write.mode("overwrite").option("partitionOverwriteMode", "dynamic")
+            out.partitionBy("version", "branch").parquet(f"{path}/{name}")
+        options = {k: sorted(v) if isinstance(v, frozenset) else v for k, v in asdict(self.options).items()}
+        about = [(to_json(self.bk),), (json.dumps(options),), (self.cuts.to_json() if self.cuts else "null",)]
+        spark.createDataFrame(about, "value string").coalesce(1).write.mode("overwrite").text(f"{path}/about/version={version}")
 
     @staticmethod
-    def load(spark: SparkSession, path: str, branches: list[int] | None = None) -> Hierarchy:
-        nodes = spark.read.parquet(f"{path}/nodes")
+    def load(spark: SparkSession, path: str, branches: list[int] | None = None, version: int | None = None) -> Hierarchy:
+        """A stored version (the newest, if not named), whole or some branches; only their files are read."""
+        nodes, extension = spark.read.parquet(f"{path}/nodes"), spark.read.parquet(f"{path}/extension")
+        if version is None:
+            version = nodes.agg(F.max("version")).first()[0]
+        nodes, extension = nodes.where(F.col("version") == version), extension.where(F.col("version") == version)
         if branches is not None:
-            nodes = nodes.where(F.col("branch").isin(branches))
+            nodes, extension = nodes.where(F.col("branch").isin(branches)), extension.where(F.col("branch").isin(branches))
         names = [x.split(" ")[0] for x in NODE.split(", ")]
-        bk = from_json(spark.read.text(f"{path}/vocabulary").first()[0])
-        return Hierarchy(nodes.select(*names), spark.read.parquet(f"{path}/extension"), bk)
+        bk, options, cuts = (r[0] for r in spark.read.text(f"{path}/about/version={version}").collect())
+        options = json.loads(options)
+        options["operators"] = frozenset(options["operators"])
+        return Hierarchy(nodes.withColumn("branch", F.col("branch").cast("long")).select(*names), extension.select("cell_id", "leaf_id"), from_json(bk), Options(**options), Cuts.from_json(cuts))
 
     def children(self, node_id: int) -> DataFrame:
         return self.nodes.where(F.col("parent_id") == node_id)
@@ -100,14 +107,16 @@ class Hierarchy:
 
 
 def keep(df: DataFrame) -> DataFrame:
-    """Reliable checkpoint where the session has a folder for it, else a spilling cache."""
-    if df.sparkSession.sparkContext.getCheckpointDir() is not None:
-        return df.checkpoint(eager=True)
-    return df.persist()
+    """A reliable checkpoint in the folder that ``spark.checkpoint.dir`` names; a temporary one only where none is set."""
+    context = df.sparkSession.sparkContext
+    if context.getCheckpointDir() is None:
+        folder = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        context.setCheckpointDir(folder or tempfile.mkdtemp(prefix=f"ckpt-{os.getpid()}-"))
+    return df.checkpoint(eager=True)
 
 
 def label_columns(bk: Vocabulary, masks: str = "intent") -> list[Column]:
-    return [I.decode(F.get(F.col(masks), F.lit(i)), v.labels).alias(a) for i, (a, v) in enumerate(bk.items())]
+    return [I.decode(F.get(F.col(masks), F.lit(i)), (*v.labels, "unknown", "incoherent")).alias(a) for i, (a, v) in enumerate(bk.items())]
 
 
 def sibling_quality(nodes: DataFrame, sizes: list[int], dissim: str = "jaccard", aggregate: str = "mean", alpha: float = 0.5) -> DataFrame:
@@ -129,14 +138,39 @@ def sibling_pairs(nodes: DataFrame, n: int) -> DataFrame:
     return pairs.select("parent_id", "node_id", "other_id", I.dissimilarity(F.col("intent"), F.col("_i"), n).alias("d"), I.intersects(F.col("intent"), F.col("_i"), n).alias("meet"))
 
 
-def label_table(h: Hierarchy, cells: DataFrame) -> DataFrame:
-    """node_id, attr, label, satisfaction, support for every node, from its cells."""
+def label_table(h: Hierarchy, cells: DataFrame, grade: str = "max", support: str = "share") -> DataFrame:
+    """node_id, attr, label, satisfaction, support for every node, from its cells.
+
+    ``grade``: largest or mean degree over candidates; ``support``: share of rows, or candidates
+    (for whole rows see ``row_support``).
+    """
     from lingsum.operators.translate import label
 
     of = h.extension.join(h.nodes.select(F.col("node_id").alias("leaf_id"), "path"), "leaf_id")
-    rows = F.array(*[F.struct(F.lit(a).alias("attr"), label(a, v).alias("label"), F.col("gmax")[i].alias("top")) for i, (a, v) in enumerate(h.bk.items())])
-    flat = of.join(cells, "cell_id").select(F.explode("path").alias("node_id"), rows.alias("x"), "weight").select("node_id", F.explode("x").alias("x"), "weight")
-    return flat.groupBy("node_id", "x.attr", "x.label").agg(F.max("x.top").alias("satisfaction"), F.sum("weight").alias("support"))
+    rows = F.array(*[F.struct(F.lit(a).alias("attr"), label(a, v).alias("label"), F.col("gmax")[i].alias("top"), F.col("gsum")[i].alias("sum")) for i, (a, v) in enumerate(h.bk.items())])
+    flat = of.join(cells, "cell_id").select(F.explode("path").alias("node_id"), rows.alias("x"), "weight", "n_cand").select("node_id", F.explode("x").alias("x"), "weight", "n_cand")
+    satisfaction = F.max("x.top") if grade == "max" else F.sum("x.sum") / F.sum("n_cand")
+    held = F.sum("weight") if support == "share" else F.sum("n_cand").cast("double")
+    return flat.groupBy("node_id", "x.attr", "x.label").agg(satisfaction.alias("satisfaction"), held.alias("support"))
+
+
+def row_support(h: Hierarchy, df: DataFrame, **cooking) -> DataFrame:
+    """node_id, attr, label, rows: the rows of ``df`` with at least one candidate of the label below the node.
+
+    Rows of equal label sets are counted first, so what is expanded are signatures, not rows.
+    """
+    from lingsum.operators.translate import cell_id, cook, label
+
+    places = [F.transform(f"g_{a}", lambda p: p["pos"]).alias(f"l_{a}") for a in h.bk]
+    signs = cook(df, h.bk, **cooking).select(*places).groupBy(*[f"l_{a}" for a in h.bk]).agg(F.count("*").alias("rows"))
+    signs = signs.withColumn("sign", F.to_json(F.struct(*[f"l_{a}" for a in h.bk])))
+    for a in h.bk:
+        signs = signs.withColumn(f"p_{a}", F.explode(f"l_{a}"))
+    signs = signs.withColumn("cell_id", cell_id(h.bk))
+    of = h.extension.join(h.nodes.select(F.col("node_id").alias("leaf_id"), "path"), "leaf_id").select("cell_id", "path")
+    pairs = F.array(*[F.struct(F.lit(a).alias("attr"), label(a, v).alias("label")) for a, v in h.bk.items()])
+    flat = signs.join(of, "cell_id").select("sign", "rows", F.explode("path").alias("node_id"), pairs.alias("x")).select("sign", "rows", "node_id", F.explode("x").alias("x"))
+    return flat.select("sign", "rows", "node_id", "x.attr", "x.label").distinct().groupBy("node_id", "attr", "label").agg(F.sum("rows").alias("rows"))
 
 
 def ranked(h: Hierarchy) -> DataFrame:

@@ -7,20 +7,26 @@ is scored with array arithmetic.  The kernel knows nothing of Spark; builders ru
 
 from __future__ import annotations
 
-from collections import Counter
+from collections import Counter, defaultdict
 from dataclasses import dataclass, field
+from itertools import accumulate
 
 import numpy as np
 
 HOST, NEW, MERGE, SPLIT = "host", "new", "merge", "split"
 
 
+#: Dissimilarities of label sets, and of label vectors (degrees, weights).
+SETS, VECTORS = ("jaccard", "dice", "overlap"), ("graded", "support")
+
+
 @dataclass
 class Options:
     precision: float = 1.0
-    dissim: str = "jaccard"
+    dissim: str = "jaccard"  # dice, overlap, graded (by degrees) or support (by weights)
     aggregate: str = "mean"
     alpha: float = 0.5
+    typicality: str = "plain"  # or weight: mean cohesion by the children's weights
     overlap_rule: str = "disjoint"  # disjoint, subsume or off
     shortcut: bool = True
     max_children: int = 20
@@ -28,34 +34,43 @@ class Options:
     max_restructure: int = 2
     operators: frozenset[str] = frozenset((HOST, NEW, MERGE, SPLIT))
     quality: str = "partition"  # or category_utility
+    weighted: bool = True  # else every insert counts 1
     naive: bool = False  # score contrasts from scratch instead of by the kept matrix
     batch: int = 10_000
     trace: bool = False
 
+    def __post_init__(self):
+        known = {"dissim": SETS + VECTORS, "aggregate": ("mean", "product", "min", "harmonic"), "typicality": ("plain", "weight"), "overlap_rule": ("disjoint", "subsume", "off"), "quality": ("partition", "category_utility")}
+        for name, names in known.items():
+            if getattr(self, name) not in names:
+                raise ValueError(f"{name} is one of {', '.join(names)}")
+
 
 class Node:
-    __slots__ = ("masks", "weight", "cells", "children", "kid_masks", "kid_sigma", "apart", "ident", "counts")
+    __slots__ = ("masks", "weight", "cells", "children", "kid_masks", "kid_feat", "kid_sigma", "kid_weight", "apart", "ident", "vec", "size")
 
-    def __init__(self, masks: np.ndarray, weight: float = 0.0, cells: list[int] | None = None):
-        self.masks, self.weight = masks, weight
+    def __init__(self, masks: np.ndarray, weight: float = 0.0, cells: list[int] | None = None, vec: np.ndarray | None = None):
+        self.masks, self.weight, self.vec = masks, weight, vec
         self.cells: list[int] = cells or []
+        self.size = len(self.cells)  # cells below
         self.children: list[Node] = []
-        self.kid_masks = self.kid_sigma = self.apart = None
+        self.kid_masks = self.kid_feat = self.kid_sigma = self.kid_weight = self.apart = None
         self.ident = -1
-        self.counts: Counter | None = None
 
 
 @dataclass
 class Log:
     evaluations: Counter = field(default_factory=Counter)
-    operators: list[Counter] = field(default_factory=list)
+    operators: dict[int, Counter] = field(default_factory=lambda: defaultdict(Counter))
     distances: int = 0
     distances_naive: int = 0
     visits: int = 0
     shortcuts: int = 0
+    regroups: int = 0
+    dissolved: int = 0
     forced_wide: int = 0
+    sigma_bits: int = 0  # labels by which kept intra-similarities changed
     accesses: list[int] = field(default_factory=list)
-    leaves: list[tuple[int, int, int]] = field(default_factory=list)
 
 
 class Tree:
@@ -68,7 +83,12 @@ class Tree:
         self.n = 0
         self.n_nodes = 0
         self._ids = 0
-        self._wide: dict[int, int] = {}
+        self.masks_of: dict[int, np.ndarray] = {}
+        self.weight_of: dict[int, float] = {}
+        # the label vector has two more places per attribute: unknown and incoherent
+        self._starts = np.concatenate([[0], np.cumsum(self.sizes.astype(int) + 2)])
+        self._vectors = self.o.dissim in VECTORS or self.o.quality == "category_utility"
+        self._graded = self.o.dissim == "graded"
 
     # measures
 
@@ -78,9 +98,42 @@ class Tree:
         if not self.used.any():
             return np.ones(bits.shape[:-1])
         part = (self.sizes - bits)[..., self.used] / (self.sizes[self.used] - 1)
-        return part.mean(axis=-1)
+        return np.maximum(part, 0.0).mean(axis=-1)
+
+    def sigma_delta(self, old: float, masks: np.ndarray, more: np.ndarray) -> float:
+        """Intra-similarity once the labels ``more`` join ``masks``, from its old value."""
+        fresh = np.bitwise_count(more & ~masks).astype(np.float64)
+        self.log.sigma_bits += int(fresh.sum())
+        if not self.used.any():
+            return old
+        if (np.bitwise_count(masks) + fresh > self.sizes).any():  # labels outside the vocabulary
+            return float(self.sigma(masks | more))
+        return old - float((fresh[self.used] / (self.sizes[self.used] - 1)).mean())
+
+    def vector(self, masks: np.ndarray, weight: float, grades=None) -> np.ndarray | None:
+        """Weight (or degree) of each label of a cell."""
+        if not self._vectors:
+            return None
+        out = np.zeros(self._starts[-1])
+        for a, m in enumerate(masks.tolist()):
+            while m:
+                bit = m & -m
+                out[self._starts[a] + bit.bit_length() - 1] = (grades[a] if grades is not None else 1.0) if self._graded else weight
+                m ^= bit
+        return out
+
+    def joined(self, a, b):
+        """The feature that dissimilarities are taken of, of two summaries together."""
+        if self.o.dissim in SETS:
+            return a | b
+        return np.maximum(a, b) if self._graded else a + b
+
+    def _feat(self, z: Node) -> np.ndarray:
+        return z.masks if self.o.dissim in SETS else z.vec
 
     def dissim(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        if self.o.dissim in VECTORS:
+            return 1.0 - np.minimum(a, b).sum(axis=-1) / np.maximum(np.maximum(a, b).sum(axis=-1), 1e-300)
         both = np.bitwise_count(a & b).astype(np.float64)
         if self.o.dissim == "jaccard":
             like = both / np.bitwise_count(a | b)
@@ -102,74 +155,118 @@ class Tree:
             q = self.o.alpha * t + (1 - self.o.alpha) * c
         return q / (1 + self.o.width_penalty * np.log(max(k, 1))) if self.o.width_penalty else q
 
-    def contrast(self, masks: np.ndarray) -> float:
+    def contrast(self, feats: np.ndarray) -> float:
         """Mean dissimilarity of all pairs, from scratch."""
-        k = len(masks)
+        k = len(feats)
         self.log.distances_naive += k * (k - 1) // 2
         if k < 2:
             return 0.0
         i, j = np.triu_indices(k, 1)
-        return float(self.dissim(masks[i], masks[j]).mean())
+        return float(self.dissim(feats[i], feats[j]).mean())
+
+    def typical(self, sigmas: np.ndarray, weights: np.ndarray | None = None) -> float:
+        if self.o.typicality == "plain" or weights is None or not weights.sum():
+            return float(sigmas.mean())
+        return float((sigmas * weights).sum() / weights.sum())
 
-    def partition(self, masks: np.ndarray) -> tuple[float, float, float]:
+    def partition(self, masks: np.ndarray, feats: np.ndarray | None = None, weights: np.ndarray | None = None) -> tuple[float, float, float]:
         """Typicality, contrast and quality of a set of children."""
-        t, c = float(self.sigma(masks).mean()), self.contrast(masks)
+        t, c = self.typical(self.sigma(masks), weights), self.contrast(masks if feats is None else feats)
         return t, c, float(self.combine(t, c, len(masks)))
 
     # structure
 
     def _refresh(self, z: Node) -> None:
         z.kid_masks = np.stack([c.masks for c in z.children])
+        z.kid_feat = z.kid_masks if self.o.dissim in SETS else np.stack([c.vec for c in z.children])
         z.kid_sigma = self.sigma(z.kid_masks)
-        z.apart = self.dissim(z.kid_masks[:, None, :], z.kid_masks[None, :, :])
+        z.kid_weight = np.array([c.weight for c in z.children])
+        z.apart = self.dissim(z.kid_feat[:, None, :], z.kid_feat[None, :, :])
         np.fill_diagonal(z.apart, 0.0)
 
     def _changed(self, z: Node, i: int) -> None:
-        z.kid_masks[i] = z.children[i].masks
-        z.kid_sigma[i] = self.sigma(z.kid_masks[i])
-        row = self.dissim(z.kid_masks[i], z.kid_masks)
+        child = z.children[i]
+        z.kid_weight[i] = child.weight
+        if self.o.dissim in SETS:
+            if (z.kid_masks[i] == child.masks).all():
+                return
+            z.kid_sigma[i] = self.sigma_delta(z.kid_sigma[i], z.kid_masks[i], child.masks)
+            z.kid_masks[i] = child.masks
+        else:
+            z.kid_sigma[i] = self.sigma_delta(z.kid_sigma[i], z.kid_masks[i], child.masks)
+            z.kid_masks[i], z.kid_feat[i] = child.masks, child.vec
+        row = self.dissim(z.kid_feat[i], z.kid_feat)
         row[i] = 0.0
         z.apart[i], z.apart[:, i] = row, row
         self.log.distances += len(row) - 1
 
-    def _node(self, masks: np.ndarray, weight: float, cells: list[int] | None = None) -> Node:
-        node = Node(masks.copy(), weight, cells)
+    def _node(self, masks: np.ndarray, weight: float, cells: list[int] | None = None, vec: np.ndarray | None = None) -> Node:
+        node = Node(masks.copy(), weight, cells, None if vec is None else vec.copy())
         node.ident, self._ids = self._ids, self._ids + 1
         self.n_nodes += 1
         return node
 
-    def insert(self, cell: int, masks: np.ndarray, weight: float) -> None:
+    def _above(self, members: list[Node]) -> Node:
+        """A new node over the given ones."""
+        vec = None
+        if self._vectors:
+            vec = members[0].vec
+            for m in members[1:]:
+                vec = np.maximum(vec, m.vec) if self._graded else vec + m.vec
+        node = self._node(np.bitwise_or.reduce([m.masks for m in members]), sum(m.weight for m in members), vec=vec)
+        node.children, node.size = list(members), sum(m.size for m in members)
+        return node
+
+    def _absorb(self, z: Node, masks: np.ndarray, weight: float, vec: np.ndarray | None, fresh: bool) -> None:
+        z.masks = z.masks | masks
+        z.weight += weight
+        z.size += fresh
+        if vec is not None:
+            z.vec = np.maximum(z.vec, vec) if self._graded else z.vec + vec
+
+    def insert(self, cell: int, masks: np.ndarray, weight: float, grades=None, at: int | None = None) -> None:
+        """Take a cell in; ``at`` is its place among the rows, by which operators are counted."""
         masks = np.asarray(masks, dtype=np.int64)
-        batch = self.n // self.o.batch
+        weight = weight if self.o.weighted else 1.0
+        ops = self.log.operators[(self.n if at is None else int(at)) // self.o.batch]
         self.n += 1
-        while len(self.log.operators) <= batch:
-            self.log.operators.append(Counter())
-        ops = self.log.operators[batch]
+        vec, fresh = self.vector(masks, weight, grades), cell not in self.masks_of
+        self.masks_of[cell] = masks
+        self.weight_of[cell] = self.weight_of.get(cell, 0.0) + weight
         if self.root is None:
-            self.root = self._node(masks, weight, [cell])
-            return
-        z, above = self.root, None
+            self.root = self._node(masks, weight, [cell], vec)
+        elif not fresh and self.o.overlap_rule != "disjoint":  # several children may cover it
+            above = None
+            for z in self._path_to(cell, masks):
+                self._absorb(z, masks, weight, vec, False)
+                if above is not None:
+                    self._changed(above, next(i for i, c in enumerate(above.children) if c is z))
+                above = z
+        else:
+            self._descend(self.root, cell, masks, weight, vec, fresh, ops)
+
+    def _descend(self, z: Node, cell: int, masks: np.ndarray, weight: float, vec, fresh: bool, ops: Counter) -> None:
+        above = None
         while True:
             self.log.visits += 1
             if self.o.trace:
                 self.log.accesses.append(z.ident)
-            covered = not (masks & ~z.masks).any()
             if not z.children:
+                covered = not (masks & ~z.masks).any()
                 if covered or self.sigma(z.masks | masks) >= self.o.precision:
-                    z.masks = z.masks | masks
-                    z.cells.append(cell)
+                    if fresh:
+                        z.cells.append(cell)
+                    self._absorb(z, masks, weight, vec, fresh)
                 else:
-                    old = self._node(z.masks, z.weight, z.cells)
+                    old = self._node(z.masks, z.weight, z.cells, z.vec)
                     z.cells = []
-                    z.children = [old, self._node(masks, weight, [cell])]
-                    z.masks = z.masks | masks
+                    self._absorb(z, masks, weight, vec, fresh)
+                    z.children = [old, self._node(masks, weight, [cell], vec)]
                     self._refresh(z)
                     ops["grow"] += 1
-                z.weight += weight
                 self._tell(above, z)
                 return
-            z.masks = z.masks | masks
-            z.weight += weight
+            self._absorb(z, masks, weight, vec, fresh)
             self._tell(above, z)
             restructured = 0
             while True:
@@ -178,13 +275,14 @@ class Tree:
                     self.log.shortcuts += 1
                     pick = int(inside[0])
                     break
-                what, pick = self._choose(z, masks, restructured < self.o.max_restructure)
+                what, pick = self._choose(z, masks, vec, weight, restructured < self.o.max_restructure)
                 ops[what] += 1
                 if what == NEW:
-                    z.children.append(self._node(masks, weight, [cell]))
-                    self._grow_arrays(z)
+                    z.children.append(self._node(masks, weight, [cell], vec))
                     if len(z.children) > self.o.max_children:
-                        self._force_merge(z)
+                        self._regroup(z, ops)
+                    else:
+                        self._grow_arrays(z)
                     return
                 if what == SPLIT:
                     gone = z.children.pop(pick)
@@ -204,50 +302,137 @@ class Tree:
             self._changed(parent, i)
 
     def _grow_arrays(self, z: Node) -> None:
-        new = z.children[-1].masks
-        row = self.dissim(new, z.kid_masks)
+        child = z.children[-1]
+        row = self.dissim(self._feat(child), z.kid_feat)
         k = len(row)
         apart = np.zeros((k + 1, k + 1))
         apart[:k, :k], apart[k, :k], apart[:k, k] = z.apart, row, row
         z.apart = apart
-        z.kid_masks = np.vstack([z.kid_masks, new])
-        z.kid_sigma = np.append(z.kid_sigma, self.sigma(new))
+        z.kid_masks = np.vstack([z.kid_masks, child.masks])
+        z.kid_feat = z.kid_masks if self.o.dissim in SETS else np.vstack([z.kid_feat, child.vec])
+        z.kid_sigma = np.append(z.kid_sigma, self.sigma(child.masks))
+        z.kid_weight = np.append(z.kid_weight, child.weight)
         self.log.distances += k
 
     def _merge(self, z: Node, i: int, j: int) -> int:
-        a, b = z.children[i], z.children[j]
-        joined = self._node(a.masks | b.masks, a.weight + b.weight)
-        joined.children = [a, b]
-        self._refresh(joined)
-        z.children = [c for k, c in enumerate(z.children) if k not in (i, j)] + [joined]
+        both = self._above([z.children[i], z.children[j]])
+        self._refresh(both)
+        z.children = [c for k, c in enumerate(z.children) if k not in (i, j)] + [both]
         self._refresh(z)
         return len(z.children) - 1
 
-    def _force_merge(self, z: Node, tries: int = 16) -> None:
-        """Too many children: join a close pair together with all siblings that its box meets."""
-        m, k = z.kid_masks, len(z.children)
-        if k < 1.25 * self._wide.get(z.ident, 0):
-            self.log.forced_wide += 1
-            return
-        i, j = np.triu_indices(k, 1)
-        for at in np.argsort(z.apart[i, j], kind="stable")[:tries]:
-            group = np.zeros(k, bool)
-            group[[i[at], j[at]]] = True
-            while self.o.overlap_rule != "off":
-                box = np.bitwise_or.reduce(m[group])
-                more = ((m & box) != 0).all(axis=1) | group
-                if (more == group).all():
-                    break
-                group = more
-            if group.sum() < k:
-                joined = self._node(np.bitwise_or.reduce(m[group]), sum(c.weight for c, g in zip(z.children, group, strict=True) if g))
-                joined.children = [c for c, g in zip(z.children, group, strict=True) if g]
-                self._refresh(joined)
-                z.children = [c for c, g in zip(z.children, group, strict=True) if not g] + [joined]
-                self._refresh(z)
-                return
-        self._wide[z.ident] = k  # tried again once the node is a quarter wider
-        self.log.forced_wide += 1
+    # width: a node with too many children is cut along one attribute
+
+    def _regroup(self, z: Node, ops: Counter) -> None:
+        """Group the children of a node that has too many, by disjoint label sets of one attribute.
+
+        The attribute is the one whose groups are the best partition, where groups of even size count
+        more.  Where children tie all labels of every attribute together, those that cross the
+        cheapest cut give way to their own children (or a leaf to two).  So siblings stay without a
+        common combination, and the width is bounded whatever the data.
+        """
+        self.log.regroups += 1
+        ops["regroup"] += 1
+        groups = self._clean_groups(z.children) or self._cut_groups(z.children)
+        z.children = [self._as_one(g, ops) for g in groups]
+        self._refresh(z)
+
+    def _clean_groups(self, kids: list[Node]) -> list[list[Node]] | None:
+        most = max(2, self.o.max_children // 2)
+        sizes, best = np.array([c.size for c in kids], dtype=np.float64), (-1.0, None)
+        for a in range(len(self.sizes)):
+            parts: list[tuple[int, list[int]]] = []
+            for i, c in enumerate(kids):
+                mask, members = int(c.masks[a]), [i]
+                apart = []
+                for m, own in parts:
+                    if m & mask:
+                        mask, members = mask | m, own + members
+                    else:
+                        apart.append((m, own))
+                parts = [*apart, (mask, members)]
+            if len(parts) < 2:
+                continue
+            parts.sort(key=lambda p: (-sum(sizes[p[1]]), p[0]))
+            groups = [p[1] for p in parts[:most]]
+            loads = [sum(sizes[g]) for g in groups]
+            for _, members in parts[most:]:
+                at = int(np.argmin(loads))
+                groups[at] = groups[at] + members
+                loads[at] += sum(sizes[members])
+            boxes = np.stack([np.bitwise_or.reduce([kids[i].masks for i in g]) for g in groups])
+            feats = boxes
+            if self.o.dissim in VECTORS:
+                feats = np.stack([(np.max if self._graded else np.sum)([kids[i].vec for i in g], axis=0) for g in groups])
+            share = np.array([len(g) for g in groups]) / len(kids)
+            even = 1.0 - (share**2).sum()
+            score = round(self.partition(boxes, feats, np.array(loads))[2] * even, 10)
+            if score > best[0]:
+                best = (score, [[kids[i] for i in sorted(g)] for g in groups])
+        return best[1]
+
+    def _cut_groups(self, kids: list[Node]) -> list[list[Node]]:
+        masks, sizes = np.stack([c.masks for c in kids]), np.array([c.size for c in kids], dtype=np.float64)
+        best = None
+        for a in range(masks.shape[1]):
+            every = int(np.bitwise_or.reduce(masks[:, a]))
+            bits = [1 << i for i in range(every.bit_length()) if every >> i & 1]
+            low = list(accumulate(bits, int.__or__))[:-1]
+            for side in dict.fromkeys(low + bits if len(bits) > 2 else low):
+                left, right = (masks[:, a] & side) != 0, (masks[:, a] & ~side) != 0
+                lost = sizes[left & right].sum()
+                uneven = abs(sizes[left & ~right].sum() - sizes[right & ~left].sum())
+                key = (lost, uneven, a, side)
+                if best is None or key < best:
+                    best = key
+        _, _, a, side = best
+        sides: tuple[list[Node], list[Node]] = ([], [])
+        todo = list(kids)
+        while todo:
+            c = todo.pop()
+            inside, outside = int(c.masks[a]) & side, int(c.masks[a]) & ~side
+            if not (inside and outside):
+                sides[0 if inside else 1].append(c)
+                continue
+            self.n_nodes -= 1
+            self.log.dissolved += 1
+            todo += c.children
+            if not c.children:  # a leaf that holds several cells
+                for hit in (True, False):
+                    own = [x for x in c.cells if bool(int(self.masks_of[x][a]) & side) == hit]
+                    part = self._above([self._node(self.masks_of[x], self.weight_of[x], [x], self.vector(self.masks_of[x], self.weight_of[x])) for x in own])
+                    part.children, part.cells, self.n_nodes = [], own, self.n_nodes - len(own)
+                    sides[0 if hit else 1].append(part)
+        return [sorted(s, key=lambda c: c.ident) for s in sides]
+
+    def _as_one(self, members: list[Node], ops: Counter) -> Node:
+        """One node for a group: light members are inserted into a heavy one, else a node is put over all."""
+        if len(members) == 1:
+            return members[0]
+        heavy = max(members, key=lambda c: (c.size, -c.ident))
+        light = sum(c.size for c in members) - heavy.size
+        if heavy.children and 2 * light <= heavy.size and not self._graded:
+            for m in members:
+                if m is not heavy:
+                    self._pour(m, heavy, ops)
+            return heavy
+        node = self._above(members)
+        if len(members) > self.o.max_children:
+            self._regroup(node, ops)
+        else:
+            self._refresh(node)
+        return node
+
+    def _pour(self, m: Node, into: Node, ops: Counter) -> None:
+        """Insert the cells below ``m`` below ``into``."""
+        stack = [m]
+        while stack:
+            c = stack.pop()
+            self.n_nodes -= 1
+            stack += reversed(c.children)
+            for x in c.cells:
+                w = self.weight_of[x]
+                self._descend(into, x, self.masks_of[x], w, self.vector(self.masks_of[x], w), True, ops)
 
     def _clashes(self, kids: np.ndarray, box: np.ndarray, but: tuple[int, ...]) -> bool:
         if self.o.overlap_rule == "off":
@@ -257,43 +442,54 @@ class Tree:
             return bool((((rest & ~box) == 0).all(1) | ((box & ~rest) == 0).all(1)).any())
         return bool(((rest & box) != 0).all(1).any())
 
+    def _admissible(self, z: Node, hosted: np.ndarray) -> np.ndarray:
+        """Which children may take the candidate in without meeting a sibling."""
+        m, k = z.kid_masks, len(z.children)
+        if self.o.overlap_rule == "disjoint":
+            meets = ((hosted[:, None, :] & m[None, :, :]) != 0).all(-1)
+        elif self.o.overlap_rule == "subsume":
+            meets = ((m[None] & ~hosted[:, None]) == 0).all(-1) | ((hosted[:, None] & ~m[None]) == 0).all(-1)
+        else:
+            return np.ones(k, bool)
+        np.fill_diagonal(meets, False)
+        return ~meets.any(1)
+
     # hypotheses
 
-    def _choose(self, z: Node, c: np.ndarray, restructure: bool):
-        if self.o.quality == "category_utility":
-            return self._choose_utility(z, c)
+    def _choose(self, z: Node, c: np.ndarray, vec, weight: float, restructure: bool):
         m, s, d, k = z.kid_masks, z.kid_sigma, z.apart, len(z.children)
-        pairs = k * (k - 1) / 2
         hosted = m | c
+        allowed = self._admissible(z, hosted)
+        if self.o.quality == "category_utility":
+            return self._choose_utility(z, c, vec, weight, allowed, restructure)
+        feat, own = z.kid_feat, c if self.o.dissim in SETS else vec
+        pairs = k * (k - 1) / 2
         host_sigma = self.sigma(hosted)
-        host_d = self.dissim(hosted[:, None, :], m[None, :, :])
+        host_feat = hosted if self.o.dissim in SETS else self.joined(feat, own)
+        host_d = self.dissim(host_feat[:, None, :], feat[None, :, :])
         np.fill_diagonal(host_d, 0.0)
-        total, d_total = s.sum(), d.sum() / 2
+        plain = self.o.typicality == "plain"
+        w = np.ones(k) if plain else z.kid_weight
+        more = 0.0 if plain else weight  # the weight that a host gains
+        total, mass, d_total = (w * s).sum(), w.sum(), d.sum() / 2
         self.log.evaluations[HOST] += k
         self.log.distances += k * (k - 1)
-        t = (total - s + host_sigma) / k
+        t = (total - w * s + (w + more) * host_sigma) / (mass + more)
         if self.o.naive:
-            cs = np.array([self.contrast(np.vstack([m[:i], hosted[i : i + 1], m[i + 1 :]])) for i in range(k)])
+            cs = np.array([self.contrast(np.concatenate([feat[:i], host_feat[i : i + 1], feat[i + 1 :]])) for i in range(k)])
         else:
             cs = (d_total - d.sum(1) + host_d.sum(1)) / pairs
         host_q = np.round(np.asarray(self.combine(t, cs, k), dtype=np.float64), 10)  # so that ties are ties
-        if self.o.overlap_rule == "disjoint":
-            meets = ((hosted[:, None, :] & m[None, :, :]) != 0).all(-1)
-        elif self.o.overlap_rule == "subsume":
-            meets = ((m[None] & ~hosted[:, None]) == 0).all(-1) | ((hosted[:, None] & ~m[None]) == 0).all(-1)
-        else:
-            meets = np.zeros((k, k), bool)
-        np.fill_diagonal(meets, False)
-        allowed = ~meets.any(1)
         ranked = sorted(range(k), key=lambda i: (-host_q[i], i))
         fit = [i for i in ranked if allowed[i]]
         options: list[tuple[float, int, str, object]] = []
         if fit and HOST in self.o.operators:
             options.append((host_q[fit[0]], 0, HOST, fit[0]))
-        new_d = self.dissim(c, m)
+        new_d = self.dissim(own, feat)
         self.log.evaluations[NEW] += 1
         self.log.distances += k
-        t_new = (total + float(self.sigma(c))) / (k + 1)
+        one = 1.0 if plain else weight
+        t_new = (total + one * float(self.sigma(c))) / (mass + one)
         c_new = (d_total + new_d.sum()) / (pairs + k)
         options.append((round(float(self.combine(t_new, c_new, k + 1)), 10), 1, NEW, None))
         if restructure and MERGE in self.o.operators and k > 2:
@@ -302,71 +498,91 @@ class Tree:
             self.log.evaluations[MERGE] += 1
             if not self._clashes(m, box, (i, j)):
                 rest = [x for x in range(k) if x not in (i, j)]
-                far = self.dissim(box, m[rest])
+                far = self.dissim(box if self.o.dissim in SETS else self.joined(self.joined(feat[i], feat[j]), own), feat[rest])
                 self.log.distances += len(rest)
-                t_m = (s[rest].sum() + float(self.sigma(box))) / (k - 1)
+                w_m = 1.0 if plain else w[i] + w[j] + weight
+                t_m = ((w * s)[rest].sum() + w_m * float(self.sigma(box))) / (w[rest].sum() + w_m)
                 pairs_m = (k - 1) * (k - 2) / 2
                 c_m = (d[np.ix_(rest, rest)].sum() / 2 + far.sum()) / pairs_m
                 options.append((round(float(self.combine(t_m, c_m, k - 1)), 10), 2, MERGE, (i, j)))
         best = ranked[0]
-        if restructure and SPLIT in self.o.operators and z.children[best].children and k - 1 + len(z.children[best].children) <= self.o.max_children:
+        if restructure and SPLIT in self.o.operators and self._can_split(z, best):
             inner = z.children[best]
             self.log.evaluations[SPLIT] += 1
             kids = np.vstack([np.delete(m, best, axis=0), inner.kid_masks])
-            near = k - 1 + int(np.argmin(self.dissim(c, inner.kid_masks)))
+            feats = kids if self.o.dissim in SETS else np.vstack([np.delete(feat, best, axis=0), inner.kid_feat])
+            weights = np.concatenate([np.delete(z.kid_weight, best), inner.kid_weight])
+            near = k - 1 + int(np.argmin(self.dissim(own, inner.kid_feat)))
             kids[near] |= c
-            t_s, c_s, q_s = self.partition(kids)
-            options.append((round(q_s, 10), 3, SPLIT, best))
+            if feats is not kids:
+                feats[near] = self.joined(feats[near], own)
+            weights[near] += weight
+            options.append((round(self.partition(kids, feats, weights)[2], 10), 3, SPLIT, best))
         top = max(o[0] for o in options)
         q, _, what, pick = min((o for o in options if o[0] >= top - 1e-12), key=lambda o: o[1])
         return what, pick
 
-    def _choose_utility(self, z: Node, c: np.ndarray):
-        """Category utility of the partitions by hosting child or by a new child, divided by their number."""
-        k = len(z.children)
-        w = np.array([x.weight for x in z.children])
-        laws = [self._law(x) for x in z.children]
-        own = self._one_hot(c)
-        whole = sum(laws) + own
-        total = w.sum() + 1.0
-        base = ((whole / total) ** 2).sum()
-
-        def value(parts, weights):
-            return sum(wi / total * (((p / wi) ** 2).sum() - base) for p, wi in zip(parts, weights, strict=True) if wi > 0) / len(parts)
-
-        host = [value(laws[:i] + [laws[i] + own] + laws[i + 1 :], [*w[:i], w[i] + 1, *w[i + 1 :]]) for i in range(k)]
+    def _can_split(self, z: Node, i: int) -> bool:
+        inner = z.children[i]
+        return bool(inner.children) and len(z.children) - 1 + len(inner.children) <= self.o.max_children
+
+    def _choose_utility(self, z: Node, c: np.ndarray, vec, weight: float, allowed: np.ndarray, restructure: bool):
+        """The operator whose partition has the best category utility, divided by the number of children."""
+        k, weight = len(z.children), max(weight, 1e-12)
+        w, laws = z.kid_weight, np.stack([x.vec for x in z.children])
+        every, mass = laws.sum(0) + vec, float(w.sum()) + weight
+        base = float(((every / mass) ** 2).sum())
+        held = (laws**2).sum(1) / np.maximum(w, 1e-300)
+        term = lambda law, n: float((law**2).sum()) / max(n, 1e-300)
+        value = lambda terms, n: round((terms / mass - base) / n, 10)
+        total = float(held.sum())
+        host = [value(total - held[i] + term(laws[i] + vec, w[i] + weight), k) for i in range(k)]
         self.log.evaluations[HOST] += k
+        ranked = sorted(range(k), key=lambda i: (-host[i], i))
+        fit = [i for i in ranked if allowed[i]]
+        options: list[tuple[float, int, str, object]] = [(host[fit[0]], 0, HOST, fit[0])] if fit and HOST in self.o.operators else []
         self.log.evaluations[NEW] += 1
-        meets = [self._clashes(z.kid_masks, z.kid_masks[i] | c, (i,)) for i in range(k)]
-        new = value([*laws, own], [*w, 1.0])
-        fit = [i for i in range(k) if not meets[i]]
-        best = max(fit, key=lambda i: (host[i], -i)) if fit else None
-        return (HOST, best) if best is not None and host[best] >= new - 1e-12 else (NEW, None)
-
-    def _one_hot(self, masks: np.ndarray) -> np.ndarray:
-        bits = [(masks[a] >> np.arange(int(n))) & 1 for a, n in enumerate(self.sizes)]
-        return np.concatenate(bits).astype(np.float64)
-
-    def _law(self, z: Node) -> np.ndarray:
-        """Label weights of a node, each cell counted by its node's weight share."""
-        if not z.children:
-            return self._one_hot(z.masks) * z.weight
-        return sum(self._law(c) for c in z.children)
+        options.append((value(total + term(vec, weight), k + 1), 1, NEW, None))
+        if restructure and MERGE in self.o.operators and k > 2:
+            i, j = sorted(ranked[:2])
+            self.log.evaluations[MERGE] += 1
+            if not self._clashes(z.kid_masks, z.kid_masks[i] | z.kid_masks[j] | c, (i, j)):
+                options.append((value(total - held[i] - held[j] + term(laws[i] + laws[j] + vec, w[i] + w[j] + weight), k - 1), 2, MERGE, (i, j)))
+        best = ranked[0]
+        if restructure and SPLIT in self.o.operators and self._can_split(z, best):
+            inner = z.children[best].children
+            self.log.evaluations[SPLIT] += 1
+            own = [term(x.vec, x.weight) for x in inner]
+            gain = max(term(x.vec + vec, x.weight + weight) - o for x, o in zip(inner, own, strict=True))
+            options.append((value(total - held[best] + sum(own) + gain, k - 1 + len(inner)), 3, SPLIT, best))
+        top = max(o[0] for o in options)
+        _, _, what, pick = min((o for o in options if o[0] >= top - 1e-12), key=lambda o: o[1])
+        return what, pick
 
     # removal
 
     def remove(self, cell: int, masks: np.ndarray, weight: float, whole: bool) -> None:
         """Take weight of a known cell out; ``whole`` removes the cell, and its leaf if that was the last."""
         masks = np.asarray(masks, dtype=np.int64)
-        path = self._path_to(cell, masks)
+        path, vec = self._path_to(cell, masks), None if self._graded else self.vector(masks, weight)
         for z in path:
             z.weight -= weight
-        if not whole:
-            return
+            z.size -= whole
+            if vec is not None:
+                z.vec = z.vec - vec
         leaf = path[-1]
-        leaf.cells.remove(cell)
-        if leaf.cells:
-            return  # a leaf of lower precision keeps its intent
+        if whole:
+            leaf.cells.remove(cell)
+            self.masks_of.pop(cell, None)
+            self.weight_of.pop(cell, None)
+        else:
+            self.weight_of[cell] = self.weight_of.get(cell, 0.0) - weight
+        if not whole or leaf.cells:  # a leaf of lower precision keeps its intent
+            for z in path[:-1]:
+                z.kid_weight = np.array([c.weight for c in z.children])
+                if vec is not None and self.o.dissim not in SETS:
+                    self._refresh(z)
+            return
         for depth in range(len(path) - 1, 0, -1):
             node, parent = path[depth], path[depth - 1]
             if not node.children and not node.cells:
@@ -374,7 +590,7 @@ class Tree:
                 self.n_nodes -= 1
             if len(parent.children) == 1:
                 only = parent.children[0]
-                parent.children, parent.cells, parent.masks = only.children, only.cells, only.masks
+                parent.children, parent.cells, parent.masks, parent.vec = only.children, only.cells, only.masks, only.vec
                 self.n_nodes -= 1
             if parent.children:
                 parent.masks = np.bitwise_or.reduce([c.masks for c in parent.children])
@@ -412,7 +628,7 @@ class Tree:
             sig = float(self.sigma(z.masks))
             score = None
             if z.children:
-                t = float(z.kid_sigma.mean())
+                t = self.typical(z.kid_sigma, z.kid_weight)
                 k = len(z.children)
                 c = float(z.apart.sum() / (k * (k - 1)))
                 q = float(self.combine(t, c, k))
@@ -431,9 +647,15 @@ class Tree:
         return nodes, where
 
     def shape(self) -> dict:
-        nodes, _ = self.rows()
-        leaves = [r["depth"] for r in nodes if r["is_leaf"]]
-        return {"nodes": len(nodes), "leaves": len(leaves), "max_depth": max(leaves, default=0), "mean_depth": float(np.mean(leaves)) if leaves else 0.0}
+        leaves, widest, nodes, stack = [], 0, 0, [(self.root, 0)] if self.root else []
+        while stack:
+            z, depth = stack.pop()
+            nodes += 1
+            widest = max(widest, len(z.children))
+            if not z.children:
+                leaves.append(depth)
+            stack += [(c, depth + 1) for c in z.children]
+        return {"nodes": nodes, "leaves": len(leaves), "max_depth": max(leaves, default=0), "mean_depth": float(np.mean(leaves)) if leaves else 0.0, "widest": widest}
 
 
 def agglomerate(masks: np.ndarray, sizes: list[int], k: int) -> list[list[int]]:
