@@ -23,9 +23,11 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
+from lingsum.llm.common import by_bytes, lean
+
 #: Remembered pieces per worker, and the longest piece remembered.
-MEMO_PIECES, MEMO_BYTES = 300_000, 64
-MEMO_PAIRS = 2_000_000
+MEMO_PIECES, MEMO_BYTES = 200_000, 64
+MEMO_PAIRS = 300_000
 #: Stands for the place before the first token.
 FIRST = 1 << 31
 
@@ -244,8 +246,7 @@ def digests(df: DataFrame, path: str, pattern: str, doc_id: str = "doc_id", text
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for at in range(0, whole.num_rows, 1000):
-                batch = whole.slice(at, 1000)
+            for batch in by_bytes(whole, "_text"):
                 n, ids_sha, text_sha, tokens, own = [], [], [], [], codec()
                 for t in batch.column("_text"):
                     ids = own.encode_text(t.as_py() or "")
@@ -261,5 +262,5 @@ def digests(df: DataFrame, path: str, pattern: str, doc_id: str = "doc_id", text
     kinds = {c: df.select(c).schema[0].dataType.simpleString() for c in (doc_id, *keep)}
     kept = "".join(f", {n} {kinds[c]}" for n, c in zip(names, keep, strict=True))
     out = df.selectExpr(f"`{doc_id}` as doc_id", *[f"`{c}` as {n}" for n, c in zip(names, keep, strict=True)], f"`{text}` as _text")
-    out = out.mapInArrow(run, f"doc_id {kinds[doc_id]}{kept}, n_tokens long, ids_sha256 string, decoded_sha256 string{', ids array<int>' * with_ids}")
+    out = out.mapInArrow(lean(run), f"doc_id {kinds[doc_id]}{kept}, n_tokens long, ids_sha256 string, decoded_sha256 string{', ids array<int>' * with_ids}")
     return out.withColumnsRenamed(dict(zip(names, keep, strict=True)))

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from lingsum.llm.common import HOT, by_class, saved
+from lingsum.llm.common import HOT, by_bytes, by_class, lean, saved
 from lingsum.llm.shingles import mix, shingle_sets
 
 ROWS, BANDS, BITS = 5, 40, 4
@@ -69,8 +69,7 @@ def sketch(members: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 def sketches(docs: DataFrame, width: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for at in range(0, whole.num_rows, 1000):
-                batch = whole.slice(at, 1000)
+            for batch in by_bytes(whole, "text"):
                 n, d1, d2, keys, bits = [], [], [], [], []
                 for members in shingle_sets(batch.column("text"), width):
                     n.append(len(members))
@@ -82,18 +81,17 @@ def sketches(docs: DataFrame, width: int) -> DataFrame:
                 longs = pa.list_(pa.int64())
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(d1, pa.int64()), pa.array(d2, pa.int64()), pa.array(keys, longs), pa.array(bits, longs)], names=["doc_id", "n", "d1", "d2", "keys", "bits"])
 
-    return docs.mapInArrow(run, "doc_id long, n long, d1 long, d2 long, keys array<long>, bits array<long>")
+    return docs.mapInArrow(lean(run), "doc_id long, n long, d1 long, d2 long, keys array<long>, bits array<long>")
 
 
 def full_sets(docs: DataFrame, width: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for at in range(0, whole.num_rows, 500):
-                batch = whole.slice(at, 500)
+            for batch in by_bytes(whole, "text", 500):
                 members = [m.view(np.int64) for m in shingle_sets(batch.column("text"), width)]
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(members, pa.list_(pa.int64()))], names=["node", "members"])
 
-    return docs.mapInArrow(run, "node long, members array<long>")
+    return docs.mapInArrow(lean(run), "node long, members array<long>")
 
 
 def agreement(a: Column, b: Column) -> Column:
@@ -333,7 +331,7 @@ def within_families(families: DataFrame, grouped: DataFrame, bits: DataFrame, do
     whole = whole.withColumn("side", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     tiles = whole.select("family", F.least("side", "other").alias("t1"), F.greatest("side", "other").alias("t2"), "side", "node", "component", "n", "crowd", "bits", "members")
     tiles = tiles.repartition("family", "t1", "t2").sortWithinPartitions("family", "t1", "t2")
-    return tiles.mapInArrow(lambda it: linked_blocks(it, least, percent), "a long, b long").distinct()
+    return tiles.mapInArrow(lean(lambda it: linked_blocks(it, least, percent)), "a long, b long").distinct()
 
 
 def near_duplicates(df: DataFrame, width: int = 5, percent: int = 80, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -368,7 +366,7 @@ def near_duplicates(df: DataFrame, width: int = 5, percent: int = 80, doc_id: st
     named = named.join(bits, "node").withColumn("side", F.pmod(F.xxhash64("node"), blocks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
     tiles = named.select("key", F.least("side", "other").alias("t1"), F.greatest("side", "other").alias("t2"), "side", "node", "component", "n", "bits")
     tiles = tiles.repartition("key", "t1", "t2").sortWithinPartitions("key", "t1", "t2")
-    alike = tiles.mapInArrow(lambda it: alike_blocks(it, least, percent), "a long, b long").distinct()
+    alike = tiles.mapInArrow(lean(lambda it: alike_blocks(it, least, percent)), "a long, b long").distinct()
     families = components(alike)
     more = saved(within_families(families, grouped, bits, docs, width, percent, least))
     if not more.isEmpty():
