@@ -63,24 +63,36 @@ def plausible(core: Column) -> Column:
     return F.filter(F.array(*[F.when(tests[k], F.lit(i)) for i, k in enumerate(KINDS)]), lambda x: x.isNotNull())
 
 
+def _let(value: Column, body) -> Column:
+    """``body`` of a value that is computed once."""
+    return F.get(F.transform(F.array(value), body), F.lit(0))
+
+
+def running(numbers: Column, fold=lambda a, b: a + b, block: int = 64) -> Column:
+    """Running sums (or another fold) of an array of ints, by blocks: its cost is the length times a block at most."""
+    zero = F.lit(0)
+    heads = F.transform(F.sequence(zero, F.greatest(F.ceil(F.size(numbers) / float(block)).cast("int") - 1, zero)), lambda b: F.aggregate(F.slice(numbers, b * block + 1, block), zero, fold))
+    # one number per block and the sum before it: few, so that growing an array does no harm
+    starts = F.aggregate(heads, F.struct(zero.alias("at"), F.expr("cast(array() as array<int>)").alias("out")), lambda acc, h: F.struct(fold(acc["at"], h).alias("at"), F.concat(acc["out"], F.array(acc["at"])).alias("out")), lambda acc: acc["out"])
+    at = lambda i: F.floor(i / float(block)).cast("int")
+    return _let(starts, lambda s: F.transform(numbers, lambda _, i: fold(F.get(s, at(i)), F.aggregate(F.slice(numbers, at(i) * block + 1, i % block + 1), zero, fold))))
+
+
 def matches(text: Column, pattern: str) -> Column:
-    """All matches with their places: array of (start, end, match, before, after)."""
+    """All matches with their places: array of (start, end, match, word before, word after)."""
     hit = F.regexp_extract_all(text, F.lit(pattern), 0)
     gaps = F.split(text, pattern, -1)
-    parts = F.transform(hit, lambda m, i: F.struct(m.alias("m"), F.get(gaps, i).alias("before"), F.get(gaps, i + 1).alias("after")))
-    empty = F.expr("cast(array() as array<struct<start:int,stop:int,m:string,before:string,after:string>>)")
+    flat = lambda c: F.translate(c, "\t\n\x0b\x0c\r", "     ")
 
-    def step(acc: Column, p: Column) -> Column:
-        start = acc["at"] + F.length(p["before"])
-        stop = start + F.length(p["m"])
-        # only the words next to the match are carried on
-        flat = lambda c: F.translate(c, "\t\n\x0b\x0c\r", "     ")
-        left = F.substring_index(F.rtrim(flat(p["before"])), " ", -1)
-        right = F.substring_index(F.ltrim(flat(p["after"])), " ", 1)
-        found = F.struct(start.alias("start"), stop.alias("stop"), p["m"].alias("m"), left.alias("before"), right.alias("after"))
-        return F.struct(stop.alias("at"), F.concat(acc["out"], F.array(found)).alias("out"))
+    def placed(p: Column) -> Column:
+        steps = F.transform(p["hit"], lambda m, i: F.length(F.get(p["gaps"], i)) + F.length(m))
+        found = lambda stops: F.transform(p["hit"], lambda m, i: F.struct(
+            (F.get(stops, i) - F.length(m)).alias("start"), F.get(stops, i).alias("stop"), m.alias("m"),
+            F.substring_index(F.rtrim(flat(F.get(p["gaps"], i))), " ", -1).alias("before"), F.substring_index(F.ltrim(flat(F.get(p["gaps"], i + 1))), " ", 1).alias("after"),
+        ))
+        return _let(_let(steps, lambda s: running(s)), found)
 
-    return F.aggregate(parts, F.struct(F.lit(0).alias("at"), empty.alias("out")), step, lambda acc: acc["out"])
+    return _let(F.struct(hit.alias("hit"), gaps.alias("gaps")), placed)
 
 
 def _spans_of(text: Column, kind: str, number: int) -> Column:
@@ -190,11 +202,18 @@ def mask(df: DataFrame, text: str = "text") -> DataFrame:
     spans = F.array_sort(F.transform(F.concat(base_spans(body), F.col("_added")), lambda s: F.struct(s["start"].alias("start"), s["stop"].alias("stop"), s["kind"].alias("kind"))))
     label = F.array(*[F.lit(f"[{k.upper()}]") for k in KINDS])
 
-    def step(acc: Column, s: Column) -> Column:
-        piece = F.concat(acc["out"], F.substring(body, acc["at"] + 1, s["start"] - acc["at"]), F.element_at(label, s["kind"] + 1))
-        return F.when(s["start"] >= acc["at"], F.struct(s["stop"].alias("at"), piece.alias("out"))).otherwise(F.struct(F.greatest(acc["at"], s["stop"]).alias("at"), acc["out"].alias("out")))
+    def cleaned(s: Column) -> Column:
+        """Pieces between spans and labels, joined once; a span that begins in an earlier one only lengthens it."""
+        reached = running(F.transform(s, lambda x: x["stop"]), lambda a, b: F.greatest(a, b))
+
+        def joined(r: Column) -> Column:
+            before = lambda i: F.coalesce(F.when(i > 0, F.get(r, i - 1)), F.lit(0))
+            piece = lambda x, i: F.when(x["start"] >= before(i), F.concat(F.substring(body, before(i) + 1, x["start"] - before(i)), F.element_at(label, x["kind"] + 1))).otherwise(F.lit(""))
+            return F.concat(F.array_join(F.transform(s, piece), ""), F.substring(body, F.coalesce(F.element_at(r, -1), F.lit(0)) + 1, F.length(body)))
+
+        return _let(reached, joined)
 
-    clean = F.aggregate(spans, F.struct(F.lit(0).alias("at"), F.lit("").alias("out")), step, lambda acc: F.concat(acc["out"], F.substring(body, acc["at"] + 1, F.length(body))))
+    clean = F.when(F.size(spans) == 0, body).otherwise(_let(spans, cleaned))
     masked = F.when(body.rlike(MENTIONED), clean).otherwise(body)
     columns = {c: F.col(f"_c{i}") for i, c in enumerate(names)} | {text: masked}
     return keyed.select(*[columns[c].alias(c) for c in df.columns])
