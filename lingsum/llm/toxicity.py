@@ -21,6 +21,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from lingsum.llm.common import by_bytes, lean
+
 #: The bounded training sample: labelled documents, longest document used; words per lexicon.
 SAMPLE_DOCS, SAMPLE_BYTES, LEXICON = 12_000, 131_072, 400
 
@@ -181,44 +183,45 @@ def fit(docs: DataFrame, labels: DataFrame, doc_id: str = "doc_id", text: str =
     share = min(1.0, rows / n) if n else 0.0
     drawn = F.pmod(F.xxhash64(doc_id), F.lit(1 << 30)) < int(share * (1 << 30))
     some = docs.where(drawn & (F.octet_length(F.coalesce(text, F.lit(""))) <= longest)).select(doc_id, F.coalesce(text, F.lit("")).alias("_text"))
-    sample = some.join(marked.where(drawn), doc_id).select("_y", "_text").persist()
-    strong, weak = learn_lexicons(sample, "_text", "_y")
-    model = ToxicityModel(strong, weak, None, None)
+    half = F.pmod(F.xxhash64(F.lit("half"), doc_id), F.lit(2)).cast("int")
+    sample = some.join(marked.where(drawn), doc_id).select("_y", "_text", half.alias("_half")).persist()
+    # of all rows, and of each half alone: a half's calibration must not know its own labels
+    lexicons = [learn_lexicons(part, "_text", "_y") for part in (sample, sample.where("_half = 0"), sample.where("_half = 1"))]
+    model = ToxicityModel(*lexicons[0], None, None)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            x = feature_rows(batch.column("_text"), strong, weak)
-            yield pa.RecordBatch.from_arrays([batch.column("_y"), pa.array(list(x), pa.list_(pa.float64()))], names=["y", "x"])
+        for batch in (part for whole in batches for part in by_bytes(whole, "_text")):
+            x = np.concatenate([feature_rows(batch.column("_text"), *words) for words in lexicons], axis=1)
+            yield pa.RecordBatch.from_arrays([batch.column("_y"), batch.column("_half"), pa.array(list(x), pa.list_(pa.float64()))], names=["y", "half", "x"])
 
-    got = sample.mapInArrow(run, "y int, x array<double>").toArrow()
+    got = sample.mapInArrow(lean(run), "y int, half int, x array<double>").toArrow()
     sample.unpersist()
     y = got.column("y").to_numpy().astype(np.float64)
     if not len(y):
         return model
-    x = np.array(got.column("x").to_pylist())
-    order = np.lexsort((*x.T, y))  # rows come in any order; the model does not depend on it
-    x, y = x[order], y[order]
-    model.forest = boost(x, y)
-    half = np.arange(len(y)) % 2 == 0
-    raw = np.zeros(len(y))
-    for part in (half, ~half):
-        if part.any() and (~part).any():
-            raw[part] = boost(x[~part], y[~part]).raw(x[part])
-        else:
-            raw[part] = model.forest.raw(x[part])
+    half, x = got.column("half").to_numpy(), np.array(got.column("x").to_pylist())
+    order = np.lexsort((*x.T, half, y))  # rows come in any order; the model does not depend on it
+    x, y, half = x[order], y[order], half[order]
+    every, apart = x[:, :FEATURES], [x[:, FEATURES * i : FEATURES * (i + 1)] for i in (1, 2)]
+    model.forest = boost(every, y)
+    raw = model.forest.raw(every)
+    for i in (0, 1):
+        own, other = half == i, half != i
+        if own.any() and other.any():  # words and trees of the other half
+            raw[own] = boost(apart[1 - i][other], y[other]).raw(apart[1 - i][own])
     model.knots = isotonic(raw, y)
     return model
 
 
-def score(df: DataFrame, model: ToxicityModel, keep: list[str], text: str = "text") -> DataFrame:
-    """The kept columns with score and predicted for every whole text."""
+def score(df: DataFrame, model: ToxicityModel, keep: list[str], text: str = "text", score_as: str = "score", predicted_as: str = "predicted") -> DataFrame:
+    """The kept columns with score and predicted for every whole text; both can be named otherwise where the table has such columns."""
     shared = df.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
-        for batch in batches:
+        for batch in (part for whole in batches for part in by_bytes(whole, "_toxic_text")):
             s = m.score(feature_rows(batch.column("_toxic_text"), m.strong, m.weak))
-            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), pa.array(s), pa.array((s >= 0.5).astype(np.int32))], names=[*keep, "score", "predicted"])
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), pa.array(s), pa.array((s >= 0.5).astype(np.int32))], names=[*keep, score_as, predicted_as])
 
     kept = ", ".join(f"`{c}` {df.select(c).schema[0].dataType.simpleString()}" for c in keep)
-    return df.selectExpr(*[f"`{c}`" for c in keep], f"`{text}` as _toxic_text").mapInArrow(run, f"{kept}, score double, predicted int")
+    return df.selectExpr(*[f"`{c}`" for c in keep], f"`{text}` as _toxic_text").mapInArrow(lean(run), f"{kept}, `{score_as}` double, `{predicted_as}` int")
