@@ -25,7 +25,8 @@ from pyspark.sql import functions as F
 SAMPLE_DOCS, SAMPLE_BYTES = 400, 65_536
 #: A third-order context is kept from this many occurrences on.
 MIN_CONTEXT = 16
-CHUNK = 1 << 20
+#: Bytes scored at a time, times languages.
+CHUNK = 1 << 22
 
 
 def byte_stream(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -39,20 +40,46 @@ def byte_stream(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return flat[offsets[0] : offsets[-1]], offsets - offsets[0]
 
 
+#: A byte, or the place before a text.
+RADIX = 257
+
+
+def counted(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Every byte with the three symbols before it, packed in base RADIX, and how often it occurs."""
+    flat, offsets = byte_stream(texts)
+    starts, code = offsets[:-1], np.zeros(len(flat), np.int64)
+    for back in (3, 2, 1):
+        prior = np.full(len(flat), RADIX - 1, np.int64)
+        prior[back:] = flat[: max(len(flat) - back, 0)]
+        for j in range(back):
+            at = starts + j
+            prior[at[at < len(flat)]] = RADIX - 1
+        code = code * RADIX + prior
+    return np.unique(code * RADIX + flat, return_counts=True)
+
+
 class ContextTrees:
     """Code lengths in bits for every kept context, symbol and language, and the map to contexts."""
 
-    def __init__(self, samples: dict[str, list[str]], min_context: int = MIN_CONTEXT):
+    def __init__(self, samples: dict[str, list[str] | tuple[np.ndarray, np.ndarray]], min_context: int = MIN_CONTEXT):
+        """``samples``: the texts of each language, or their counted grams (see ``counted``)."""
         self.langs = sorted(samples)
-        streams = {lang: byte_stream(pa.array(samples[lang], pa.string())) for lang in self.langs}
-        seen = np.unique(np.concatenate([s for s, _ in streams.values()] or [np.zeros(0, np.uint8)]))
+        found = {lang: samples[lang] if isinstance(samples[lang], tuple) else counted(pa.array(samples[lang], pa.string())) for lang in self.langs}
+        seen = np.unique(np.concatenate([grams % RADIX for grams, _ in found.values()] or [np.zeros(0, np.int64)]))
         self.edge = len(seen)  # one symbol for bytes never seen and for the place before a text
         self.size = self.edge + 1
         self.symbol = np.full(256, self.edge, dtype=np.int32)
         self.symbol[seen] = np.arange(len(seen))
-        grams = {lang: self._grams(*streams[lang]) for lang in self.langs}
+        symbol = np.append(self.symbol, self.edge).astype(np.int64)
         a = self.size
-        total = sum(np.bincount(g // a, minlength=a**3) for g in grams.values()) if grams else np.zeros(a**3, np.int64)
+        grams, counts = {}, {}
+        for lang, (codes, n) in found.items():
+            own = np.zeros(len(codes), np.int64)
+            for place in (3, 2, 1, 0):
+                own = own * a + symbol[codes // RADIX**place % RADIX]
+            grams[lang], back = np.unique(own, return_inverse=True)
+            counts[lang] = np.bincount(back, n, len(grams[lang])).astype(np.int64)
+        total = sum(np.bincount(grams[lang] // a, counts[lang], a**3) for lang in self.langs) if self.langs else np.zeros(a**3)
         deep = np.nonzero(total >= min_context)[0]
         short = np.unique(np.concatenate([np.unique(g // a % (a * a)) for g in grams.values()])) if grams else np.zeros(0, np.int64)
         # nodes: 0..a-1 single-byte contexts, then two-byte ones, then three-byte ones
@@ -60,12 +87,9 @@ class ContextTrees:
         of_two[short] = a + np.arange(len(short))
         self.node = of_two[np.arange(a**3) % (a * a)].astype(np.int32)
         self.node[deep] = a + len(short) + np.arange(len(deep))
-        costs = [self._costs(grams[lang], short, deep, of_two) for lang in self.langs]
+        costs = [self._costs(grams[lang], counts[lang], short, deep, of_two) for lang in self.langs]
         self.bits = np.stack(costs, axis=-1).reshape(-1, len(self.langs)) if costs else np.zeros((0, 0), np.float32)
 
-    def _grams(self, flat: np.ndarray, offsets: np.ndarray) -> np.ndarray:
-        return self._contexts(self.symbol[flat], offsets[:-1]).astype(np.int64) * self.size + self.symbol[flat]
-
     def _contexts(self, s: np.ndarray, starts: np.ndarray) -> np.ndarray:
         """The three symbols before each place, packed; places before a text's start hold the edge."""
         code = np.zeros(len(s), dtype=np.int32)
@@ -78,14 +102,15 @@ class ContextTrees:
             code = code * self.size + prior
         return code
 
-    def _costs(self, grams: np.ndarray, short: np.ndarray, deep: np.ndarray, of_two: np.ndarray) -> np.ndarray:
+    def _costs(self, grams: np.ndarray, counts: np.ndarray, short: np.ndarray, deep: np.ndarray, of_two: np.ndarray) -> np.ndarray:
         a = self.size
 
         def level(contexts: np.ndarray, size: int, lower: np.ndarray) -> np.ndarray:
             """Probabilities in the given contexts; ``lower`` has those of the next shorter ones."""
             rows = np.full(size, -1, dtype=np.int64)
             rows[contexts] = np.arange(len(contexts))
-            found, n = np.unique(grams % (size * a), return_counts=True)
+            found, back = np.unique(grams % (size * a), return_inverse=True)
+            n = np.bincount(back, counts, len(found))
             row, sym = rows[found // a], found % a
             row, sym, n = row[row >= 0], sym[row >= 0], n[row >= 0]
             seen = np.zeros((len(contexts), a))
@@ -105,9 +130,9 @@ class ContextTrees:
         """Bits of each whole text under each language."""
         flat, offsets = byte_stream(texts)
         out = np.zeros((len(offsets) - 1, len(self.langs)))
-        starts = offsets[:-1]
-        for lo in range(0, len(flat), CHUNK):
-            hi, back = min(lo + CHUNK, len(flat)), min(lo, 3)
+        starts, chunk = offsets[:-1], max(16, CHUNK // max(len(self.langs), 1))
+        for lo in range(0, len(flat), chunk):
+            hi, back = min(lo + chunk, len(flat)), min(lo, 3)
             s = self.symbol[flat[lo - back : hi]]
             near = starts[(starts >= lo - 3) & (starts < hi)] - (lo - back)
             code = self._contexts(s, near[near >= 0])[back:]
@@ -122,9 +147,9 @@ class ContextTrees:
         return out
 
     def predict(self, texts: pa.Array) -> tuple[list[str], np.ndarray]:
-        bits = self.code_lengths(texts)
         if not self.langs:
-            return ["und"] * len(bits), np.zeros(len(bits))
+            return ["und"] * len(texts), np.zeros(len(texts))
+        bits = self.code_lengths(texts)
         best = bits.argmin(axis=1)
         gap = np.minimum(bits - bits.min(axis=1, keepdims=True), 1000.0)
         return [self.langs[i] for i in best], 1.0 / np.exp2(-gap).sum(axis=1)
@@ -144,10 +169,22 @@ def fit(train: DataFrame, text: str = "text", lang: str = "lang", key: Column |
     start = F.pmod(F.xxhash64(F.lit("part"), key if key is not None else F.col(text)), F.greatest(F.lit(1), F.length(text) - chars + 1)).cast("int") + 1
     part = F.when(size <= longest, F.col(text)).otherwise(F.substring(text, start, chars))
     some = rows.where(draw < F.coalesce(share[F.col(lang)], F.lit(0.0))).withColumn(text, part)
-    samples: dict[str, list[str]] = {}
-    for r in some.select(lang, text).collect():
-        samples.setdefault(r[0], []).append(r[1])
-    return ContextTrees(samples)
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            names = batch.column("_lang").to_numpy(zero_copy_only=False)
+            for name in dict.fromkeys(names):
+                grams, n = counted(batch.column("_text").filter(pa.array(names == name)))
+                yield pa.RecordBatch.from_arrays([pa.array([name] * len(grams), pa.string()), pa.array(grams), pa.array(n)], names=["lang", "gram", "n"])
+
+    # grams are counted where the texts are; a language's distinct ones, bounded by its sample, reach the driver
+    grams = some.select(F.col(lang).cast("string").alias("_lang"), F.col(text).alias("_text")).mapInArrow(count, "lang string, gram long, n long")
+    got = grams.groupBy("lang", "gram").agg(F.sum("n").alias("n")).toArrow()
+    if not got.num_rows:
+        return ContextTrees({})
+    names, gram, n = got.column("lang").to_numpy(), got.column("gram").to_numpy(), got.column("n").to_numpy()
+    order = np.argsort(names.astype(str), kind="stable")
+    cuts = np.nonzero(names[order][1:] != names[order][:-1])[0] + 1
+    return ContextTrees({str(names[part[0]]): (gram[part], n[part]) for part in np.split(order, cuts)})
 
 
 def identify(df: DataFrame, trees: ContextTrees, keep: list[str], text: str = "text") -> DataFrame:
