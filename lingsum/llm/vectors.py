@@ -58,8 +58,8 @@ class Products:
         top = max(np.abs(self.codes).max(initial=0), 1.0) * max(np.abs(codes).max(initial=0), 1.0) * max(width, 1)
         if top * m >= EXACT:
             scores = self._wide(codes)
-            rank = np.argsort(-scores.astype(object), axis=1, kind="stable")[:, : self.k + 1]
-            picked = rank
+            own = self.ids[:, None] == ids[None, :]
+            picked = np.lexsort((~scores, own), axis=1)[:, : self.k]  # stable: the smaller id wins a tie
         else:
             kind = np.float32 if top < 2**24 else np.float64
             scores = (self.codes.astype(kind) @ codes.astype(kind).T).astype(np.float64)
@@ -101,19 +101,23 @@ class Neighbours:
         kind = np.float32 if codes.shape[1] * 127 * 127 < 2**24 else np.float64
         inner = (codes.astype(kind) @ b_codes.astype(kind).T).astype(np.float64)
         size = (norm + 0.0)[:, None] + b_norm[None, :]
-        rough = np.sqrt(np.maximum(size - 2.0 * inner * scale[:, None] * b_scale[None, :], 0.0))
-        # both quantisation residuals, and rounding of the terms above under the root
-        width = slip[:, None] + b_slip[None, :] + 1e-7 * np.sqrt(size)
+        with np.errstate(over="ignore", invalid="ignore"):
+            rough = np.sqrt(np.maximum(size - 2.0 * inner * scale[:, None] * b_scale[None, :], 0.0))
+            # both quantisation residuals, and rounding of the terms above under the root
+            width = slip[:, None] + b_slip[None, :] + 1e-7 * np.sqrt(size)
+            low, high = rough - width, rough + width
+        low[np.isnan(low)], high[np.isnan(high)] = -np.inf, np.inf  # squares beyond a double bound nothing
         own = self.ids[:, None] == ids[None, :]
-        high = np.where(own, np.inf, rough + width)
+        high[own] = np.inf
         limit = self.limit
         if len(ids) >= self.k:
             limit = np.minimum(limit, np.partition(high, self.k - 1, axis=1)[:, self.k - 1])
-        q, b = np.nonzero((rough - width <= limit[:, None]) & ~own)
+        q, b = np.nonzero((low <= limit[:, None]) & ~own)
         total = np.zeros(len(q))
-        for i in range(vectors.shape[1]):
-            gap = self.vectors[q, i] - vectors[b, i]
-            total += gap * gap
+        with np.errstate(over="ignore"):
+            for i in range(vectors.shape[1]):
+                gap = self.vectors[q, i] - vectors[b, i]
+                total += gap * gap
         for i, d, w in zip(q.tolist(), np.sqrt(total).tolist(), ids[b].tolist(), strict=True):
             heap = self.heaps[i]
             if len(heap) < self.k:
@@ -135,7 +139,8 @@ def quantise(x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndar
     scale = np.maximum(np.abs(x).max(axis=1, initial=0.0) / 127.0, np.finfo(np.float64).tiny)
     codes = np.rint(x / scale[:, None]).astype(np.int8)
     coded = codes * scale[:, None]
-    return codes, scale, (coded**2).sum(axis=1), np.sqrt(((x - coded) ** 2).sum(axis=1)) * (1 + 1e-9)
+    with np.errstate(over="ignore"):
+        return codes, scale, (coded**2).sum(axis=1), np.sqrt(((x - coded) ** 2).sum(axis=1)) * (1 + 1e-9)
 
 
 def search_cells(batches: Iterator[pa.RecordBatch], method: type, k: int, real: bool) -> Iterator[pa.RecordBatch]:
