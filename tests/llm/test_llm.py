@@ -21,7 +21,8 @@ from compare import connect, same  # noqa: E402
 from lingsum.llm import queries as Q  # noqa: E402
 from lingsum.llm import sql as S  # noqa: E402
 from lingsum.llm import toxicity as X  # noqa: E402
-from lingsum.llm.bpe import Codec, PrefixTable, load_ranks, merged  # noqa: E402
+from lingsum.llm import mixing  # noqa: E402
+from lingsum.llm.bpe import Codec, PrefixTable, digests, load_ranks, merged  # noqa: E402
 from lingsum.llm.langid import fit, identify  # noqa: E402
 from lingsum.llm.mixing import mix, mix_digest, targets  # noqa: E402
 from lingsum.llm.neardup import components, near_duplicates  # noqa: E402
@@ -289,31 +290,66 @@ def test_every_word_is_a_context(shipped):
     assert held and all(out[i].base_score == pytest.approx(out[i + 149].base_score, abs=0.5) and out[i].score > out[i + 149].score + 1 for i in held)
 
 
-def test_word_laws_sum_to_one(shipped):
-    from lingsum.llm.hpylm import word_model
-
-    rng = np.random.default_rng(3)
-    seen = [(0, *map(int, x), int(n)) for x, n in zip(rng.integers(0, 5, (40, 3)), rng.integers(1, 9, 40), strict=True)]
-    every = seen + [(1, u, v, w, 0) for u in range(5) for v in range(5) for w in range(6)]
-    c = collections.Counter()
-    for _, _, _, w, n in seen:
-        c[w] += n
-    assert len(c) == 5  # word 5 is the unseen one
-    sums = collections.Counter()
-    for r in word_model(shipped.createDataFrame(every, "chunk long, u long, v long, w long, n long"), sum(c.values()), 5).collect():
-        sums[r.u, r.v] += r.p
-    assert len(sums) == 25 and all(x == pytest.approx(1.0) for x in sums.values())
-
-
-def test_predictive_law_sums_to_one():
-    from lingsum.llm.hpylm import class_model, word_law
-
-    rng = np.random.default_rng(0)
-    p = class_model(rng.integers(0, 4, 6**3), 6)
-    assert np.allclose(p.sum(-1), 1.0)
-    kinds, times = np.array([1, 2, 9]), np.array([50, 20, 3])
-    seen, unseen = word_law(kinds, times, 73)
-    assert (seen * times).sum() + unseen == pytest.approx(1.0, abs=1e-6)
+@pytest.mark.parametrize("split", [1 << 18, 3])
+def test_restaurants_hold_the_corpus(shipped, sf, split):
+    """Counts of all neighbours against brute force; laws that sum to one, also of contexts in several parts."""
+    from lingsum.llm import hpylm as H
+    from lingsum.llm.shingles import words
+
+    rng = np.random.default_rng(5)
+    texts = [" ".join(f"w{int(x)}" for x in rng.zipf(1.5, int(rng.integers(0, 30))) % 40) for _ in range(120)]
+    df = docs_of(shipped, texts).withColumn("train", F.col("doc_id") % 3 != 0)
+    chunks = H.saved(H.chunked(df.select("doc_id", "text", "train").coalesce(1)))
+    answers = H.saved(H.word_counts(chunks, 4))
+    every = collections.Counter((v, w) for i, x in enumerate(texts) if i % 3 for v, w in zip([None, *x.split()], [*x.split(), None], strict=True))
+    n, kinds = sum(every.values()), len({w for _, w in every})
+    seated = H.saved(H.context_tables(chunks, answers, 4, 4, n, kinds, split))
+    unigram = H.saved(H.word_tables(seated, answers, kinds, 4))
+    row = chunks.first().asDict()
+    p = H.Pairs(row, [r.asDict() for r in answers.collect()], 4, 4, split)
+    name = {int(words(pa.array([x]))[0][0]): x for x in {w for x in texts for w in x.split()}} | {int(H.END): None}
+    names = [name[int(h)] for h in np.frombuffer(row["words"], np.uint64)]
+    got_n, got_t, rooms = (np.zeros(len(p.v), np.int64) for _ in range(3))
+    for r in seated.where("chunk >= 0").collect():
+        own = p.order[p.cuts[r.place] : p.cuts[r.place + 1]]
+        _, back = p.contexts(own)
+        got_n[own], got_t[own], rooms[own] = H.unpack(r.n), H.unpack(r.t), H.unpack(r.rooms)[back]
+    laws = {r.part: r for r in H.word_laws(unigram, answers, 4, kinds, *[int(x) for x in unigram.agg(F.sum("customers"), F.sum("tables") / H.KEPT).first()]).collect()}
+    wide = np.concatenate([H.unpack(laws[k].rooms) for k in sorted(laws)])
+    for v in set(p.v.tolist()):
+        here = p.v == v
+        assert {names[w]: k for w, k in zip(p.w[here], got_n[here], strict=True) if k} == {w: k for (u, w), k in every.items() if u == names[v]}
+        assert got_n[here].sum() == p.counts[v] and (got_t[here] <= H.KEPT * got_n[here]).all() and ((got_t[here] > 0) == (got_n[here] > 0)).all()
+        assert got_t[here].sum() == (wide[v] if p.split[v] > 1 else rooms[here][0])
+    assert (split == 3) == (p.split.max() > 1)
+    c, t = (np.concatenate([H.unpack(getattr(r, x)) for r in unigram.orderBy("part").collect()]) for x in "ct")
+    d, s = H.DISCOUNT[0], H.STRENGTH[0]
+    rest = (s + d * t.sum() / H.KEPT) / (c.sum() + s)
+    assert (c - d * t / H.KEPT)[c > 0].sum() / (c.sum() + s) + rest == pytest.approx(1.0)
+
+
+def test_tables_are_drawn_from_their_law():
+    """Against all ways to seat a dish's customers, one after the other."""
+    from lingsum.llm.hpylm import tables_given
+
+    n, parent, others, d, s = 5, 0.3, 4, 0.6, 1.5
+    ways = collections.Counter()
+
+    def seat(left, sizes, weight):
+        if not left:
+            ways[len(sizes)] += weight
+            return
+        seat(left - 1, [*sizes, 1], weight * (s + d * (others + len(sizes))) * parent)
+        for i, k in enumerate(sizes):
+            seat(left - 1, [*sizes[:i], k + 1, *sizes[i + 1 :]], weight * (k - d))
+
+    seat(n, [], 1.0)
+    total = sum(ways.values())
+    one = np.ones(60_000)
+    drawn = np.bincount(tables_given((n * one).astype(int), parent * one, others * one, d, s, np.random.default_rng(0)), minlength=n + 1) / len(one)
+    assert drawn[1:] == pytest.approx([ways[t] / total for t in range(1, n + 1)], abs=0.01)
+    many = tables_given(np.array([1, 4000, 0]), np.array([0.1, 0.1, 0.1]), np.zeros(3), d, s, np.random.default_rng(0))
+    assert many[0] == 1 and many[2] == 0 and 1 < many[1] < 4000
 
 
 # 7
@@ -473,3 +509,107 @@ def test_pipeline_stages(shipped, tmp_path):
             assert after.count() == before.count()
         before = after
     assert P.run(shipped, sf).count() == before.count()
+
+
+# rows and tables of every kind
+
+CLASHING = "size source_size target draw bin reps row score predicted label lang_pred n_tokens node keys bits part chunk words counts key hub crowd component_id kept shard slot law held_out n spans _row _text _base _mentions _toxic_text again".split()
+
+
+def operators(shipped, sf):
+    from lingsum import _tokenizer_assets
+
+    labels = shipped.read.parquet(f"{sf}/labels.parquet")
+    bpe = lambda d: digests(d, _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN)
+    from lingsum.llm import hpylm, langid, mixing, neardup, pii, sharding, toxicity
+
+    return {
+        "language": lambda d: langid.identify(d, langid.fit(d, key=F.col("doc_id")), ["doc_id"]),
+        "near copies": neardup.near_duplicates, "personal data": pii.digest, "masking": pii.mask,
+        "language model": hpylm.score_documents, "shards": sharding.place, "mixing": mixing.mix_digest, "mixed rows": mixing.mix,
+        "bpe": bpe, "toxicity": lambda d: toxicity.score(d, toxicity.fit(d, labels), ["doc_id"]),
+    }
+
+
+@pytest.mark.parametrize("kind", ["nulls and repeats", "clashing columns", "empty"])
+def test_every_operator_on(kind, shipped, sf):
+    rows = [(i % 9 if i % 4 else None, None if i % 7 == 0 else f"some words {i % 5} here call +49 30 1234567", None if i % 6 == 0 else "en", "s" if i % 5 else None) for i in range(60)]
+    df = shipped.createDataFrame(rows, "doc_id long, text string, lang string, source string")
+    if kind == "clashing columns":
+        df = df.withColumns({c: F.lit(1) for c in CLASHING})
+    if kind == "empty":
+        df = df.limit(0)
+    df = df.persist()
+    n = df.count()
+    for name, f in operators(shipped, sf).items():
+        out = f(df)
+        got = out.count()
+        if name in ("masking", "mixed rows"):
+            assert out.columns == df.columns, name
+        assert (got <= 2 * n) if name == "mixed rows" else got == n, name
+    df.unpersist()
+
+
+def test_copies_are_mixed_one_by_one(shipped):
+    rows = [(1, "a b c", "x")] * 1000 + [(2, "one two three four", "x"), (3, "k " * 50, "y")]
+    got = mixing.mix_digest(shipped.createDataFrame(rows, "doc_id long, text string, source string").repartition(7)).collect()
+    x = [r for r in got if r.doc_id < 3]
+    assert abs(sum(r.taken for r in x) - x[0].target) <= 3 and max(r.taken // r.size for r in x) == 2
+
+
+def test_language_against_brute_force():
+    """Code lengths of a text from plain dictionaries of contexts."""
+    from lingsum.llm.langid import ContextTrees
+
+    samples = {"a": ["abab abba", "babab"], "b": ["cddc cdcd", "dcdc"]}
+    trees = ContextTrees(samples, min_context=1)
+    for text in ("abba", "cab", "dz", ""):
+        got = trees.code_lengths(pa.array([text]))[0]
+        for at, lang in enumerate(trees.langs):
+            seen = collections.defaultdict(collections.Counter)
+            for x in samples[lang]:
+                for i, ch in enumerate(x):
+                    for k in range(4):
+                        seen[tuple(("^^^" + x)[i + 3 - k : i + 3])][ch] += 1
+            bits = 0.0
+            for i, ch in enumerate(text):
+                p = 1.0 / 256
+                for k in range(4):
+                    here = seen.get(tuple(("^^^" + text)[i + 3 - k : i + 3]))
+                    if here:
+                        total, kinds = sum(here.values()), len(here)
+                        p = here[ch] / (total + kinds) if here[ch] else kinds / (total + kinds) * p
+                bits -= math.log2(p)
+            assert got[at] == pytest.approx(bits, rel=1e-5), (lang, text)
+
+
+def test_boosted_trees_against_brute_force():
+    """The first tree's root cut against all cuts of all features, and scores against a walk down the trees."""
+    from lingsum.llm.toxicity import boost
+
+    rng = np.random.default_rng(0)
+    x = rng.integers(0, 6, (200, 3)).astype(float)
+    y = ((x[:, 1] > 3) ^ (rng.random(200) < 0.1)).astype(float)
+    forest = boost(x, y, rounds=3, depth=2)
+    p = y.mean()
+    best = max(((lambda l, r: (l[0] ** 2 / (l[1] + 1) + r[0] ** 2 / (r[1] + 1), j, c))(*[((y[m] - p).sum(), p * (1 - p) * m.sum()) for m in (x[:, j] < c, x[:, j] >= c)]) for j in range(3) for c in range(1, 6)))
+    feature, cut, _ = forest.trees[0]
+    assert (feature[0], forest.edges[feature[0]][cut[0]]) == (best[1], best[2])
+    for row, raw in zip(x, forest.raw(x), strict=True):
+        score = forest.base
+        for feature, cut, value in forest.trees:
+            at = 0
+            for _ in range(2):
+                at = 2 * at + 1 + (np.searchsorted(forest.edges[feature[at]], row[feature[at]], side="right") > cut[at])
+            score += value[at]
+        assert raw == pytest.approx(score)
+
+
+def test_huge_and_repeated_vectors(shipped):
+    from lingsum.llm.vectors import exact_top, nearest
+
+    rows = [(i % 4, [float(i), 1e200 if i == 5 else 1.0]) for i in range(12)]
+    df = shipped.createDataFrame(rows, "vec_id long, embedding array<double>")
+    assert exact_top(df, every=2, k=3).groupBy("query_id", "rank").count().where("count <> 3").isEmpty()  # three rows of each id, none its own
+    assert exact_top(df, every=2, k=3).count() == 18
+    assert nearest(df, every=2, k=4).count() == 24
