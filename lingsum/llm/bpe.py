@@ -25,9 +25,9 @@ from pyspark.sql import DataFrame
 
 from lingsum.llm.common import by_bytes, lean
 
-#: Remembered pieces per worker, and the longest piece remembered.
-MEMO_PIECES, MEMO_BYTES = 200_000, 64
-MEMO_PAIRS = 300_000
+#: Remembered pieces per worker (in each of two generations), and the longest piece remembered; remembered pairs.
+MEMO_PIECES, MEMO_BYTES = 300_000, 64
+MEMO_PAIRS = 600_000
 #: Stands for the place before the first token.
 FIRST = 1 << 31
 
@@ -189,8 +189,13 @@ class Codec(dict):
         super().__init__()
         self.vocabulary = Vocabulary(ranks)
         self.split = regex.compile(pattern).findall
+        self.older: dict[str, str] = {}
 
     def __missing__(self, piece: str) -> str:
+        out = self.older.get(piece)
+        if out is not None:  # pieces that come again outlive the others
+            self._keep(piece, out)
+            return out
         data, v = piece.encode("utf-8"), self.vocabulary
         whole = v.ranks.get(data)
         if whole is not None:  # as the library does: a piece that is a token is that token
@@ -200,11 +205,15 @@ class Codec(dict):
             v.fill(data, last, len(data))
             out = ",".join(map(str, v.walk(last)))
         if len(data) <= MEMO_BYTES:
-            if len(self) >= MEMO_PIECES:
-                self.clear()
-            self[piece] = out
+            self._keep(piece, out)
         return out
 
+    def _keep(self, piece: str, out: str) -> None:
+        if len(self) >= MEMO_PIECES:
+            self.older = dict(self)
+            self.clear()
+        self[piece] = out
+
     def encode_text(self, text: str) -> str:
         """The ids in decimal, joined by commas."""
         return ",".join(map(self.__getitem__, self.split(text)))
