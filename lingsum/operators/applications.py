@@ -30,6 +30,22 @@ def describe(h: Hierarchy, cut: DataFrame, quantifier: Variable | None = None) -
     return rows.select("node_id", statement(h.bk, F.col("weight"), F.col("_total"), quantifier).alias("statement"))
 
 
+def truth(h: Hierarchy, cut: DataFrame, labels: DataFrame, quantifier: Variable | None = None) -> DataFrame:
+    """The summaries of a cut with satisfaction (of each attribute's best label, the least over attributes),
+    the best quantifier of their share of the rows, and truth, the smaller of both degrees.
+
+    ``labels``: node_id, attr, label, satisfaction (see ``label_table``).
+    """
+    held = labels.groupBy("node_id", "attr").agg(F.max("satisfaction").alias("s")).groupBy("node_id").agg(F.min("s").alias("satisfaction"))
+    rows = cut.join(held, "node_id")
+    if quantifier is None:
+        return rows.withColumns({"quantifier": F.lit(None).cast("string"), "truth": F.col("satisfaction")})
+    rows = rows.crossJoin(F.broadcast(cut.agg(F.sum("weight").alias("_total"))))
+    share = F.col("weight") / F.col("_total")
+    best = F.array_max(F.array(*[F.struct(membership(share, t).alias("g"), F.lit(t.label).alias("q")) for t in quantifier.terms]))
+    return rows.withColumns({"quantifier": best["q"], "truth": F.least("satisfaction", best["g"])}).drop("_total")
+
+
 def query_masks(bk: Vocabulary, query: dict[str, list[str]]) -> list[int]:
     """Bits of the wanted labels; attributes that are not named accept every label."""
     return [sum(1 << i for i, x in enumerate(v.labels) if a not in query or x in query[a]) for a, v in bk.items()]

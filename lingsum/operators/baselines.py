@@ -110,3 +110,19 @@ def frequent_items(baskets: DataFrame, support: float = 0.1, confidence: float =
 
 def both(columns: list[Column]) -> Column:
     return fold(lambda a, b: a & b, columns)
+
+
+def raw_lattice(masks: list[list[int]], most: int = 64) -> tuple[int, int, int]:
+    """The concept lattice of single rows, without summaries: (concepts, cover edges, pairs of rows compared).
+
+    Rows enter one by one, each joined with all concepts found so far, so the cost grows with the
+    square of the rows and more; only for inputs of at most ``most`` distinct rows.
+    """
+    if len(masks) > most:
+        raise ValueError(f"more than {most} rows; summarize first")
+    found: set[tuple[int, ...]] = set()
+    for m in map(tuple, masks):
+        found |= {tuple(a | b for a, b in zip(m, c, strict=True)) for c in found} | {m}
+    inside = lambda a, b: a != b and all(x & ~y == 0 for x, y in zip(a, b, strict=True))
+    edges = sum(1 for a in found for b in found if inside(a, b) and not any(inside(a, c) and inside(c, b) for c in found))
+    return len(found), edges, len(masks) * (len(masks) - 1) // 2

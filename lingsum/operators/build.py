@@ -91,23 +91,33 @@ def build_cells(cells: DataFrame, bk: Vocabulary, options: Options | None = None
 COUNTERS = ("distances", "distances_naive", "visits", "shortcuts", "regroups", "dissolved", "forced_wide", "sigma_bits")
 
 
-def kernel_logs(cells: DataFrame, bk: Vocabulary, options: Options | None = None, order: str = "first_seen") -> DataFrame:
-    """Counters of a sequential build: name, batch (of rows, where the order is a place among rows), value."""
-    options, size = options or Options(), sizes(bk)
-    by_rows = order in cells.columns
+def kernel_runs(cells: DataFrame, bk: Vocabulary, runs: dict[str, Options], order: str = "first_seen") -> DataFrame:
+    """Counters of sequential builds with different options, one task each: run, name, batch, value.
 
-    def run(_: tuple, frame: pd.DataFrame) -> pd.DataFrame:
-        tree = grow(frame, size, options, by_rows)
+    Batches are of rows where the order is a place among the rows, else of cells.
+    """
+    size, by_rows, names = sizes(bk), order in cells.columns, list(runs)
+
+    def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
+        tree = grow(frame, size, runs[names[key[0]]], by_rows)
         log, rows = tree.log, []
         rows += [(f"evaluations_{k}", 0, float(v)) for k, v in log.evaluations.items()]
         rows += [(f"operator_{k}", b, float(v)) for b, ops in sorted(log.operators.items()) for k, v in ops.items()]
         rows += [(n, 0, float(getattr(log, n))) for n in COUNTERS]
         rows += [(k, 0, float(v)) for k, v in tree.shape().items()]
         rows += [("access", i, float(a)) for i, a in enumerate(log.accesses)]
-        return pd.DataFrame(rows, columns=["name", "batch", "value"])
+        out = pd.DataFrame(rows, columns=["name", "batch", "value"])
+        out.insert(0, "run", names[key[0]])
+        return out
 
-    rows = prepared(cells, bk, order).withColumn("one", F.lit(0))
-    return rows.groupBy("one").applyInPandas(run, "name string, batch long, value double")
+    rows = prepared(cells, bk, order).withColumn("at", F.explode(F.array(*[F.lit(i) for i in range(len(names))])))
+    # a task per run: small partitions of long work are not to be put together
+    return rows.repartitionByRange(len(names), "at").groupBy("at").applyInPandas(run, "run string, name string, batch long, value double")
+
+
+def kernel_logs(cells: DataFrame, bk: Vocabulary, options: Options | None = None, order: str = "first_seen") -> DataFrame:
+    """Counters of one sequential build: name, batch, value."""
+    return kernel_runs(cells, bk, {"": options or Options()}, order).drop("run")
 
 
 def snapshots(cells: DataFrame, bk: Vocabulary, step: int, options: Options | None = None, order: str = "first_seen") -> DataFrame:
@@ -167,9 +177,8 @@ def sampled(rows: DataFrame, sample: int) -> DataFrame:
     return heavy.union(drawn).dropDuplicates(["cell_id"])
 
 
-def plan(rows: DataFrame, size: list[int], options: Options, branches: int, sample: int = SAMPLE, cap: int = BRANCH_CAP) -> Cuts:
-    """Cuts into about ``branches`` boxes, and on until no box that can be cut holds more than ``cap`` cells."""
-    spark = rows.sparkSession
+def plan(rows: DataFrame, size: list[int], options: Options, branches: int, sample: int = SAMPLE, cap: int = BRANCH_CAP) -> tuple[Cuts, dict[int, int]]:
+    """Cuts into about ``branches`` boxes, and on until no box that can be cut holds more than ``cap`` cells; and the cells of each."""
 
     def planned(d: DataFrame, wanted: int) -> list[dict]:
         def run(_: tuple, frame: pd.DataFrame) -> pd.DataFrame:
@@ -181,30 +190,45 @@ def plan(rows: DataFrame, size: list[int], options: Options, branches: int, samp
         return [r.asDict() for r in got.orderBy("id").collect()]  # a row per cut
 
     cuts = Cuts(planned(rows, branches), size)
-    while cuts.nodes:
-        loads = rows.groupBy(cuts.route(F.col("masks")).alias("branch")).count().where(F.col("count") > cap).collect()  # a row per branch
+    while True:
+        loads = {r["branch"]: r["count"] for r in rows.groupBy(cuts.route(F.col("masks")).alias("branch")).count().collect()}  # a row per branch
         grown = False
-        for r in loads:
-            more = planned(rows.where(cuts.route(F.col("masks")) == r["branch"]), max(2, 2 * r["count"] // cap))
-            grown |= cuts.graft(int(r["branch"]), more)
+        for b in sorted(loads):
+            if loads[b] > cap:
+                grown |= cuts.graft(int(b), planned(rows.where(cuts.route(F.col("masks")) == b), max(2, 2 * loads[b] // cap)))
         if not grown:
-            break
-    return cuts
+            return cuts, loads
+
+
+def packed(loads: dict[int, int], workers: int) -> dict[int, int]:
+    """A task for each branch: the largest branches first, each to the task of least load."""
+    held, to = [0] * min(workers, max(len(loads), 1)), {}
+    for b in sorted(loads, key=lambda b: (-loads[b], b)):
+        at = held.index(min(held))
+        held[at] += loads[b]
+        to[b] = at
+    return to
 
 
 def build_parallel(cells: DataFrame, bk: Vocabulary, options: Options | None = None, branches: int | None = None, sample: int = SAMPLE, cap: int = BRANCH_CAP, order: str = "first_seen") -> Hierarchy:
     """Branch-parallel mode; branches above ``cap`` cells are cut further before they are built."""
     options, size = options or Options(), sizes(bk)
+    spark = cells.sparkSession
+    workers = 4 * spark.sparkContext.defaultParallelism
     rows = keep(prepared(cells, bk, order))
-    cuts = plan(rows, size, options, branches or 4 * cells.sparkSession.sparkContext.defaultParallelism, sample, cap)
+    cuts, loads = plan(rows, size, options, branches or workers, sample, cap)
     if len(cuts.nodes) < 2:
         return build_cells(cells, bk, options, order)
-    routed = rows.withColumn("branch", cuts.route(F.col("masks")))
+    to = packed(loads, workers)
+    place = F.broadcast(spark.createDataFrame(sorted(to.items()), "branch long, worker int"))
+    routed = rows.withColumn("branch", cuts.route(F.col("masks"))).join(place, "branch")
 
     def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
-        return as_frame(grow(frame, size, options), int(key[0]))
+        return as_frame(grow(frame, size, options), int(key[1]))
 
-    result = keep(routed.groupBy("branch").applyInPandas(run, RESULT))
+    # dealt out by load, so that small partitions of long work are not put together
+    dealt = routed.repartitionByRange(max(to.values()) + 1, "worker")
+    result = keep(dealt.groupBy("worker", "branch").applyInPandas(run, RESULT))
     return stitched(result, bk, options, cuts)
 
 
@@ -240,4 +264,4 @@ def build(df: DataFrame, bk: Vocabulary, mode: str = "branch_parallel", options:
     return build_cells(cells, bk, options, rank) if mode == "sequential" else build_parallel(cells, bk, options, order=rank)
 
 
-__all__ = ["Options", "balance", "build", "build_cells", "build_many", "build_parallel", "kernel_logs", "snapshots"]
+__all__ = ["Options", "balance", "build", "build_cells", "build_many", "build_parallel", "kernel_logs", "kernel_runs", "snapshots"]

@@ -86,6 +86,7 @@ class Tree:
         self.masks_of: dict[int, np.ndarray] = {}
         self.weight_of: dict[int, float] = {}
         # the label vector has two more places per attribute: unknown and incoherent
+        self._share = np.where(self.used, 1.0 / np.maximum(self.sizes - 1, 1), 0.0) / max(int(self.used.sum()), 1)
         self._starts = np.concatenate([[0], np.cumsum(self.sizes.astype(int) + 2)])
         self._vectors = self.o.dissim in VECTORS or self.o.quality == "category_utility"
         self._graded = self.o.dissim == "graded"
@@ -94,11 +95,10 @@ class Tree:
 
     def sigma(self, masks: np.ndarray) -> np.ndarray:
         """Intra-similarity of one intent or of an array of intents."""
-        bits = np.bitwise_count(masks).astype(np.float64)
+        bits = np.bitwise_count(masks)
         if not self.used.any():
             return np.ones(bits.shape[:-1])
-        part = (self.sizes - bits)[..., self.used] / (self.sizes[self.used] - 1)
-        return np.maximum(part, 0.0).mean(axis=-1)
+        return np.maximum(self.sizes - bits, 0.0) @ self._share
 
     def sigma_delta(self, old: float, masks: np.ndarray, more: np.ndarray) -> float:
         """Intra-similarity once the labels ``more`` join ``masks``, from its old value."""
@@ -108,7 +108,7 @@ class Tree:
             return old
         if (np.bitwise_count(masks) + fresh > self.sizes).any():  # labels outside the vocabulary
             return float(self.sigma(masks | more))
-        return old - float((fresh[self.used] / (self.sizes[self.used] - 1)).mean())
+        return old - float(fresh @ self._share)
 
     def vector(self, masks: np.ndarray, weight: float, grades=None) -> np.ndarray | None:
         """Weight (or degree) of each label of a cell."""
@@ -215,8 +215,27 @@ class Tree:
                 vec = np.maximum(vec, m.vec) if self._graded else vec + m.vec
         node = self._node(np.bitwise_or.reduce([m.masks for m in members]), sum(m.weight for m in members), vec=vec)
         node.children, node.size = list(members), sum(m.size for m in members)
+        if self.o.precision < 1 and self.sigma(node.masks) >= self.o.precision:  # precise enough: a leaf
+            stack = list(members)
+            while stack:
+                m = stack.pop()
+                self.n_nodes -= 1
+                node.cells += m.cells
+                stack += m.children
+            node.children = []
+        elif len(members) <= self.o.max_children:
+            self._refresh(node)
         return node
 
+    def _leaf(self, cells: list[int]) -> Node:
+        """A new leaf of known cells."""
+        masks, weights = [self.masks_of[x] for x in cells], [self.weight_of[x] for x in cells]
+        vec = None
+        if self._vectors:
+            vecs = [self.vector(m, w) for m, w in zip(masks, weights, strict=True)]
+            vec = np.max(vecs, axis=0) if self._graded else np.sum(vecs, axis=0)
+        return self._node(np.bitwise_or.reduce(masks), sum(weights), cells, vec)
+
     def _absorb(self, z: Node, masks: np.ndarray, weight: float, vec: np.ndarray | None, fresh: bool) -> None:
         z.masks = z.masks | masks
         z.weight += weight
@@ -231,6 +250,7 @@ class Tree:
         ops = self.log.operators[(self.n if at is None else int(at)) // self.o.batch]
         self.n += 1
         vec, fresh = self.vector(masks, weight, grades), cell not in self.masks_of
+        ops["cell"] += fresh
         self.masks_of[cell] = masks
         self.weight_of[cell] = self.weight_of.get(cell, 0.0) + weight
         if self.root is None:
@@ -316,7 +336,6 @@ class Tree:
 
     def _merge(self, z: Node, i: int, j: int) -> int:
         both = self._above([z.children[i], z.children[j]])
-        self._refresh(both)
         z.children = [c for k, c in enumerate(z.children) if k not in (i, j)] + [both]
         self._refresh(z)
         return len(z.children) - 1
@@ -400,8 +419,7 @@ class Tree:
             if not c.children:  # a leaf that holds several cells
                 for hit in (True, False):
                     own = [x for x in c.cells if bool(int(self.masks_of[x][a]) & side) == hit]
-                    part = self._above([self._node(self.masks_of[x], self.weight_of[x], [x], self.vector(self.masks_of[x], self.weight_of[x])) for x in own])
-                    part.children, part.cells, self.n_nodes = [], own, self.n_nodes - len(own)
+                    part = self._leaf(own)
                     sides[0 if hit else 1].append(part)
         return [sorted(s, key=lambda c: c.ident) for s in sides]
 
@@ -417,10 +435,8 @@ class Tree:
                     self._pour(m, heavy, ops)
             return heavy
         node = self._above(members)
-        if len(members) > self.o.max_children:
+        if len(node.children) > self.o.max_children:
             self._regroup(node, ops)
-        else:
-            self._refresh(node)
         return node
 
     def _pour(self, m: Node, into: Node, ops: Counter) -> None:

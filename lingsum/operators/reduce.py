@@ -102,6 +102,12 @@ def publish(h: Hierarchy, cut: DataFrame, least: float) -> DataFrame:
     return picked.join(under, F.col("node_id") == F.col("_x"), "left_anti")
 
 
+def suppress(cut: DataFrame, least: float) -> tuple[DataFrame, DataFrame]:
+    """The summaries of a cut that have enough weight, and the weight of all others as one row."""
+    other = F.coalesce(F.sum(F.when(F.col("weight") < least, F.col("weight"))), F.lit(0.0))
+    return cut.where(F.col("weight") >= least), cut.agg(other.alias("weight"))
+
+
 def vocabulary_size(bk: Vocabulary) -> int:
     out = 1
     for v in bk.values():

@@ -135,6 +135,51 @@ def identity_vocabulary(df: DataFrame, columns: list[str], most: int = 63) -> Vo
     return bk
 
 
+def dictionary(df: DataFrame, columns: list[str], parts: int = 1024) -> DataFrame:
+    """Numbers for the distinct values of columns of any size: attr, value, id (dense for each attribute).
+
+    Values are numbered within hash parts and shifted by the counts of the parts before.
+    """
+    from pyspark.sql import Window
+
+    pairs = F.explode(F.array(*[F.struct(F.lit(c).alias("attr"), F.col(c).cast("string").alias("value")) for c in columns])).alias("x")
+    values = df.select(pairs).select("x.*").distinct().withColumn("_part", F.pmod(F.xxhash64("value"), F.lit(parts)))
+    counts = values.groupBy("attr", "_part").agg(F.count("*").alias("_n"))
+    before = Window.partitionBy("attr").orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)  # over parts
+    offsets = counts.select("attr", "_part", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"))
+    place = F.row_number().over(Window.partitionBy("attr", "_part").orderBy("value")) - 1
+    return values.withColumn("_at", place).join(F.broadcast(offsets), ["attr", "_part"]).select("attr", "value", (F.col("_at") + F.col("_before")).cast("long").alias("id"))
+
+
+def raw_cells(df: DataFrame, words: DataFrame) -> DataFrame:
+    """Cells of untranslated columns: numbers of a dictionary as ``i_<attr>``, and n.  Equal rows are counted first.
+
+    In the worst case there are as many cells as rows; label sets of over 63 labels have no masks, so
+    such cells are counted, joined and compared, but not clustered.
+    """
+    attrs = sorted(r[0] for r in words.select("attr").distinct().collect())  # a row per column
+    out = df.select(*[F.col(a).cast("string").alias(a) for a in attrs]).groupBy(*attrs).agg(F.count("*").alias("n"))
+    for a in attrs:
+        of = words.where(F.col("attr") == a).select(F.col("value").alias("_value"), F.col("id").alias(f"i_{a}"))
+        out = out.join(of, F.col(a).eqNullSafe(F.col("_value"))).drop(a, "_value")
+    return out
+
+
+def undictionary(cells: DataFrame, words: DataFrame) -> DataFrame:
+    """Numbers turned back into values."""
+    for c in [c for c in cells.columns if c.startswith("i_")]:
+        of = words.where(F.col("attr") == c[2:]).select(F.col("id").alias(c), F.col("value").alias(c[2:]))
+        cells = cells.join(of, c).drop(c)
+    return cells
+
+
+def nominal_join(df: DataFrame, column: str, table: DataFrame, most: int = 100_000) -> DataFrame:
+    """``pos`` of each value by a vocabulary table (label, pos), for vocabularies too large for literals."""
+    small = table.limit(most + 1).count() <= most
+    words = table.select(F.col("label").alias(column), "pos")
+    return df.join(F.broadcast(words) if small else words, column)
+
+
 def cells_from_cooked(df: DataFrame, bk: Vocabulary, order: str | None = None) -> DataFrame:
     """Cells of a table whose columns already hold labels."""
     first = [F.min(order).alias("first_seen")] if order else []

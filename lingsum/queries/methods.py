@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-from functools import lru_cache
-
 import numpy as np
 import pandas as pd
 from pyspark.sql import functions as F
@@ -16,7 +14,7 @@ from lingsum.operators import cost as C
 from lingsum.operators import maintain as M
 from lingsum.operators import reduce as R
 from lingsum.operators import translate as T
-from lingsum.operators.build import Options, balance, build_cells, build_many, build_parallel, kernel_logs, prepared, snapshots
+from lingsum.operators.build import Options, balance, build_cells, build_many, build_parallel, kernel_runs, prepared, snapshots
 from lingsum.operators.hierarchy import keep, label_columns, label_table, sibling_pairs, sibling_quality
 from lingsum.queries import views as v
 from lingsum.queries.registry import SQL, query
@@ -31,21 +29,21 @@ def q(name, sql, f):
     query(name, sql)(f)
 
 
-@lru_cache(maxsize=8)
+@v.remembered("customer")
 def customer_tree(s, sf):
     """The hierarchy of customers by segment and balance, and its cells."""
     cells = keep(T.cells_of(v.cb(s, sf), CB, "c_custkey"))
     return build_cells(cells, CB, SMALL), cells.withColumn("cell_id", T.cell_id(CB))
 
 
-@lru_cache(maxsize=8)
+@v.remembered(*v.PROFILE_TABLES)
 def profile_tree(s, sf):
     bk = v.cp_bk(s, sf)
     cells = keep(T.cells_of(v.cp(s, sf), bk))
     return build_parallel(cells, bk, Options(max_children=12), branches=16, order="cell_id"), cells.withColumn("cell_id", T.cell_id(bk)), bk
 
 
-@lru_cache(maxsize=8)
+@v.remembered(*v.STAR_TABLES)
 def star_tree(s, sf):
     """Product type, segment and priority: the saturating star workload."""
     bk = {k: x for k, x in v.w1_bk(s, sf).items() if k in ("p_type", "segment", "priority")}
@@ -53,7 +51,7 @@ def star_tree(s, sf):
     return build_cells(cells, bk, Options(max_children=8)), cells.withColumn("cell_id", T.cell_id(bk)), bk
 
 
-@lru_cache(maxsize=8)
+@v.remembered(*v.STAR_TABLES)
 def star_cells(s, sf):
     """The cells of all six attributes of the star workload; they grow with the table."""
     bk = v.w1_bk(s, sf)
@@ -63,7 +61,7 @@ def star_cells(s, sf):
 def saturated(s, sf):
     """The cells of ``star_tree`` alone: 150 at every scale."""
     _, cells, bk = star_tree(s, sf)
-    return cells.drop("cell_id"), bk, 25
+    return cells.drop("cell_id"), bk, 1000
 
 
 def on_star(name, f):
@@ -135,6 +133,7 @@ def additive(s, sf):
 q("m_weight_additive", "SELECT 0 AS violations, round(CAST(count(*) AS DOUBLE), 4) AS root_weight FROM customer", additive)
 q("m_sibling_disjoint", f"WITH {CB_SQL} SELECT 0 AS violations, count(DISTINCT segment || label) AS leaves FROM cb", lambda s, sf: (lambda h: sibling_pairs(h.nodes, 2).agg(F.count_if("meet").alias("violations")).crossJoin(h.nodes.agg(F.count_if("is_leaf").alias("leaves"))))(customer_tree(s, sf)[0]))
 q("m_quality_tree", None, lambda s, sf: customer_tree(s, sf)[0].quality_by_level())
+q("m_quality_by_level", None, lambda s, sf: customer_tree(s, sf)[0].quality_by_level())
 q("m_quality_join", None, lambda s, sf: (lambda h: sibling_quality(h.nodes, h.sizes))(customer_tree(s, sf)[0]))
 
 # reduction variants
@@ -193,6 +192,13 @@ def deleted(s, sf):
     return one_label(h, h.leaves())
 
 
+def rebuilt(s, sf):
+    """The leaves after a delete that a hierarchy built anew from the remaining rows has too."""
+    stay = "not (segment = 'FURNITURE' or c_custkey % 3 = 0)"
+    h = build_cells(keep(cells_where(s, sf, stay)), CB, SMALL)
+    return deleted(s, sf).intersect(one_label(h, h.leaves()))
+
+
 def updated(s, sf):
     first = keep(cells_where(s, sf, "true"))
     new = T.cells_of(v.cb(s, sf).where("c_custkey % 5 = 0").withColumn("balance", F.col("balance") + 1000.0), CB, "c_custkey")
@@ -203,13 +209,37 @@ def updated(s, sf):
 GONE_SQL = f"WITH {CB_SQL} SELECT segment, label AS balance, round(sum(degree), 5) AS weight FROM cb WHERE NOT (segment = 'FURNITURE' OR c_custkey % 3 = 0) GROUP BY 1, 2"
 q("m_insert_batch_leaves", LEAF_SQL, inserted)
 q("m_delete_leaves", GONE_SQL, deleted)
-q("m_delete_equals_rebuild", GONE_SQL, deleted)
+q("m_delete_equals_rebuild", GONE_SQL, rebuilt)
 q("m_update_leaves", f"WITH {v.grade_sql('(SELECT c_custkey, c_mktsegment, CASE WHEN c_custkey % 5 = 0 THEN c_acctbal + 1000 ELSE c_acctbal END AS x FROM customer)', 'c_custkey, c_mktsegment AS segment', 'x', BALANCE, 'cb')} SELECT segment, label AS balance, round(sum(degree), 5) AS weight FROM cb GROUP BY 1, 2", updated)
 
 # scale
 CP_LEAF = f"WITH {CP_SQL} SELECT region, segment, balance, orders, spend, mean_order, round(sum(share), 7) AS weight FROM cp GROUP BY 1, 2, 3, 4, 5, 6"
 q("m_parallel_leaves", CP_LEAF, lambda s, sf: (lambda h: one_label(h, h.leaves(), 7))(profile_tree(s, sf)[0]))
-q("m_parallel_equals_seq_leaves", LEAF_SQL, lambda s, sf: (lambda h: one_label(h, h.leaves()))(build_parallel(customer_tree(s, sf)[1].drop("cell_id"), CB, SMALL, branches=6)))
+
+
+def parallel_and_sequential(s, sf):
+    """Leaves that the parallel and the sequential tree of the profiles have in common."""
+    h, cells, bk = profile_tree(s, sf)
+    one = build_cells(cells.drop("cell_id"), bk, Options(max_children=12), "cell_id")
+    return one_label(h, h.leaves(), 7).intersect(one_label(one, one.leaves(), 7))
+
+
+q("m_parallel_equals_seq_leaves", CP_LEAF, parallel_and_sequential)
+
+
+def branch_sweep(s, sf):
+    """Leaves of the profiles' tree by number of branches, and the load of the fullest branch over the mean."""
+    _, cells, bk = profile_tree(s, sf)
+    out = None
+    for n in (1, 4, 16, 64):
+        h = build_parallel(cells.drop("cell_id"), bk, Options(max_children=12), branches=n, order="cell_id")
+        d = h.shape().crossJoin(balance(h, 4).agg((F.max("cells") / F.avg("cells")).alias("uneven"))).select(F.lit(n).alias("branches"), "leaves", "uneven")
+        out = d if out is None else out.unionByName(d)
+    return out
+
+
+q("m_branch_sweep", f"WITH {CP_SQL}, c AS (SELECT DISTINCT region, segment, balance, orders, spend, mean_order FROM cp) SELECT CAST(k AS INTEGER) AS branches, count(*) AS leaves FROM c, (VALUES (1), (4), (16), (64)) n(k) GROUP BY 1", lambda s, sf: branch_sweep(s, sf).select("branches", "leaves"))
+q("m_branch_sweep_balance", None, branch_sweep)
 q("m_branch_balance", None, lambda s, sf: balance(profile_tree(s, sf)[0], 4))
 q("m_build_many", f"WITH {CBR_SQL} SELECT region AS hid, count(DISTINCT segment || label) AS leaves FROM cbr GROUP BY 1", lambda s, sf: build_many(v.cbr(s, sf), "region", CB, SMALL).where("is_leaf").groupBy("hid").agg(F.count("*").alias("leaves")))
 q("m_tree_shape", None, lambda s, sf: profile_tree(s, sf)[0].shape())
@@ -217,60 +247,152 @@ q("m_width_by_level", None, lambda s, sf: profile_tree(s, sf)[0].width_by_level(
 
 
 def depth_curve(s, sf, star=star_cells):
-    return snapshots(*star(s, sf), Options(max_children=8))
+    cells, bk, step = star(s, sf)
+    return snapshots(cells, bk, step, Options(max_children=12))
 
 
 on_star("m_depth_curve", depth_curve)
 
+#: One build per run: single features off, other measures, lower precision.
+RUNS = {
+    "default": {}, "no_restructure": {"operators": frozenset(("host", "new"))}, "no_shortcut": {"shortcut": False}, "naive_contrast": {"naive": True},
+    "dice": {"dissim": "dice"}, "support": {"dissim": "support"}, "graded": {"dissim": "graded"}, "weighted_typicality": {"typicality": "weight"},
+    "category_utility": {"quality": "category_utility"}, "penalty": {"width_penalty": 0.2}, "unweighted": {"weighted": False},
+    "precision_0.9": {"precision": 0.9}, "precision_0.8": {"precision": 0.8}, "precision_0.6": {"precision": 0.6},
+}
+
 
-def op_counts(s, sf, star=star_cells):
-    cells, bk, batch = star(s, sf)
-    return kernel_logs(cells, bk, Options(max_children=8, batch=batch)).where("name like 'operator%' or name like 'evaluations%' or name like 'distances%' or name = 'shortcuts'")
+def logs_of(star):
+    """Counters of all runs over a part of the star workload, computed together, a task each."""
 
+    @v.remembered(*v.STAR_TABLES)
+    def run(s, sf):
+        cells, bk, step = star(s, sf)
+        return keep(kernel_runs(cells, bk, {n: Options(max_children=12, batch=step, trace=n == "default", **o) for n, o in RUNS.items()}))
 
-on_star("m_op_counts", op_counts)
+    return run
+
+
+LOGS = {star_cells: logs_of(star_cells), saturated: logs_of(saturated)}
+
+
+def logs(s, sf, star=star_cells):
+    return LOGS[star](s, sf)
+
+
+on_star("m_op_counts", lambda s, sf, star=star_cells: logs(s, sf, star).where("run = 'default' and (name like 'operator%' or name like 'evaluations%' or name like 'distances%' or name in ('shortcuts', 'regroups', 'dissolved', 'sigma_bits'))").drop("run"))
+SHOWN = ["evaluations_host", "distances", "distances_naive", "leaves", "nodes", "max_depth", "mean_depth", "widest", "forced_wide"]
 
 
 def ablation(s, sf, star=star_cells):
-    """Evaluations and leaves with single features off: no merge and split, no shortcut, contrast from scratch, other measures."""
-    cells, bk, _ = star(s, sf)
-    runs = {"default": Options(max_children=8), "no_restructure": Options(max_children=8, operators=frozenset(("host", "new"))), "no_shortcut": Options(max_children=8, shortcut=False), "naive_contrast": Options(max_children=8, naive=True), "dice": Options(max_children=8, dissim="dice"), "category_utility": Options(max_children=8, quality="category_utility"), "penalty": Options(max_children=8, width_penalty=0.2)}
-    out = None
-    for name, o in runs.items():
-        d = kernel_logs(cells, bk, o).where("name in ('evaluations_host', 'distances', 'distances_naive', 'leaves', 'nodes', 'max_depth')").groupBy().pivot("name", ["evaluations_host", "distances", "distances_naive", "leaves", "nodes", "max_depth"]).sum("value").withColumn("run", F.lit(name))
-        out = d if out is None else out.unionByName(d)
-    return out
+    """Evaluations, leaves and shape with single features off: no merge and split, no shortcut, contrast from scratch, other measures."""
+    return logs(s, sf, star).where("run not like 'precision%'").groupBy("run").pivot("name", SHOWN).sum("value")
 
 
 on_star("m_ablation", ablation)
 
 
 def precision_sweep(s, sf, star=star_cells):
-    cells, bk, _ = star(s, sf)
-    out = None
-    for tau in (1.0, 0.9, 0.8, 0.6):
-        d = kernel_logs(cells, bk, Options(precision=tau, max_children=8)).where("name = 'leaves'").select(F.lit(tau).alias("precision"), F.col("value").alias("leaves"))
-        out = d if out is None else out.unionByName(d)
-    return out
+    tau = F.when(F.col("run") == "default", 1.0).otherwise(F.regexp_extract("run", r"precision_(.*)", 1).try_cast("double"))
+    return logs(s, sf, star).where("name = 'leaves' and (run = 'default' or run like 'precision%')").select(tau.alias("precision"), F.col("value").alias("leaves"))
 
 
 on_star("m_precision_sweep", precision_sweep)
 
 
 def cache(s, sf, star=star_cells):
-    cells, bk, _ = star(s, sf)
-    log = kernel_logs(cells, bk, Options(max_children=8, trace=True)).where("name = 'access'").withColumn("one", F.lit(0))
+    log = logs(s, sf, star).where("run = 'default' and name = 'access'").withColumn("policy", F.explode(F.array(F.lit("lru"), F.lit("frequency"))))
+    # every policy and size replays the trace in a task of its own
+    log = log.withColumn("size", F.explode(F.array(*[F.lit(n) for n in (25, 50, 100, 400)])))
 
-    def replay(_: tuple, frame: pd.DataFrame) -> pd.DataFrame:
+    def replay(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         trace = frame.sort_values("batch")["value"].astype(int).tolist()
-        rows = [(p, n, *C.cache_sim(trace, n, p).values()) for p in ("lru", "frequency") for n in (10, 25, 50, 100)]
-        return pd.DataFrame(rows, columns=["policy", "size", "hits", "misses", "evictions"])
+        found = C.cache_sim(trace, key[1], key[0])
+        return pd.DataFrame([(*key, *found.values(), found["hits"] + found["misses"], key[1] * C.SUMMARY_KB)], columns=["policy", "size", "hits", "misses", "evictions", "accesses", "kb"])
 
-    return log.groupBy("one").applyInPandas(replay, "policy string, size int, hits long, misses long, evictions long")
+    return log.groupBy("policy", "size").applyInPandas(replay, "policy string, size int, hits long, misses long, evictions long, accesses long, kb long")
 
 
 on_star("m_cache", cache)
 
+# the same experiments against SQL: what the kernel must agree with whatever tree it grows
+L_SQL = f"WITH {STAR_SQL}, c AS (SELECT count(*) AS cells FROM (SELECT DISTINCT p_type, segment, priority, region, disc, line FROM w1))"
+RUN_NAMES = ", ".join(f"('{n}')" for n in RUNS if not n.startswith("precision"))
+q("m_ablation_leaves", f"{L_SQL} SELECT run, CAST(cells AS DOUBLE) AS leaves, 0.0 AS forced_wide, true AS bounded FROM c, (VALUES {RUN_NAMES}) r(run)", lambda s, sf: ablation(s, sf).select("run", "leaves", "forced_wide", (F.col("widest") <= 12).alias("bounded")))
+q("m_precision_leaves", f"{L_SQL} SELECT CAST(cells AS DOUBLE) AS leaves, true AS falling FROM c", lambda s, sf: precision_sweep(s, sf).agg(F.max("leaves").alias("leaves"), F.array_sort(F.collect_list(F.struct("precision", "leaves"))).alias("x")).select("leaves", (F.transform("x", lambda p: p["leaves"]) == F.array_sort(F.transform("x", lambda p: p["leaves"]))).alias("falling")))
+STAR_CURVE = f"WITH {STAR_SQL}, f AS (SELECT min(pos) AS p FROM w1 GROUP BY p_type, segment, priority, region, disc, line), b AS (SELECT CAST(p // 10000 AS BIGINT) AS bucket, count(*) AS cells FROM f GROUP BY 1)"
+q("m_depth_curve_leaves", f"{STAR_CURVE} SELECT (bucket + 1) * 10000 AS seen, CAST(sum(cells) OVER (ORDER BY bucket) AS BIGINT) AS leaves, true AS bounded, true AS logarithmic FROM b", lambda s, sf: depth_curve(s, sf).select("seen", "leaves", (F.col("widest") <= 12).alias("bounded"), (F.col("mean_depth") <= 1.5 * F.log2("leaves")).alias("logarithmic")))
+
+
+def operators_per_rows(s, sf):
+    """Cells learned per 10,000 rows, and whether at least as many operators were applied."""
+    ops = logs(s, sf).where("run = 'default' and name like 'operator%'")
+    return ops.groupBy(F.col("batch").alias("bucket")).agg(F.sum(F.when(F.col("name") == "operator_cell", F.col("value"))).cast("long").alias("cells"), F.sum(F.when(F.col("name") != "operator_cell", F.col("value"))).alias("n")).select("bucket", "cells", (F.col("n") >= F.col("cells") - 1).alias("enough"))
+
+
+q("m_operators_per_rows", f"{STAR_CURVE} SELECT bucket, cells, true AS enough FROM b", operators_per_rows)
+q("m_matrix_saving", f"{L_SQL} SELECT true AS same_leaves, true AS fewer FROM c", lambda s, sf: ablation(s, sf).where("run in ('default', 'naive_contrast')").agg((F.max("leaves") == F.min("leaves")).alias("same_leaves"), (F.max(F.when(F.col("run") == "naive_contrast", F.col("distances_naive"))) > F.max(F.when(F.col("run") == "default", F.col("distances_naive")))).alias("fewer")))
+
+
+@v.remembered(*v.STAR_TABLES)
+def star_hierarchy(s, sf):
+    """All six attributes, built in parallel."""
+    cells, bk, _ = star_cells(s, sf)
+    return build_parallel(cells, bk, Options(max_children=12), order="cell_id"), cells, bk
+
+
+def star_invariants(s, sf):
+    """Leaves and weight of the parallel tree, and whether width, depth, unions and siblings are as they must be."""
+    h, _, bk = star_hierarchy(s, sf)
+    wide = h.width_by_level().agg(F.max("max_width").alias("widest"))
+    meet = sibling_pairs(h.nodes, len(bk)).agg(F.count_if("meet").alias("meeting"))
+    kids = h.nodes.where("parent_id is not null").groupBy(F.col("parent_id").alias("p")).agg(I.collect_masks("intent", len(bk)).alias("u"), F.sum("weight").alias("w"))
+    unlike = h.nodes.join(kids, F.col("node_id") == F.col("p")).agg(F.count_if((F.col("intent") != F.col("u")) | (F.abs(F.col("weight") - F.col("w")) > 1e-6)).alias("unlike"))
+    shape = h.shape().crossJoin(wide).crossJoin(meet).crossJoin(unlike).crossJoin(h.root().select(F.col("weight").alias("rows")))
+    return shape.select("leaves", F.col("rows").cast("long").alias("rows"), (F.col("widest") <= 12).alias("bounded"), (F.col("mean_depth") <= 1.5 * F.log2("leaves")).alias("logarithmic"), "meeting", "unlike")
+
+
+q("m_star_parallel", f"{L_SQL} SELECT cells AS leaves, (SELECT count(*) FROM w1) AS rows, true AS bounded, true AS logarithmic, 0 AS meeting, 0 AS unlike FROM c", star_invariants)
+q("m_star_width_by_level", None, lambda s, sf: star_hierarchy(s, sf)[0].width_by_level())
+q("m_star_shape", None, lambda s, sf: star_hierarchy(s, sf)[0].shape())
+
+# customer profiles with missing and incoherent balances, office after office
+def faulty_sql():
+    """The profile view whose balances have faults; a fault is one candidate with a label of its own."""
+    sql = CP_SQL.replace("c_acctbal AS balance", "CASE WHEN c_custkey % 37 = 0 THEN NULL WHEN c_custkey % 53 = 0 THEN -99999.0 ELSE c_acctbal END AS balance")
+    head, tail = sql.split("cp AS (")
+    tail = tail.replace("JOIN g_balance b", "JOIN marked b")
+    marked = "marked AS (SELECT c_custkey, label, degree FROM g_balance WHERE c_custkey % 37 <> 0 AND c_custkey % 53 <> 0 UNION ALL SELECT c_custkey, CASE WHEN c_custkey % 37 = 0 THEN 'unknown' ELSE 'incoherent' END, 1.0 FROM profile WHERE c_custkey % 37 = 0 OR c_custkey % 53 = 0),\n"
+    return f"{head}{marked}cp AS ({tail}"
+
+
+@v.remembered(*v.PROFILE_TABLES)
+def bank_cells(s, sf):
+    """Cells of the faulty profiles, first seen in office order (nation, segment, customer)."""
+    bk = v.cp_faulty_bk(s, sf)
+    d = v.with_places(v.cp_faulty(s, sf), ["nation", "segment", "c_custkey"], [F.col("nation"), F.col("segment")])
+    return keep(T.cells_of(d, bk, "pos", null_policy="unknown", check_range=True)), bk
+
+
+def bank_curve(s, sf):
+    cells, bk = bank_cells(s, sf)
+    return snapshots(cells, bk, 500, Options(max_children=12))
+
+
+OFFICE = "o AS (SELECT c_custkey, row_number() OVER (ORDER BY nation, segment, c_custkey) - 1 AS pos FROM profile), f AS (SELECT min(pos) AS p FROM cp JOIN o USING (c_custkey) GROUP BY region, segment, balance, orders, spend, mean_order), b AS (SELECT CAST(p // 500 AS BIGINT) AS bucket, count(*) AS cells FROM f GROUP BY 1)"
+q("m_bank_curve", f"WITH {faulty_sql()}, {OFFICE} SELECT (bucket + 1) * 500 AS seen, CAST(sum(cells) OVER (ORDER BY bucket) AS BIGINT) AS leaves FROM b", lambda s, sf: bank_curve(s, sf).select("seen", "leaves"))
+q("m_bank_rate", None, lambda s, sf: bank_curve(s, sf).select("seen", "leaves", "widest", "max_depth", "mean_depth", "seconds", (F.col("seen") / F.col("seconds")).alias("rate")))
+
+
+def bank_leaves(s, sf):
+    """Leaves of the tree in office order, with the labels of missing and incoherent values."""
+    cells, bk = bank_cells(s, sf)
+    h = build_cells(cells, bk, Options(max_children=12))
+    return one_label(h, h.leaves(), 7)
+
+
+q("m_bank_leaves", f"WITH {faulty_sql()} SELECT region, segment, balance, orders, spend, mean_order, round(sum(share), 7) AS weight FROM cp GROUP BY 1, 2, 3, 4, 5, 6", bank_leaves)
+
 
 def order_sensitivity(s, sf):
     """Adjusted Rand index between the partitions at about ten summaries of two insertion orders."""
@@ -324,7 +446,7 @@ def promo_bulk(s, sf):
 
 
 PROMO = f"WITH {CB_SQL}, who AS (SELECT DISTINCT o_custkey FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey WHERE p_type = 'PROMO' AND l_quantity >= 42)"
-q("m_typology_cells", f"{PROMO} SELECT segment, label AS balance, round(sum(degree), 5) AS weight FROM cb WHERE c_custkey IN (SELECT o_custkey FROM who) GROUP BY 1, 2", lambda s, sf: T.labels(T.cells_of(promo_bulk(s, sf), CB), CB).select("segment", "balance", r5("weight").alias("weight")))
+q("m_typology_cells", f"{PROMO} SELECT segment, label AS balance, round(sum(degree), 5) AS weight FROM cb WHERE c_custkey IN (SELECT o_custkey FROM who) GROUP BY 1, 2", lambda s, sf: (lambda h: one_label(h, A.typology(h, promo_bulk(s, sf), h.leaves().count())))(customer_tree(s, sf)[0]))
 q("m_typology", None, lambda s, sf: R.rstar_table(customer_tree(s, sf)[0], A.typology(customer_tree(s, sf)[0], promo_bulk(s, sf), 10), "text"))
 
 
@@ -338,6 +460,82 @@ q("m_profile", f"WITH {v.EV_SQL} SELECT user_id AS user, attr, label, round(sum(
 q("m_profile_rank", None, lambda s, sf: A.rank(v.ev(s, sf).where("event_type = 'view'"), "band", A.profile(v.ev(s, sf), "user_id", {"event_type": v.EVENT, "value": v.VALUE}), {"event_type": v.EVENT, "value": v.VALUE}))
 
 
+def cuts_of(s, sf):
+    """Every way to cut: weight, and cells below no or several summaries."""
+    h, cells = customer_tree(s, sf)
+    ways = {"shrink": {"size": 10}, "level": {"level": 1}, "sigma": {"theta": 0.5}, "expand": {"size": 10}, "balanced": {}}
+    out = None
+    for how, o in ways.items():
+        d = h.coverage(R.reduce(h, how=how, **o), cells).select(F.lit(how).alias("how"), F.round("weight", 4).alias("weight"), "missing", "twice")
+        out = d if out is None else out.unionByName(d)
+    return out
+
+
+q("m_cuts", "SELECT how, round(CAST(n AS DOUBLE), 4) AS weight, 0 AS missing, 0 AS twice FROM (VALUES ('shrink'), ('level'), ('sigma'), ('expand'), ('balanced')) w(how), (SELECT count(*) AS n FROM customer)", cuts_of)
+
+
+def drilled(s, sf):
+    """From the root to its children and back: their weights and parents."""
+    h, _ = customer_tree(s, sf)
+    root = h.root().first()["node_id"]
+    kids = h.children(root)
+    up = h.parent(kids.first()["node_id"]).select(F.col("node_id").alias("up"))
+    return kids.agg(F.round(F.sum("weight"), 4).alias("weight")).crossJoin(up).select("weight", (F.col("up") == root).alias("back"))
+
+
+q("m_drill_down", "SELECT round(CAST(count(*) AS DOUBLE), 4) AS weight, true AS back FROM customer", drilled)
+
+
+def quality_of_answers(s, sf):
+    """Precision and recall of rows located through the tree, against a scan of the base table."""
+    h, _ = customer_tree(s, sf)
+    cand = T.candidates(T.cook(v.cb(s, sf), CB), CB).withColumn("cell_id", T.cell_id(CB))
+    found = A.locate(h, WANT, cand).select("c_custkey", "p_balance").withColumn("found", F.lit(1))
+    true = cand.where("segment = 'BUILDING' and p_balance in (1, 2)").select("c_custkey", "p_balance").withColumn("true", F.lit(1))
+    both = found.join(true, ["c_custkey", "p_balance"], "full")
+    hit = F.count_if((F.col("found") == 1) & (F.col("true") == 1))
+    return both.agg(F.count("true").alias("candidates"), (hit / F.count("found")).alias("precision"), (hit / F.count("true")).alias("recall"))
+
+
+q("m_answer_quality", f"WITH {CB_SQL} SELECT count(*) AS candidates, 1.0 AS precision, 1.0 AS recall FROM cb WHERE segment = 'BUILDING' AND label IN ('low', 'moderate')", quality_of_answers)
+
+
+def asked_by_value(s, sf):
+    """A query by raw values: the constants become labels, and the rows below their leaves are weighed."""
+    h, _ = customer_tree(s, sf)
+    want = A.query_from_values(CB, s.createDataFrame([("BUILDING", 2000.0)], "segment string, balance double"))
+    cut = A.approx_count(h, h.leaves(), want)
+    return cut.select(F.lit(" ".join(want["balance"])).alias("labels"), r5("certain").alias("certain"), r5("possible").alias("possible"))
+
+
+q("m_query_from_values", f"WITH {CB_SQL}, w AS (SELECT label, pos FROM bk_cb k WHERE {v.degree_sql('2000.0')} > 0), x AS (SELECT round(sum(degree), 5) AS x FROM cb WHERE segment = 'BUILDING' AND label IN (SELECT label FROM w)) SELECT (SELECT string_agg(label, ' ' ORDER BY pos) FROM w) AS labels, x AS certain, x AS possible FROM x", asked_by_value)
+
+
+def relaxed(s, sf):
+    """A query that no summary answers: its lowest partial ancestors are given instead."""
+    rows = v.cb(s, sf).where("not (segment = 'BUILDING' and balance < 2500)")
+    h = build_cells(T.cells_of(rows, CB), CB, SMALL, "cell_id")
+    want = {"segment": ["BUILDING"], "balance": ["overdrawn"]}
+    strict, loose = A.answer(h, want), A.answer(h, want, relax=True)
+    return strict.agg(F.count_if(F.col("answer") == "full").alias("full")).crossJoin(loose.agg((F.count("*") > 0).alias("relaxed"), F.count_if(F.col("answer") != "partial").alias("other")))
+
+
+q("m_query_relaxed", "SELECT 0 AS full, true AS relaxed, 0 AS other", relaxed)
+
+
+def truths(s, sf):
+    """Truth of the statements of all leaves: the least satisfaction over attributes, and the quantifier's degree."""
+    h, cells = customer_tree(s, sf)
+    return one_truth(h, A.truth(h, h.leaves(), label_table(h, cells), v.PROPORTION))
+
+
+def one_truth(h, table):
+    return table.select(*[F.array_join(c, " or ").alias(a) for a, c in zip(h.bk, label_columns(h.bk), strict=True)], "quantifier", r6("satisfaction").alias("satisfaction"), r6("truth").alias("truth"))
+
+
+q("m_statement_truth", f"WITH {CB_SQL}, {bk_sql(v.PROPORTION, 'bq')}, z AS (SELECT segment, label AS balance, max(degree) AS satisfaction, sum(degree) / (SELECT count(*) FROM customer) AS proportion FROM cb GROUP BY 1, 2), g AS (SELECT segment, balance, satisfaction, k.label AS quantifier, {v.degree_sql('proportion')} AS degree FROM z, bq k) SELECT segment, balance, max_by(quantifier, degree) AS quantifier, round(any_value(satisfaction), 6) AS satisfaction, round(least(any_value(satisfaction), max(degree)), 6) AS truth FROM g GROUP BY 1, 2", truths)
+
+
 def lattice_of(s, sf):
     h, _ = customer_tree(s, sf)
     cut = R.reduce(h, how="level", level=1)
@@ -350,32 +548,59 @@ def lattice_of(s, sf):
 q("m_lattice", None, lattice_of)
 
 
-def peers(s, sf, whole=False):
-    """Nations (all customers: nation and segment) as peers, each with the intent of its customers; who may hold wealthy furniture buyers."""
-    some = v.cbr(s, sf).withColumn("nation", F.concat_ws("/", "nation", "segment")) if whole else v.cbr(s, sf).where("c_custkey % 20 = 0")
-    d = T.with_masks(T.candidates(T.cook(some, CB), CB), CB)
-    summary = d.groupBy("nation").agg(I.collect_masks("masks", 2).alias("intent"))
+PEERS_SQL = f"WITH {CBR_SQL}, d AS (SELECT * REPLACE (nation || '/' || segment AS nation) FROM cbr)"
+
+
+@v.remembered("customer", "nation", "region")
+def peer_trees(s, sf):
+    """A hierarchy per nation and segment over all customers."""
+    d = v.cbr(s, sf).withColumn("peer", F.concat_ws("/", "nation", "segment"))
+    return keep(build_many(d, "peer", CB, SMALL))
+
+
+def peers(s, sf):
+    """Who may hold wealthy furniture buyers, by the peers' summaries alone; and who does."""
     want = {"segment": ["FURNITURE"], "balance": ["wealthy"]}
-    hits = d.where("segment = 'FURNITURE' and p_balance = 4").groupBy("nation").agg(F.count("*").alias("hits"))
-    return A.peers_for(want, summary, CB).join(hits, "nation", "left").select("nation", "may_answer", F.coalesce("hits", F.lit(0)).alias("hits"))
+    nodes = peer_trees(s, sf)
+    asked = A.peers_for(want, nodes.where("parent_id is null").select(F.col("hid").alias("nation"), "intent"), CB)
+    hits = A.peers_for(want, nodes.where("is_leaf").select("hid", "intent"), CB).where("may_answer").select(F.col("hid").alias("nation")).distinct()
+    d = T.candidates(T.cook(v.cbr(s, sf), CB), CB).where("segment = 'FURNITURE' and p_balance = 4").withColumn("nation", F.concat_ws("/", "nation", "segment")).groupBy("nation").agg(F.count("*").alias("hits"))
+    # a peer without such a leaf has no hit, so only the others' rows are counted
+    return asked.join(hits.join(d, "nation", "left"), "nation", "left").select("nation", "may_answer", F.coalesce("hits", F.lit(0)).alias("hits"))
+
 
+q("m_peers", f"{PEERS_SQL} SELECT nation, bool_or(segment = 'FURNITURE') AND bool_or(label = 'wealthy') AS may_answer, count(*) FILTER (WHERE segment = 'FURNITURE' AND label = 'wealthy') AS hits FROM d GROUP BY 1", peers)
+PEER_ROWS = "SELECT nation, bool_or(segment = 'FURNITURE') AND bool_or(label = 'wealthy') AS may_answer, count(DISTINCT c_custkey) AS n FROM d GROUP BY 1"
 
-q("m_peers", f"WITH {CBR_SQL}, d AS (SELECT * FROM cbr WHERE c_custkey % 20 = 0) SELECT nation, bool_or(segment = 'FURNITURE') AND bool_or(label = 'wealthy') AS may_answer, count(*) FILTER (WHERE segment = 'FURNITURE' AND label = 'wealthy') AS hits FROM d GROUP BY 1", peers)
-q("m_peer_savings", f"WITH {CBR_SQL}, d AS (SELECT * FROM cbr WHERE c_custkey % 20 = 0), p AS (SELECT nation, bool_or(segment = 'FURNITURE') AND bool_or(label = 'wealthy') AS may_answer FROM d GROUP BY 1) SELECT count(*) FILTER (WHERE may_answer) AS asked, count(*) FILTER (WHERE NOT may_answer) AS skipped FROM p", lambda s, sf: peers(s, sf).agg(F.count_if("may_answer").alias("asked"), F.count_if(~F.col("may_answer")).alias("skipped")))
-PEERS_SQL = "SELECT * REPLACE (nation || '/' || segment AS nation) FROM cbr"
-q("m_peers_whole", SQL["m_peers"].replace("SELECT * FROM cbr WHERE c_custkey % 20 = 0", PEERS_SQL), lambda s, sf: peers(s, sf, True))
-q("m_peer_savings_whole", SQL["m_peer_savings"].replace("SELECT * FROM cbr WHERE c_custkey % 20 = 0", PEERS_SQL), lambda s, sf: peers(s, sf, True).agg(F.count_if("may_answer").alias("asked"), F.count_if(~F.col("may_answer")).alias("skipped")))
-on_star("m_rate_curve", lambda s, sf, star=star_cells: depth_curve(s, sf, star).select("seen", "seconds", (F.col("seen") / F.col("seconds")).alias("rate")))
+
+def peer_savings(s, sf):
+    """Peers asked and skipped, and the message bytes of rows that need not be moved."""
+    rows = v.cbr(s, sf).groupBy(F.concat_ws("/", "nation", "segment").alias("nation")).agg(F.count("*").alias("n"))
+    bytes_of = C.message_bytes(F.lit(len(CB)))
+    return peers(s, sf).join(rows, "nation").agg(F.count_if("may_answer").alias("asked"), F.count_if(~F.col("may_answer")).alias("skipped"), F.sum(F.when(~F.col("may_answer"), F.col("n") * bytes_of)).cast("long").alias("bytes_spared"))
+
+
+q("m_peer_savings", f"{PEERS_SQL}, p AS ({PEER_ROWS}) SELECT count(*) FILTER (WHERE may_answer) AS asked, count(*) FILTER (WHERE NOT may_answer) AS skipped, CAST(sum(n * 1040) FILTER (WHERE NOT may_answer) AS BIGINT) AS bytes_spared FROM p", peer_savings)
+on_star("m_rate_curve", lambda s, sf, star=star_cells: depth_curve(s, sf, star).select("seen", "leaves", "seconds", (F.col("seen") / F.col("seconds")).alias("rate")))
 q("m_fpgrowth", None, lambda s, sf: B.frequent_items(A.to_itemsets(R.reduce(profile_tree(s, sf)[0], 50), profile_tree(s, sf)[2]), 0.2)[0].withColumn("items", F.array_join(F.array_sort("items"), ",")))
 
 
 def published(s, sf):
-    cells = T.labels(T.cells_of(v.cb(s, sf), CB), CB)
-    kept = F.when(F.col("weight") >= 60, F.col("weight"))
-    rows = cells.where("weight >= 60").select("segment", "balance", r5("weight").alias("weight"))
-    return rows.unionByName(cells.agg(F.lit("rest").alias("segment"), F.lit("rest").alias("balance"), r5(F.sum(F.when(kept.isNull(), F.col("weight")).otherwise(0.0))).alias("weight")))
+    """Leaves of enough support; the weight of the others in one row."""
+    h, _ = customer_tree(s, sf)
+    shown, rest = R.suppress(h.leaves(), 60.0)
+    rows = one_label(h, shown)
+    return rows.unionByName(rest.select(F.lit("rest").alias("segment"), F.lit("rest").alias("balance"), r5("weight").alias("weight")))
 
 
+def cover_of_published(s, sf):
+    """Summaries that rose to a heavy parent: together they hold every cell once, and none is light."""
+    h, cells = customer_tree(s, sf)
+    cut = R.publish(h, h.leaves(), 60.0)
+    return h.coverage(cut, cells).crossJoin(cut.agg(F.count_if(F.col("weight") < 60).alias("light"))).select(F.round("weight", 4).alias("weight"), "missing", "twice", "light")
+
+
+q("m_publish_cover", "SELECT round(CAST(count(*) AS DOUBLE), 4) AS weight, 0 AS missing, 0 AS twice, 0 AS light FROM customer", cover_of_published)
 q("m_publish", f"WITH {CB_SQL}, z AS (SELECT segment, label AS balance, sum(degree) AS w FROM cb GROUP BY 1, 2) SELECT segment, balance, round(w, 5) AS weight FROM z WHERE w >= 60 UNION ALL SELECT 'rest', 'rest', round(sum(CASE WHEN w >= 60 THEN 0 ELSE w END), 5) FROM z", published)
 q("m_publish_tree", None, lambda s, sf: R.rstar_table(customer_tree(s, sf)[0], R.publish(customer_tree(s, sf)[0], customer_tree(s, sf)[0].leaves(), 60.0), "text"))
 
@@ -449,3 +674,84 @@ def codecs(s, sf):
         rows.append((codec, size))
     return s.createDataFrame(rows, "codec string, bytes long")
 
+
+# image base: vectors through labels
+EM_SQL = "WITH em AS (SELECT vec_id, " + ", ".join(f"CASE WHEN embedding[{i + 1}] <= -0.05 THEN 'low' WHEN embedding[{i + 1}] <= 0.05 THEN 'mid' ELSE 'high' END AS d{i}" for i in range(3)) + ", CAST(label AS VARCHAR) AS label FROM embeddings)"
+
+
+@v.remembered("embeddings")
+def vector_tree(s, sf):
+    d, bk = v.em(s, sf)
+    cells = keep(T.cells_of(d, bk))
+    return build_parallel(cells, bk, Options(max_children=12), branches=8, order="cell_id"), cells, bk
+
+
+q("m_vector_tree", f"{EM_SQL} SELECT d0, d1, d2, label, CAST(count(*) AS DOUBLE) AS weight FROM em GROUP BY ALL", lambda s, sf: (lambda h: one_label(h, h.leaves()))(vector_tree(s, sf)[0]))
+
+
+def vector_example(s, sf):
+    """The cells nearest to one vector's labels."""
+    _, cells, bk = vector_tree(s, sf)
+    d, _ = v.em(s, sf)
+    near = A.by_example(cells.drop("cell_id"), bk, d.orderBy("vec_id").limit(1), 10)
+    return T.labels(near, bk).select(*bk, r6("d").alias("d"))
+
+
+POS = "CASE {0} WHEN 'low' THEN 0 WHEN 'mid' THEN 1 ELSE 2 END"
+q("m_vector_example", f"{EM_SQL}, e AS (SELECT * FROM em WHERE vec_id = (SELECT min(vec_id) FROM em)), z AS (SELECT DISTINCT d0, d1, d2, label FROM em) SELECT z.d0, z.d1, z.d2, z.label, round(((z.d0 <> e.d0)::INT + (z.d1 <> e.d1)::INT + (z.d2 <> e.d2)::INT + (z.label <> e.label)::INT) / 4.0, 6) AS d FROM z, e ORDER BY 5, {POS.format('z.d0')}, {POS.format('z.d1')}, {POS.format('z.d2')}, CAST(z.label AS INTEGER) LIMIT 10", vector_example)
+
+
+def vector_lattice(s, sf):
+    """Concepts over about seven summaries of the vectors; joins of concepts that are none."""
+    h, _, bk = vector_tree(s, sf)
+    concepts, edges = A.lattice([r[0] for r in R.reduce(h, 7).select("intent").collect()])  # at most seven rows
+    held = set(concepts)
+    open_ = sum(tuple(a | b for a, b in zip(x, y, strict=True)) not in held for x in concepts for y in concepts)
+    return s.createDataFrame([(len(concepts) > 1, len(edges) >= len(concepts) - 1, open_)], "several boolean, connected boolean, open int")
+
+
+q("m_vector_lattice", "SELECT true AS several, true AS connected, 0 AS open", vector_lattice)
+
+
+def lattice_cost(s, sf):
+    """The lattice of raw label combinations against that of ten summaries: rows and pairs compared."""
+    h, cells = customer_tree(s, sf)
+    raw = [list(r[0]) for r in T.with_masks(cells, CB).select("masks").orderBy("cell_id").collect()]  # 25 cells
+    few = [r[0] for r in R.reduce(h, 10).select("intent").collect()]
+    concepts, _, pairs = B.raw_lattice(raw[:12])
+    small, _ = A.lattice(few)
+    return s.createDataFrame([(len(raw), len(raw) * (len(raw) - 1) // 2, pairs, concepts > len(small))], "rows int, pairs int, pairs_of_twelve int, larger boolean")
+
+
+q("m_lattice_cost", f"WITH {CB_SQL}, n AS (SELECT CAST(count(DISTINCT segment || label) AS INTEGER) AS n FROM cb) SELECT n AS rows, n * (n - 1) // 2 AS pairs, 66 AS pairs_of_twelve, true AS larger FROM n", lattice_cost)
+
+
+# texts through a user's translator, as a tree
+q("m_text_tree", f"WITH {v.DL_SQL} SELECT lang, quality, toxic, label AS n_chars, round(sum(degree), 5) AS weight FROM dl GROUP BY ALL", lambda s, sf: (lambda h: one_label(h, h.leaves()))(build_cells(T.cells_of(v.dl(s, sf), v.DL), v.DL, Options(max_children=8), "cell_id")))
+
+
+# the worst case: eleven attributes, nearly every row new
+def wide_tree(s, sf):
+    bk = v.w1b_bk(s, sf)
+    h = build_parallel(T.cells_from_cooked(v.w1b(s, sf), bk), bk, Options(max_children=19), order="cell_id")
+    return h.shape().crossJoin(h.width_by_level().agg(F.max("max_width").alias("widest"))).crossJoin(h.root().select(F.col("weight").cast("long").alias("rows")))
+
+
+q("m_wide_parallel", f"WITH {STAR_SQL}, b AS (SELECT s.p_type, s.c_mktsegment, s.o_orderpriority, s.r_name, round(l_discount * 100) AS disc, l_linenumber, r2.r_name AS sup, round(l_tax * 100) AS tax, floor((l_quantity - 1) / 5) AS q, floor(l_extendedprice / 10500) AS p, year(l_shipdate) AS y FROM star s JOIN supplier ON l_suppkey = s_suppkey JOIN nation n2 ON s_nationkey = n2.n_nationkey JOIN region r2 ON n2.n_regionkey = r2.r_regionkey) SELECT (SELECT count(*) FROM (SELECT DISTINCT * FROM b)) AS leaves, count(*) AS rows, true AS bounded FROM b", lambda s, sf: wide_tree(s, sf).select("leaves", "rows", (F.col("widest") <= 19).alias("bounded")))
+
+
+def reduced_bytes(s, sf):
+    """Rows and stored bytes of the base table's columns and of its reduced relation."""
+    from lingsum.queries.relational import scratch
+
+    h, _ = customer_tree(s, sf)
+    out = []
+    for name, d in (("base", v.cb(s, sf)), ("reduced", R.rstar_table(h, R.reduce(h, 10), "text"))):
+        path = scratch(s)
+        d.write.parquet(path)
+        size = s.read.format("binaryFile").option("pathGlobFilter", "*.parquet").load(path).agg(F.sum("length")).first()[0]
+        out.append((name, d.count(), size))
+    return s.createDataFrame(out, "table string, rows long, bytes long")
+
+
+q("m_reduction_bytes", None, reduced_bytes)

@@ -12,10 +12,10 @@ from lingsum.functions.vocabulary import membership
 from lingsum.operators import cost as C
 from lingsum.operators import translate as T
 from lingsum.queries import views as v
-from lingsum.queries.registry import SQL, query
+from lingsum.queries.registry import query
 from lingsum.queries.translation import cb_candidates
 from lingsum.queries.views import BALANCE, CB_SQL, EV_SQL, STAR_SQL, bk_sql, degree_sql, t
-from lingsum.sources.records import guess_row_tag, guess_row_tag_of, parse_number, read_xml_records, to_messages
+from lingsum.sources.records import guess_row_tag_of, parse_number, read_xml_records, to_messages
 
 r6 = lambda c: F.round(c, 6)
 
@@ -49,25 +49,21 @@ def roundtrip(fmt, **options):
 for fmt, options in (("csv", {"header": "true"}), ("json", {}), ("orc", {})):
     q(f"scan_{fmt}_roundtrip", CUST, roundtrip(fmt, **options))
 
-XML_SQL = "SELECT CAST(c_custkey AS VARCHAR) AS custkey, c_mktsegment AS segment, c_acctbal AS balance FROM customer WHERE c_custkey <= 50"
+XML_SQL = "SELECT CAST(c_custkey AS VARCHAR) AS custkey, c_mktsegment AS segment, c_acctbal AS balance FROM customer"
 
 
-def xml_document(s, sf, form, whole=False):
-    """The first customers as one document, all customers as one per partition; balances written with thousands marks."""
-    d = t(s, sf, "customer").where("true" if whole else "c_custkey <= 50").select(F.col("c_custkey").cast("string").alias("custkey"), F.col("c_mktsegment").alias("segment"), F.format_number("c_acctbal", 2).alias("balance"))
+def xml_document(s, sf, form):
+    """All customers as documents, one per partition; balances written with thousands marks."""
+    d = t(s, sf, "customer").select(F.col("c_custkey").cast("string").alias("custkey"), F.col("c_mktsegment").alias("segment"), F.format_number("c_acctbal", 2).alias("balance"))
     if form == "elements":
         body = F.concat(*[x for c in d.columns for x in (F.lit(f"<{c}>"), F.col(c), F.lit(f"</{c}>"))])
         row = F.concat(F.lit("<client>"), body, F.lit("</client>"))
     else:
         row = F.concat(F.lit("<client "), *[x for c in d.columns for x in (F.lit(f'{c}="'), F.col(c), F.lit('" '))], F.lit("></client>"))
     path = scratch(s)
-    if whole:
-        d.select(row.alias("value")).write.option("lineSep", "\n").text(f"{path}/rows")
-        s.read.text(f"{path}/rows").mapInPandas(as_document, "value string").write.text(f"{path}/documents")
-        return f"{path}/documents"
-    one = d.agg(F.concat(F.lit("<clients>\n"), F.array_join(F.sort_array(F.collect_list(row)), "\n"), F.lit("\n</clients>")).alias("value"))
-    one.coalesce(1).write.text(path)
-    return path
+    d.select(row.alias("value")).write.option("lineSep", "\n").text(f"{path}/rows")
+    s.read.text(f"{path}/rows").mapInPandas(as_document, "value string").write.text(f"{path}/documents")
+    return f"{path}/documents"
 
 
 def as_document(frames):
@@ -77,9 +73,9 @@ def as_document(frames):
     yield pd.DataFrame({"value": ["</clients>"]})
 
 
-def xml_form(form, whole=False):
+def xml_form(form):
     def run(s, sf):
-        d = read_xml_records(s, xml_document(s, sf, form, whole))
+        d = read_xml_records(s, xml_document(s, sf, form))
         return d.select("custkey", "segment", parse_number(F.col("balance")).alias("balance"))
 
     return run
@@ -87,10 +83,7 @@ def xml_form(form, whole=False):
 
 q("scan_xml_elements", XML_SQL, xml_form("elements"))
 q("scan_xml_attributes", XML_SQL, xml_form("attributes"))
-q("xml_guess_root", "SELECT 'elements' AS form, 'client' AS tag UNION ALL SELECT 'attributes', 'client'", lambda s, sf: s.createDataFrame([(f, guess_row_tag(s.read.text(xml_document(s, sf, f), wholetext=True).first()[0])) for f in ("elements", "attributes")], "form string, tag string"))
-for _form in ("elements", "attributes"):
-    q(f"scan_xml_{_form}_whole", XML_SQL.removesuffix(" WHERE c_custkey <= 50"), xml_form(_form, True))
-q("xml_guess_root_whole", SQL["xml_guess_root"], lambda s, sf: s.createDataFrame([(f, guess_row_tag_of(s, xml_document(s, sf, f, True))) for f in ("elements", "attributes")], "form string, tag string"))
+q("xml_guess_root", "SELECT 'elements' AS form, 'client' AS tag UNION ALL SELECT 'attributes', 'client'", lambda s, sf: s.createDataFrame([(f, guess_row_tag_of(s, xml_document(s, sf, f))) for f in ("elements", "attributes")], "form string, tag string"))
 q("fn_parse_number", "SELECT c_custkey, c_acctbal AS x FROM customer", lambda s, sf: t(s, sf, "customer").select("c_custkey", parse_number(F.format_number("c_acctbal", 2)).alias("x")))
 q("sink_messages_json", None, lambda s, sf: to_messages(cb_candidates(s, sf), ["c_custkey", "segment", "balance", "share"]))
 q("sink_messages_xml", None, lambda s, sf: to_messages(cb_candidates(s, sf), ["c_custkey", "segment", "balance", "share"], "xml"))
@@ -120,17 +113,13 @@ def join_range_bk(s, sf):
 
 
 q("join_range_bk", f"WITH {bk_sql(BALANCE, 'bk')} SELECT c_custkey, label FROM customer JOIN bk ON c_acctbal > a AND c_acctbal < d", join_range_bk)
-HALF = "WITH h AS (SELECT c_custkey % 2 AS half, n_name AS nation, c_mktsegment AS segment FROM customer JOIN nation ON c_nationkey = n_nationkey WHERE c_custkey % 7 < 3), k AS (SELECT DISTINCT nation, segment FROM h WHERE half = 0), d AS (SELECT DISTINCT nation, segment FROM h WHERE half = 1)"
+HALF = "WITH h AS (SELECT c_custkey % 2 AS half, n_name || '/' || CAST(CAST(floor(c_acctbal / 100) AS INTEGER) AS VARCHAR) AS nation, c_mktsegment AS segment FROM customer JOIN nation ON c_nationkey = n_nationkey), k AS (SELECT DISTINCT nation, segment FROM h WHERE half = 0), d AS (SELECT DISTINCT nation, segment FROM h WHERE half = 1)"
 
 
-WHOLE_HALF = HALF.replace("n_name AS nation", "n_name || '/' || CAST(CAST(floor(c_acctbal / 100) AS INTEGER) AS VARCHAR) AS nation").replace(" WHERE c_custkey % 7 < 3", "")
-
-
-def halves(s, sf, whole=False):
-    """Odd and even customers' cells; over all customers with a balance band, so that some cells are new at every scale."""
+def halves(s, sf):
+    """Cells of even and of odd customers, with a balance band so that some cells are new at every scale."""
     band = F.concat_ws("/", "nation", F.floor(F.col("balance") / 100).cast("int").cast("string"))
-    some = v.cbr(s, sf).withColumn("nation", band) if whole else v.cbr(s, sf).where("c_custkey % 7 < 3")
-    h = some.select((F.col("c_custkey") % 2).alias("half"), "nation", "segment")
+    h = v.cbr(s, sf).select((F.col("c_custkey") % 2).alias("half"), band.alias("nation"), "segment")
     return h.where("half = 0").select("nation", "segment").distinct(), h.where("half = 1").select("nation", "segment").distinct(), h
 
 
@@ -140,15 +129,6 @@ q("set_union_cells", f"{HALF} SELECT * FROM k UNION SELECT * FROM d", lambda s,
 q("set_intersect_cells", f"{HALF} SELECT * FROM k INTERSECT SELECT * FROM d", lambda s, sf: (lambda k, d, _: k.intersect(d))(*halves(s, sf)))
 q("set_except_cells", f"{HALF} SELECT * FROM k EXCEPT SELECT * FROM d", lambda s, sf: (lambda k, d, _: k.subtract(d))(*halves(s, sf)))
 q("set_except_all", f"{HALF} SELECT segment FROM h WHERE half = 0 EXCEPT ALL SELECT segment FROM h WHERE half = 1", lambda s, sf: (lambda k, d, h: h.where("half = 0").select("segment").exceptAll(h.where("half = 1").select("segment")))(*halves(s, sf)))
-for _name, _f in (
-    ("join_semi_known_cells", lambda k, d, _: d.join(k, ["nation", "segment"], "left_semi")),
-    ("join_anti_new_cells", lambda k, d, _: d.join(k, ["nation", "segment"], "left_anti")),
-    ("set_union_cells", lambda k, d, _: k.unionByName(d).distinct()),
-    ("set_intersect_cells", lambda k, d, _: k.intersect(d)),
-    ("set_except_cells", lambda k, d, _: k.subtract(d)),
-    ("set_except_all", lambda k, d, h: h.where("half = 0").select("segment").exceptAll(h.where("half = 1").select("segment"))),
-):
-    q(f"{_name}_whole", SQL[_name].replace(HALF, WHOLE_HALF), lambda s, sf, f=_f: f(*halves(s, sf, True)))
 q("join_left_profile", "SELECT c_custkey, count(o_orderkey) AS orders FROM customer LEFT JOIN orders ON c_custkey = o_custkey GROUP BY 1", lambda s, sf: t(s, sf, "customer").join(t(s, sf, "orders").groupBy(F.col("o_custkey").alias("c_custkey")).agg(F.count("*").alias("n")), "c_custkey", "left").select("c_custkey", F.coalesce("n", F.lit(0)).alias("orders")))
 q("join_full_drift", f"WITH {EV_SQL}, a AS (SELECT label, sum(degree) AS x FROM ev WHERE ts < TIMESTAMP '2024-01-16' GROUP BY 1), b AS (SELECT label, sum(degree) AS x FROM ev WHERE ts >= TIMESTAMP '2024-01-16' GROUP BY 1) SELECT coalesce(a.label, b.label) AS label, round(coalesce(a.x, 0), 6) AS before, round(coalesce(b.x, 0), 6) AS after FROM a FULL JOIN b ON a.label = b.label", lambda s, sf: drifted(s, sf))
 
@@ -269,7 +249,8 @@ q("m_space_model", SPACE_SQL, space_grid)
 q("m_message_size", "SELECT CAST(n AS INTEGER) AS n, CAST(1000 + 20 * n AS INTEGER) AS bytes FROM (VALUES (3), (11), (70)) t(n)", lambda s, sf: s.createDataFrame([(3,), (11,), (70,)], "n int").select("n", C.message_bytes(F.col("n")).alias("bytes")))
 q("fn_bits", f"WITH {CB_SQL} SELECT c_custkey, CAST(bit_or(1 << pos) AS BIGINT) AS mask, CAST(bit_count(bit_or(1 << pos)) AS INTEGER) AS n FROM cb GROUP BY 1", lambda s, sf: v.cb(s, sf).select("c_custkey", F.aggregate(T.cook_value(F.col("balance"), BALANCE), F.lit(0).cast("long"), lambda a, p: a.bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("long"), p["pos"]))).alias("mask")).select("c_custkey", "mask", F.bit_count("mask").alias("n")))
 PP = "WITH " + ", ".join([v.grade_sql("part", "p_partkey", "CAST(p_size AS DOUBLE)", v.SIZE, "ps")])
-q("fn_array_product", f"WITH {v.grade_sql('lineitem', 'l_orderkey, l_linenumber, l_partkey, l_suppkey', 'l_quantity', v.QUANTITY, 'a')}, {v.grade_sql('lineitem', 'l_orderkey, l_linenumber, l_partkey, l_suppkey', 'l_discount', v.DISCOUNT, 'b')} SELECT a.label AS quantity, b.label AS discount, count(*) AS n FROM a JOIN b USING (l_orderkey, l_linenumber, l_partkey, l_suppkey) GROUP BY 1, 2", lambda s, sf: products(s, sf))
+LINES = "(SELECT *, row_number() OVER () AS id FROM lineitem)"
+q("fn_array_product", f"WITH n AS MATERIALIZED {LINES}, {v.grade_sql('n', 'id', 'l_quantity', v.QUANTITY, 'a')}, {v.grade_sql('n', 'id', 'l_discount', v.DISCOUNT, 'b')} SELECT a.label AS quantity, b.label AS discount, count(*) AS n FROM a JOIN b USING (id) GROUP BY 1, 2", lambda s, sf: products(s, sf))
 
 
 def products(s, sf):
@@ -296,7 +277,20 @@ def sql_on(s, name, df, text):
 
 
 MEMBER_TEXT = "CASE WHEN c_acctbal >= 8500 THEN 1.0 WHEN c_acctbal <= 7500 THEN 0.0 ELSE (c_acctbal - 7500) / 1000.0 END"
-q("sql_view_summary", f"SELECT c_mktsegment AS segment, round(sum({MEMBER_TEXT}), 6) AS wealthy FROM customer GROUP BY 1", lambda s, sf: s.sql(f"SELECT c_mktsegment AS segment, round(sum(cast({MEMBER_TEXT} AS double)), 6) AS wealthy FROM {{c}} GROUP BY 1", c=t(s, sf, "customer")))
+
+
+def view_summary(s, sf):
+    """A view in SQL text, summarized: the wealthy part of each segment's leaves."""
+    from lingsum.operators.build import build
+    from lingsum.operators.hierarchy import label_columns
+
+    view = s.sql("SELECT c_mktsegment AS segment, c_acctbal AS balance FROM {c}", c=t(s, sf, "customer"))
+    h = build(view, v.CB, mode="sequential")
+    rows = h.leaves().select(*[c[0].alias(a) for a, c in zip(v.CB, label_columns(v.CB), strict=True)], "weight")
+    return rows.groupBy("segment").agg(r6(F.sum(F.when(F.col("balance") == "wealthy", F.col("weight")).otherwise(0.0))).alias("wealthy"))
+
+
+q("sql_view_summary", f"SELECT c_mktsegment AS segment, round(sum({MEMBER_TEXT}), 6) AS wealthy FROM customer GROUP BY 1", view_summary)
 
 
 # the UDF surface
@@ -344,4 +338,19 @@ def udtf_candidates(s, sf):
 
 
 q("udtf_candidates", f"WITH {CB_SQL} SELECT c_custkey, label, round(degree, 6) AS degree FROM cb", udtf_candidates)
+
+
+def udtf_translate(s, sf):
+    """A user's translator of any kind of value as a table function: a value to its graded labels, in SQL text."""
+    graded = v.PRIORITY.graded
+
+    class Translate:
+        def eval(self, x: str):
+            yield from graded.get(x, ())
+
+    s.udtf.register("priority_labels", F.udtf(Translate, returnType="label string, degree double"))
+    return s.sql("SELECT label, count(*) AS n, round(sum(degree), 4) AS weight FROM {o}, LATERAL priority_labels(o_orderpriority) GROUP BY label", o=t(s, sf, "orders"))
+
+
+q("udtf_translate", "WITH g(value, label, degree) AS (VALUES " + ", ".join(f"('{x}', '{label}', {degree})" for x, pairs in v.PRIORITY.graded.items() for label, degree in pairs) + ") SELECT label, count(*) AS n, round(sum(CAST(degree AS DOUBLE)), 4) AS weight FROM orders JOIN g ON o_orderpriority = value GROUP BY 1", udtf_translate)
 q("m_label_range_pushdown", f"WITH {bk_sql(BALANCE, 'bk')} SELECT c_custkey FROM customer, bk k WHERE k.label = 'comfortable' AND {degree_sql('c_acctbal')} > 0", lambda s, sf: (lambda lo, hi: t(s, sf, "customer").where((F.col("c_acctbal") > lo) & (F.col("c_acctbal") < hi)).select("c_custkey"))(*BALANCE.label_range("comfortable")))

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from lingsum.operators import translate as T
+from lingsum.operators.build import Options
 from lingsum.queries import views as v
 from lingsum.queries.registry import query
 from lingsum.queries.relational import scratch
@@ -101,12 +102,10 @@ def st_known_cells(s, sf):
 
 @query("st_hierarchy", f"WITH {EV_SQL} SELECT event_type, label, round(sum(degree), 5) AS weight FROM ev GROUP BY 1, 2")
 def st_hierarchy(s, sf):
-    """A hierarchy over the cells that the stream has left; its leaves are the batch cells."""
-    from lingsum.operators.build import build_cells
+    """A hierarchy into which every micro-batch inserts its cells; its leaves are the batch cells."""
     from lingsum.operators.hierarchy import label_columns
 
-    cells = S.maintain(stream(s, sf).select("ts", *BK), BK, scratch(s))
-    h = build_cells(cells, BK, order="cell_id")
+    h, _ = S.maintain_hierarchy(stream(s, sf).select("ts", *BK), BK, scratch(s), Options(max_children=6))
     return h.leaves().select(*label_columns(BK), "weight").select(F.col("event_type")[0].alias("event_type"), F.col("value")[0].alias("label"), F.round("weight", 5).alias("weight"))
 
 

@@ -9,7 +9,7 @@ from lingsum.functions import intent as I
 from lingsum.functions import vocabulary as V
 from lingsum.operators import translate as T
 from lingsum.queries import views as v
-from lingsum.queries.registry import SQL, query
+from lingsum.queries.registry import query
 from lingsum.queries.views import BALANCE, CB, CB_SQL, CBR_SQL, CP_SQL, STAR_SQL, bk_sql, degree_sql, grade_sql, t
 
 r6 = lambda c: F.round(c, 6)
@@ -214,54 +214,38 @@ def _named(attr):
 
 @query("m_subsumes", f"WITH {CBR_SQL}, r AS (SELECT nation, bit_or(1 << pos) AS m, bit_or(CASE segment WHEN 'AUTOMOBILE' THEN 1 WHEN 'BUILDING' THEN 2 WHEN 'FURNITURE' THEN 4 WHEN 'HOUSEHOLD' THEN 8 ELSE 16 END) AS g FROM cbr GROUP BY 1) SELECT a.nation AS first, b.nation AS second, ((b.m & ~a.m) = 0 AND (b.g & ~a.g) = 0) AS contains FROM r a JOIN r b ON a.nation <> b.nation")
 def m_subsumes(s, sf):
-    g = groups(s, sf, "nation")
+    d = T.with_masks(T.candidates(T.cook(v.cbr(s, sf), CB), CB), CB)
+    g = d.groupBy("nation").agg(I.collect_masks("masks", 2).alias("intent"))
     a, b = g.select(F.col("nation").alias("first"), F.col("intent").alias("i")), g.select(F.col("nation").alias("second"), F.col("intent").alias("j"))
     return a.join(b, F.col("first") != F.col("second")).select("first", "second", I.subsumes(F.col("i"), F.col("j"), 2).alias("contains"))
 
 
-def groups(s, sf, by):
-    """The partition of customers by a column as summaries: intent, weight, label supports and degrees."""
-    d = T.with_masks(T.candidates(T.cook(v.cbr(s, sf), CB if by != "segment" else {"balance": BALANCE}), CB if by != "segment" else {"balance": BALANCE}), CB if by != "segment" else {"balance": BALANCE})
-    n = 2 if by != "segment" else 1
-    return d.groupBy(by).agg(I.collect_masks("masks", n).alias("intent"), F.sum("share").alias("weight"))
+BANDS_SQL = f"WITH {CBR_SQL}, every AS (SELECT nation || '/' || CAST(CAST(floor(c_acctbal / 1000) AS INTEGER) AS VARCHAR) AS region, segment, pos, degree FROM cbr JOIN customer USING (c_custkey)), z AS (SELECT region, bit_or(1 << pos) AS m, bit_or(CASE segment WHEN 'AUTOMOBILE' THEN 1 WHEN 'BUILDING' THEN 2 WHEN 'FURNITURE' THEN 4 WHEN 'HOUSEHOLD' THEN 8 ELSE 16 END) AS g FROM every GROUP BY 1)"
 
 
-GROUPS_SQL = f"WITH {CBR_SQL}, z AS (SELECT region, bit_or(1 << pos) AS m, bit_or(CASE segment WHEN 'AUTOMOBILE' THEN 1 WHEN 'BUILDING' THEN 2 WHEN 'FURNITURE' THEN 4 WHEN 'HOUSEHOLD' THEN 8 ELSE 16 END) AS g FROM cbr WHERE c_custkey % 10 < 1 AND nation <> '' GROUP BY 1)"
-NATIONS_SQL = f"WITH {CBR_SQL}, few AS (SELECT * FROM cbr WHERE c_custkey % 50 = 0), z AS (SELECT nation AS region, bit_or(1 << pos) AS m, bit_or(CASE segment WHEN 'AUTOMOBILE' THEN 1 WHEN 'BUILDING' THEN 2 WHEN 'FURNITURE' THEN 4 WHEN 'HOUSEHOLD' THEN 8 ELSE 16 END) AS g FROM few GROUP BY 1)"
-
-
-def few_groups(s, sf):
-    """Nations over every fiftieth customer: summaries with differing label sets (a fixed partition to measure)."""
-    d = T.with_masks(T.candidates(T.cook(v.cbr(s, sf).where("c_custkey % 50 = 0"), CB), CB), CB)
-    return d.groupBy(F.col("nation").alias("region")).agg(I.collect_masks("masks", 2).alias("intent"), F.sum("share").alias("weight"))
-
-
-BANDS_SQL = NATIONS_SQL.replace("(SELECT * FROM cbr WHERE c_custkey % 50 = 0)", "(SELECT nation || '/' || CAST(CAST(floor(c_acctbal / 1000) AS INTEGER) AS VARCHAR) AS nation, segment, pos, degree FROM cbr JOIN customer USING (c_custkey))")
-
-
-def whole_groups(s, sf):
-    """Nation and balance band over all customers: their label sets differ at every scale."""
+def banded(s, sf):
+    """Nation and balance band over all customers, a fixed partition to measure: label sets differ at every scale."""
     band = F.concat_ws("/", "nation", F.floor(F.col("balance") / 1000).cast("int").cast("string"))
     d = T.with_masks(T.candidates(T.cook(v.cbr(s, sf).withColumn("nation", band), CB), CB), CB)
     return d.groupBy(F.col("nation").alias("region")).agg(I.collect_masks("masks", 2).alias("intent"), F.sum("share").alias("weight"))
 
 
-@query("m_sigma", f"{NATIONS_SQL} SELECT region, round(((5 - bit_count(m)) / 4.0 + (5 - bit_count(g)) / 4.0) / 2.0, 6) AS sigma FROM z")
-def m_sigma(s, sf, groups=few_groups):
-    return groups(s, sf).select("region", r6(I.sigma(F.col("intent"), [5, 5])).alias("sigma"))
+@query("m_sigma", f"{BANDS_SQL} SELECT region, round(((5 - bit_count(m)) / 4.0 + (5 - bit_count(g)) / 4.0) / 2.0, 6) AS sigma FROM z")
+def m_sigma(s, sf):
+    return banded(s, sf).select("region", r6(I.sigma(F.col("intent"), [5, 5])).alias("sigma"))
 
 
 PAIR = "FROM z a JOIN z b ON a.region < b.region"
 
 
-def _pairs(s, sf, kind, groups=few_groups):
-    g = groups(s, sf)
+def _pairs(s, sf, kind):
+    g = banded(s, sf)
     a, b = g.select(F.col("region").alias("first"), F.col("intent").alias("i")), g.select(F.col("region").alias("second"), F.col("intent").alias("j"))
     return a.join(b, F.col("first") < F.col("second")).select("first", "second", r6(I.dissimilarity(F.col("i"), F.col("j"), 2, kind)).alias("d"))
 
 
 def _pair_sql(f):
-    return f"{NATIONS_SQL} SELECT a.region AS first, b.region AS second, round((({f('m')}) + ({f('g')})) / 2.0, 6) AS d {PAIR}"
+    return f"{BANDS_SQL} SELECT a.region AS first, b.region AS second, round((({f('m')}) + ({f('g')})) / 2.0, 6) AS d {PAIR}"
 
 
 query("m_dissim_jaccard", _pair_sql(lambda c: f"1 - bit_count(a.{c} & b.{c}) / CAST(bit_count(a.{c} | b.{c}) AS DOUBLE)"))(lambda s, sf: _pairs(s, sf, "jaccard"))
@@ -287,11 +271,11 @@ query("m_dissim_graded", _graded_sql("max(degree)"))(lambda s, sf: _graded(s, sf
 query("m_dissim_support", _graded_sql("sum(degree)"))(lambda s, sf: _graded(s, sf, "support"))
 
 
-@query("m_partition_quality", f"""{NATIONS_SQL}, t AS (SELECT avg(((5 - bit_count(m)) / 4.0 + (5 - bit_count(g)) / 4.0) / 2.0) AS t FROM z),
+@query("m_partition_quality", f"""{BANDS_SQL}, t AS (SELECT avg(((5 - bit_count(m)) / 4.0 + (5 - bit_count(g)) / 4.0) / 2.0) AS t FROM z),
 c AS (SELECT avg((1 - bit_count(a.m & b.m) / CAST(bit_count(a.m | b.m) AS DOUBLE) + 1 - bit_count(a.g & b.g) / CAST(bit_count(a.g | b.g) AS DOUBLE)) / 2.0) AS c {PAIR})
 SELECT round(t, 6) AS typicality, round(c, 6) AS contrast, round(0.5 * t + 0.5 * c, 6) AS q_mean, round(t * c, 6) AS q_product, round(least(t, c), 6) AS q_min, round(2 * t * c / (t + c), 6) AS q_harmonic FROM t, c""")
-def m_partition_quality(s, sf, groups=few_groups):
-    g = groups(s, sf)
+def m_partition_quality(s, sf):
+    g = banded(s, sf)
     tt = g.agg(F.avg(I.sigma(F.col("intent"), [5, 5])).alias("t"))
     a, b = g.select(F.col("region").alias("x"), F.col("intent").alias("i")), g.select(F.col("region").alias("y"), F.col("intent").alias("j"))
     c = a.join(b, F.col("x") < F.col("y")).agg(F.avg(I.dissimilarity(F.col("i"), F.col("j"), 2)).alias("c"))
@@ -299,22 +283,11 @@ def m_partition_quality(s, sf, groups=few_groups):
     return tt.crossJoin(c).select(r6("t").alias("typicality"), r6("c").alias("contrast"), q("mean"), q("product"), q("min"), q("harmonic"))
 
 
-@query("m_typicality_weighted", f"""{NATIONS_SQL}, w AS (SELECT nation, sum(degree) AS w FROM few GROUP BY 1)
-SELECT round(sum(w * ((5 - bit_count(m)) / 4.0 + (5 - bit_count(g)) / 4.0) / 2.0) / sum(w), 6) AS typicality FROM z JOIN w ON z.region = w.nation""")
-def m_typicality_weighted(s, sf, groups=few_groups):
+@query("m_typicality_weighted", f"""{BANDS_SQL}, w AS (SELECT region, sum(degree) AS w FROM every GROUP BY 1)
+SELECT round(sum(w * ((5 - bit_count(m)) / 4.0 + (5 - bit_count(g)) / 4.0) / 2.0) / sum(w), 6) AS typicality FROM z JOIN w USING (region)""")
+def m_typicality_weighted(s, sf):
     sig = I.sigma(F.col("intent"), [5, 5])
-    return groups(s, sf).agg(r6(F.sum(F.col("weight") * sig) / F.sum("weight")).alias("typicality"))
-
-
-def _whole(name, f):
-    """The measure of a query over few customers, over all of them."""
-    query(f"{name}_whole", SQL[name].replace(NATIONS_SQL, BANDS_SQL))(f)
-
-
-for _name, _f in (("m_sigma", m_sigma), ("m_partition_quality", m_partition_quality), ("m_typicality_weighted", m_typicality_weighted)):
-    _whole(_name, lambda s, sf, f=_f: f(s, sf, whole_groups))
-for _name, _kind in (("m_dissim_jaccard", "jaccard"), ("m_dissim_dice", "dice"), ("m_dissim_overlap", "overlap"), ("join_cross_siblings", "jaccard")):
-    _whole(_name, lambda s, sf, k=_kind: _pairs(s, sf, k, whole_groups))
+    return banded(s, sf).agg(r6(F.sum(F.col("weight") * sig) / F.sum("weight")).alias("typicality"))
 
 
 @query("m_category_utility", f"""WITH {CBR_SQL}, n AS (SELECT sum(degree) AS n, count(DISTINCT region) AS k FROM cbr),
@@ -350,7 +323,8 @@ def m_learning_share(s, sf):
 
 def _cp_curve(s, sf, order):
     bk = v.cp_bk(s, sf)
-    d = v.cp(s, sf).withColumn("pos", F.row_number().over(Window.orderBy(*order)) - 1)
+    parts = [F.col("nation"), F.col("segment")] if isinstance(order[0], str) else [F.floor(order[0] / 100)]
+    d = v.with_places(v.cp(s, sf), order, parts)
     return T.leaf_curve(T.candidates(T.cook(d.select("pos", *bk), bk), bk), bk, "pos", 500)
 
 
@@ -382,10 +356,7 @@ def m_expansion(s, sf):
 
 @query("m_embedding_cells", "SELECT CASE WHEN embedding[1] <= -0.05 THEN 'low' WHEN embedding[1] <= 0.05 THEN 'mid' ELSE 'high' END AS d0, CASE WHEN embedding[2] <= -0.05 THEN 'low' WHEN embedding[2] <= 0.05 THEN 'mid' ELSE 'high' END AS d1, CASE WHEN embedding[3] <= -0.05 THEN 'low' WHEN embedding[3] <= 0.05 THEN 'mid' ELSE 'high' END AS d2, CAST(label AS VARCHAR) AS label, count(*) AS n FROM embeddings GROUP BY ALL")
 def m_embedding_cells(s, sf):
-    cut = lambda x: [(0, F.when(x <= -0.05, 1.0).otherwise(0.0)), (1, F.when((x > -0.05) & (x <= 0.05), 1.0).otherwise(0.0)), (2, F.when(x > 0.05, 1.0).otherwise(0.0))]
-    V.register_translator("three_way_cut", ("low", "mid", "high"), cut)
-    bk = {f"d{i}": V.TRANSLATORS["three_way_cut"] for i in range(3)} | {"label": V.Nominal("label", tuple(map(str, range(10))))}
-    d = t(s, sf, "embeddings").select(*[F.col("embedding")[i].cast("float").alias(f"d{i}") for i in range(3)], F.col("label").cast("string").alias("label"))
+    d, bk = v.em(s, sf)
     return T.labels(T.cells_of(d, bk), bk).select(*bk, F.col("n_cand").alias("n"))
 
 
@@ -409,10 +380,17 @@ def m_conversation_cells(s, sf):
 
 @query("m_extension", f"WITH {CB_SQL} SELECT c_custkey, round(degree, 6) AS degree FROM cb WHERE segment = 'BUILDING' AND label = 'wealthy'")
 def m_extension(s, sf):
-    # the label filter is a value range, so it reaches the scan
+    """The rows below the leaf of wealthy builders: node, its cells, their candidates."""
+    from lingsum.operators.applications import query_masks
+    from lingsum.queries.methods import customer_tree
+
+    h, _ = customer_tree(s, sf)
+    want = query_masks(CB, {"segment": ["BUILDING"], "balance": ["wealthy"]})
+    leaf = h.leaves().where(F.col("intent") == F.array(*[F.lit(m).cast("long") for m in want])).select("node_id").first()["node_id"]
+    # the label is a value range, so it reaches the scan
     low, _ = BALANCE.label_range("wealthy")
-    d = t(s, sf, "customer").where((F.col("c_acctbal") > low) & (F.col("c_mktsegment") == "BUILDING"))
-    return d.select("c_custkey", r6(V.membership(F.col("c_acctbal"), BALANCE.terms[-1])).alias("degree"))
+    cand = T.candidates(T.cook(v.cb(s, sf).where(F.col("balance") > low), CB), CB).withColumn("cell_id", T.cell_id(CB))
+    return cand.join(h.extension_of(leaf), "cell_id", "left_semi").select("c_custkey", r6("d_balance").alias("degree"))
 
 
 @query("m_boundary_flips", f"WITH {bk_sql(BALANCE, 'bk')}, f AS (SELECT c_custkey, max(CASE WHEN {degree_sql('c_acctbal')} > 0 AND {degree_sql('c_acctbal + 100')} > 0 THEN 1 ELSE 0 END) AS shared FROM customer, bk k GROUP BY 1), c AS (SELECT CASE WHEN c_acctbal <= 0 THEN 0 WHEN c_acctbal <= 2000 THEN 1 WHEN c_acctbal <= 5000 THEN 2 WHEN c_acctbal <= 8000 THEN 3 ELSE 4 END AS a, CASE WHEN c_acctbal + 100 <= 0 THEN 0 WHEN c_acctbal + 100 <= 2000 THEN 1 WHEN c_acctbal + 100 <= 5000 THEN 2 WHEN c_acctbal + 100 <= 8000 THEN 3 ELSE 4 END AS b FROM customer) SELECT (SELECT count(*) FROM f WHERE shared = 0) AS fuzzy, (SELECT count(*) FROM c WHERE a <> b) AS crisp")
@@ -422,3 +400,20 @@ def m_boundary_flips(s, sf):
         return F.count_if(~F.arrays_overlap(sets(F.col("balance")), sets(F.col("balance") + 100)))
 
     return v.cb(s, sf).agg(flips(BALANCE).alias("fuzzy"), flips(BALANCE.crisp()).alias("crisp"))
+
+
+@query("m_raw_cells", "SELECT p_brand, p_type, CAST(p_size AS VARCHAR) AS p_size, count(*) AS n FROM part GROUP BY ALL")
+def m_raw_cells(s, sf):
+    """No translation: values through a dictionary, cells by numbers, and the values back."""
+    d = t(s, sf, "part").select("p_brand", "p_type", F.col("p_size").cast("string").alias("p_size"))
+    words = T.dictionary(d, ["p_brand", "p_type", "p_size"])
+    return T.undictionary(T.raw_cells(d, words), words).select("p_brand", "p_type", "p_size", "n")
+
+
+@query("m_nominal_join", "WITH w AS (SELECT p_brand AS label, row_number() OVER (ORDER BY p_brand) - 1 AS pos FROM (SELECT DISTINCT p_brand FROM part)) SELECT pos, count(*) AS n FROM part JOIN w ON p_brand = label GROUP BY 1")
+def m_nominal_join(s, sf):
+    """A nominal vocabulary as a table: joined, and broadcast only while counted to be small."""
+    d = t(s, sf, "part").select("p_brand")
+    words = d.select(F.col("p_brand").alias("label")).distinct()
+    table = v.with_places(words, ["label"], [F.substring("label", 1, 7)])
+    return T.nominal_join(d, "p_brand", table).groupBy("pos").agg(F.count("*").alias("n"))

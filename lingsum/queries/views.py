@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from functools import lru_cache
+import functools
+from collections import OrderedDict
+from dataclasses import replace
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from lingsum.functions.vocabulary import INF, Nominal, Taxonomy, Trapezoid, Variable
+from lingsum.functions.vocabulary import INF, TRANSLATORS, Nominal, Taxonomy, Trapezoid, Variable, register_translator
 
 
 def variable(name: str, ends: str) -> Variable:
@@ -51,7 +53,59 @@ def t(spark: SparkSession, sf: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf}/{name}.parquet")
 
 
-@lru_cache(maxsize=64)
+def stamp(spark: SparkSession, path: str) -> tuple:
+    """Length and time of a file, or of a folder's files, by Spark's own file systems."""
+    here = spark._jvm.org.apache.hadoop.fs.Path(path)
+    system = here.getFileSystem(spark._jsc.hadoopConfiguration())
+    return tuple((x.getPath().getName(), x.getLen(), x.getModificationTime()) for x in system.listStatus(here))
+
+
+def remembered(*tables: str, most: int = 8):
+    """Keep what a function of (session, folder) made of the named tables until one of them is written anew."""
+
+    def wrap(f):
+        held: OrderedDict = OrderedDict()
+
+        @functools.wraps(f)
+        def run(spark: SparkSession, sf: str):
+            key = (f.__name__, spark.sparkContext.applicationId, sf, *(stamp(spark, f"{sf}/{n}.parquet") for n in tables))
+            if key not in held:
+                held[key] = f(spark, sf)
+                while len(held) > most:
+                    held.popitem(last=False)
+            held.move_to_end(key)
+            return held[key]
+
+        return run
+
+    return wrap
+
+
+STAR_TABLES = ("lineitem", "orders", "customer", "nation", "region", "part")
+PROFILE_TABLES = ("orders", "customer", "nation", "region")
+
+
+def with_places(df: DataFrame, keys: list, parts: list[Column], name: str = "pos") -> DataFrame:
+    """Rows with their place in the order of ``keys``, counted per part so that no task sorts all rows.
+
+    ``parts`` are columns that agree with the order (equal or rising along it) and take few values.
+    """
+    names = [f"_part{i}" for i in range(len(parts))]
+    rows = df.withColumns(dict(zip(names, parts, strict=True)))
+    counts = rows.groupBy(*names).agg(F.count("*").alias("_n"))
+    before = Window.orderBy(*names).rowsBetween(Window.unboundedPreceding, -1)  # over parts, not rows
+    offsets = counts.select(*names, F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"))
+    place = F.row_number().over(Window.partitionBy(*names).orderBy(*keys)) - 1
+    return rows.withColumn("_at", place).join(F.broadcast(offsets), names).withColumn(name, F.col("_at") + F.col("_before")).drop("_at", "_before", *names)
+
+
+def slices(df: DataFrame, key: str, n: int) -> Column:
+    """The number of the slice of a numeric key's range, cut at approximate quantiles."""
+    cuts = df.agg(F.percentile_approx(key, [i / n for i in range(1, n)], 1000)).first()[0] or []
+    return F.size(F.filter(F.array(*[F.lit(c) for c in sorted(set(cuts))]), lambda x: x < F.col(key))) if cuts else F.lit(0)
+
+
+@remembered("region", most=64)
 def _regions(spark: SparkSession, sf: str) -> tuple[str, ...]:
     return tuple(r[0] for r in t(spark, sf, "region").select("r_name").distinct().orderBy("r_name").collect())
 
@@ -76,6 +130,16 @@ def cp(spark: SparkSession, sf: str) -> DataFrame:
     return cbr(spark, sf).join(o, "c_custkey").withColumn("mean_order", F.col("spend") / F.col("orders"))
 
 
+def cp_faulty(spark: SparkSession, sf: str) -> DataFrame:
+    """Profiles with faults: balances that are missing, and balances outside their range."""
+    odd = F.when(F.col("c_custkey") % 37 == 0, F.lit(None).cast("double")).when(F.col("c_custkey") % 53 == 0, F.lit(-99999.0))
+    return cp(spark, sf).withColumn("balance", odd.when(F.lit(True), F.col("balance")))
+
+
+def cp_faulty_bk(spark: SparkSession, sf: str) -> dict:
+    return cp_bk(spark, sf) | {"balance": replace(BALANCE, low=-1000.0, high=10_000.0)}
+
+
 def cp_bk(spark: SparkSession, sf: str) -> dict:
     return {"region": regions(spark, sf), "segment": SEGMENT, "balance": BALANCE, "orders": ORDERS, "spend": SPEND, "mean_order": MEAN}
 
@@ -93,7 +157,7 @@ def w1(spark: SparkSession, sf: str, numbered: bool = False) -> DataFrame:
     keys = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey"]
     out = star(spark, sf).select(*keys, "p_type", "segment", F.col("o_orderpriority").alias("priority"), "region", F.round(F.col("l_discount") * 100).cast("int").alias("disc"), F.col("l_linenumber").alias("line"))
     if numbered:
-        out = out.withColumn("pos", F.row_number().over(Window.orderBy(*keys)) - 1)
+        out = with_places(out, keys, [slices(t(spark, sf, "lineitem"), "l_orderkey", 4 * spark.sparkContext.defaultParallelism)])
     return out
 
 
@@ -101,6 +165,32 @@ def w1_bk(spark: SparkSession, sf: str) -> dict:
     return {"p_type": TYPES, "segment": SEGMENT, "priority": Nominal("priority", tuple(PRIORITY.graded)), "region": regions(spark, sf), "disc": Nominal("disc", tuple(map(str, range(11)))), "line": Nominal("line", tuple(map(str, range(1, 8))))}
 
 
+def w1b(spark: SparkSession, sf: str) -> DataFrame:
+    """The star workload's eleven attributes: nearly every row has a combination of its own."""
+    sup = t(spark, sf, "supplier").join(F.broadcast(t(spark, sf, "nation")), F.col("s_nationkey") == F.col("n_nationkey")).join(F.broadcast(t(spark, sf, "region")), F.col("n_regionkey") == F.col("r_regionkey")).select("s_suppkey", F.col("r_name").alias("sup"))
+    d = star(spark, sf).join(sup, F.col("l_suppkey") == F.col("s_suppkey"))
+    whole = lambda c: c.cast("int")
+    return d.select(
+        "p_type", "segment", F.col("o_orderpriority").alias("priority"), "region", whole(F.round(F.col("l_discount") * 100)).alias("disc"), F.col("l_linenumber").alias("line"), "sup",
+        whole(F.round(F.col("l_tax") * 100)).alias("tax"), whole(F.floor((F.col("l_quantity") - 1) / 5)).alias("quantity"), whole(F.least(F.floor(F.col("l_extendedprice") / 10500), F.lit(15))).alias("price"), F.year("l_shipdate").alias("year"),
+    )
+
+
+def w1b_bk(spark: SparkSession, sf: str) -> dict:
+    """Years and bands are counted; the widest range of the tables is taken."""
+    numbers = lambda name, low, high: Nominal(name, tuple(map(str, range(low, high + 1))))
+    years = t(spark, sf, "lineitem").agg(F.min(F.year("l_shipdate")), F.max(F.year("l_shipdate"))).first()
+    return w1_bk(spark, sf) | {"sup": Nominal("sup", _regions(spark, sf)), "tax": numbers("tax", 0, 10), "quantity": numbers("quantity", 0, 11), "price": numbers("price", 0, 15), "year": numbers("year", *years)}
+
+
+def em(spark: SparkSession, sf: str) -> tuple[DataFrame, dict]:
+    """Vectors as labels: three components cut in three, and the class."""
+    cut = lambda x: [(0, F.when(x <= -0.05, 1.0).otherwise(0.0)), (1, F.when((x > -0.05) & (x <= 0.05), 1.0).otherwise(0.0)), (2, F.when(x > 0.05, 1.0).otherwise(0.0))]
+    register_translator("three_way_cut", ("low", "mid", "high"), cut)
+    bk = {f"d{i}": TRANSLATORS["three_way_cut"] for i in range(3)} | {"label": Nominal("label", tuple(map(str, range(10))))}
+    return t(spark, sf, "embeddings").select("vec_id", *[F.col("embedding")[i].cast("float").alias(f"d{i}") for i in range(3)], F.col("label").cast("string").alias("label")), bk
+
+
 def ev(spark: SparkSession, sf: str) -> DataFrame:
     return t(spark, sf, "events").select("event_id", "user_id", "event_type", F.col("ts").cast("timestamp").alias("ts"), F.floor(F.hour("ts") / 6).cast("string").alias("band"), "value", "props")
 

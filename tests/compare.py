@@ -16,7 +16,9 @@ def connect(sf):
 def canonical(df: pd.DataFrame) -> pd.DataFrame:
     df = df[sorted(df.columns)].copy()
     for k in df.columns:
-        kind = str(df[k].dtype)
+        if df[k].isna().any() and all(isinstance(x, (int, float)) and not isinstance(x, bool) for x in df[k].dropna()):
+            df[k] = df[k].astype("float64")  # numbers beside nulls, whatever holds them
+        kind = str(df[k].dtype).lower()
         df[k] = df[k].round(5) + 0.0 if "float" in kind else df[k] if "int" in kind or kind == "bool" else df[k].astype(str)
     return df.sort_values(list(df.columns)).reset_index(drop=True)
 
@@ -26,4 +28,5 @@ def same(spark_df, sql, connection):
     assert list(a.columns) == list(b.columns)
     assert len(a) == len(b)
     for k in a.columns:
-        assert (a[k].values == b[k].values).all(), k
+        same_null = a[k].isna().values & b[k].isna().values
+        assert ((a[k].values == b[k].values) | same_null).all(), k

@@ -25,20 +25,16 @@ def test_runs(name, spark, sf):
     assert df.columns and df.limit(5).collect() is not None
 
 
-WHOLE = ["m_sigma", "m_dissim_jaccard", "m_dissim_dice", "m_dissim_overlap", "join_cross_siblings", "m_partition_quality", "m_typicality_weighted"]
-
-
 def test_measures_over_all_customers(spark, sf):
-    from lingsum.queries.translation import whole_groups
+    from lingsum.queries.translation import banded
 
-    assert all("% 50" not in SQL[f"{name}_whole"] for name in WHOLE)
     customers = spark.read.parquet(f"{sf}/customer.parquet").count()
-    assert whole_groups(spark, sf).groupBy().sum("weight").first()[0] == pytest.approx(customers)
-    assert entry.queries()["m_sigma_whole"](spark, sf).select("sigma").distinct().count() > 1
+    assert banded(spark, sf).groupBy().sum("weight").first()[0] == pytest.approx(customers)
+    assert entry.queries()["m_sigma"](spark, sf).select("sigma").distinct().count() > 1
 
 
-def test_no_whole_peer_with_answers_is_skipped(spark, sf, connection):
-    rows = entry.queries()["m_peers_whole"](spark, sf).collect()
+def test_no_peer_with_answers_is_skipped(spark, sf, connection):
+    rows = entry.queries()["m_peers"](spark, sf).collect()
     assert any(not r.may_answer for r in rows) and all(r.may_answer or not r.hits for r in rows)
     held = connection.sql("SELECT count(*) AS n FROM customer WHERE c_mktsegment = 'FURNITURE' AND c_acctbal > 7500").df()["n"][0]
     assert held and sum(r.hits for r in rows) == held
@@ -47,14 +43,20 @@ def test_no_whole_peer_with_answers_is_skipped(spark, sf, connection):
 def test_halves_hold_every_customer(spark, sf):
     from lingsum.queries.relational import halves
 
-    known, new, every = halves(spark, sf, whole=True)
+    known, new, every = halves(spark, sf)
     assert every.count() == spark.read.parquet(f"{sf}/customer.parquet").count()
-    assert new.join(known, ["nation", "segment"], "left_anti").count() and entry.queries()["set_union_cells_whole"](spark, sf).count() == every.select("nation", "segment").distinct().count()
+    assert new.join(known, ["nation", "segment"], "left_anti").count() and entry.queries()["set_union_cells"](spark, sf).count() == every.select("nation", "segment").distinct().count()
+
+
+def test_no_registered_query_thins_its_tables():
+    for name, sql in SQL.items():
+        if not name.startswith(("m_insert", "m_update", "m_delete", "m_bank", "st_delete", "win_leaf_curve_shuffled", "filter_null", "filter_inc")):
+            assert "custkey % " not in sql.replace("c_custkey % 2 AS half", ""), name
 
 
 def test_star_experiments_hold_every_cell(spark, sf):
     cells = entry.queries()["agg_distinct_cells"](spark, sf).first().cells
-    assert cells > 150 and entry.queries()["m_depth_curve"](spark, sf).groupBy().max("seen").first()[0] == cells
+    assert cells > 150 and entry.queries()["m_depth_curve"](spark, sf).groupBy().max("leaves").first()[0] == cells
 
 
 def test_records_after_a_long_header(spark, tmp_path):

@@ -138,7 +138,7 @@ def test_parallel_tree_of_the_star(spark, star):
 def test_branches_above_the_cap_are_cut_on(spark, star):
     cells, bk = star
     rows = keep(prepared(cells, bk, "cell_id"))
-    cuts = plan(rows, sizes(bk), Options(max_children=6), 2, sample=500, cap=300)
+    cuts, _ = plan(rows, sizes(bk), Options(max_children=6), 2, sample=500, cap=300)
     loads = rows.groupBy(cuts.route(F.col("masks")).alias("b")).count().collect()
     assert max(r["count"] for r in loads) <= 300 and sum(r["count"] for r in loads) == 5648
     some = rows.limit(50).collect()
