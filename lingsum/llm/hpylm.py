@@ -41,7 +41,7 @@ SWEEPS, KEPT = 6, 4
 #: Customers of a dish up to which tables are drawn from their exact law.
 EXACT = 128
 #: Text bytes per chunk, and per partition of words or contexts; customers of a context per part.
-CHUNK_BYTES, PART_BYTES, SPLIT = 12 << 20, 12 << 20, 1 << 18
+CHUNK_BYTES, PART_BYTES, SPLIT = 14 << 20, 12 << 20, 1 << 18
 END = np.uint64(0x5D0F3A1C27E94B86)
 
 
@@ -66,6 +66,15 @@ def unpack(data: bytes) -> np.ndarray:
     return out.reshape(-1).view(np.int64)
 
 
+def pack_sorted(x: np.ndarray) -> bytes:
+    """Rising 64-bit hashes by their differences."""
+    return pack(np.diff(x, prepend=np.uint64(0)))
+
+
+def unpack_sorted(data: bytes) -> np.ndarray:
+    return np.cumsum(unpack(data).view(np.uint64), dtype=np.uint64)
+
+
 # seating
 
 
@@ -90,8 +99,8 @@ def tables_given(customers: np.ndarray, parent: np.ndarray, others: np.ndarray,
     numbers = stirling(discount)
     for n in np.unique(customers[(customers > 1) & (customers <= EXACT)]).tolist():
         at = np.nonzero(customers == n)[0]
-        for lo in range(0, len(at), 1 << 15):
-            some = at[lo : lo + (1 << 15)]
+        for lo in range(0, len(at), 1 << 12):
+            some = at[lo : lo + (1 << 12)]
             seats = np.arange(n)
             step = np.log(strength + discount * (others[some, None] + seats)) + np.log(parent[some, None])
             law = np.cumsum(step, axis=1) + numbers[n, 1 : n + 1]
@@ -155,7 +164,7 @@ def chunked(docs: DataFrame) -> DataFrame:
             counts = np.bincount(local[np.repeat(train, sizes)], minlength=len(vocabulary))
             ids = batch.column("doc_id").to_pylist()
             yield pa.RecordBatch.from_arrays(
-                [pa.array([(task << 32) + made], pa.int64()), pa.array([ids], pa.list_(pa.int64())), pa.array([pack(train)]), pa.array([pack(sizes)]), pa.array([pack(local)]), pa.array([vocabulary.tobytes()]), pa.array([pack(counts)])],
+                [pa.array([(task << 32) + made], pa.int64()), pa.array([ids], pa.list_(pa.int64())), pa.array([pack(train)]), pa.array([pack(sizes)]), pa.array([pack(local)]), pa.array([pack_sorted(vocabulary)]), pa.array([pack(counts)])],
                 names=["chunk", "ids", "train", "sizes", "tokens", "words", "counts"],
             )
             made, held, size = made + 1, [], 0
@@ -196,16 +205,16 @@ def word_counts(chunks: DataFrame, parts: int) -> DataFrame:
     def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for chunk, hashed, counts in zip(batch.column("chunk").to_pylist(), batch.column("words"), batch.column("counts"), strict=True):
-                hashed, counts = np.frombuffer(hashed.as_py(), np.uint64), unpack(counts.as_py())
+                hashed, counts = unpack_sorted(hashed.as_py()), unpack(counts.as_py())
                 cuts = np.concatenate([[0], np.cumsum(np.bincount(part_of(hashed, parts), minlength=parts))])
                 for p in range(parts):
                     cut = slice(cuts[p], cuts[p + 1])
                     if cuts[p + 1] > cuts[p]:
-                        yield row_of(["part", "chunk", "words", "counts"], [p, chunk, hashed[cut].tobytes(), pack(counts[cut])], [pa.int32(), pa.int64(), pa.binary(), pa.binary()])
+                        yield row_of(["part", "chunk", "words", "counts"], [p, chunk, pack_sorted(hashed[cut]), pack(counts[cut])], [pa.int32(), pa.int64(), pa.binary(), pa.binary()])
 
     def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part, rows in by_key(batches, "part"):
-            hashed = [np.frombuffer(r["words"], np.uint64) for r in rows]
+            hashed = [unpack_sorted(r["words"]) for r in rows]
             every, back = np.unique(np.concatenate(hashed), return_inverse=True)
             total = np.bincount(back, np.concatenate([unpack(r["counts"]) for r in rows]), len(every)).astype(np.int64)
             rank = np.empty(len(every), np.int64)
@@ -278,8 +287,8 @@ def context_tables(chunks: DataFrame, answers: DataFrame, parts: int, places: in
                         contexts, back = p.contexts(own)
                         many = np.bincount(back, minlength=len(contexts))
                         seen = p.counts[p.w[own]]
-                        low = np.maximum(np.ceil(np.log2(seen + 1)).astype(np.int64) - 4, 0)
-                        seen = seen >> low << low  # four significant bits are enough to draw by
+                        low = np.maximum(np.ceil(np.log2(seen + 1)).astype(np.int64) - 3, 0)
+                        seen = seen >> low << low  # three significant bits are enough to draw by
                         yield row_of(names, [place, row["chunk"], *map(pack, (p.number[contexts], many, p.number[p.w[own]], p.n[own], seen, p.split[contexts]))], types)
 
     def seat(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -308,7 +308,7 @@ def test_restaurants_hold_the_corpus(shipped, sf, split):
     row = chunks.first().asDict()
     p = H.Pairs(row, [r.asDict() for r in answers.collect()], 4, 4, split)
     name = {int(words(pa.array([x]))[0][0]): x for x in {w for x in texts for w in x.split()}} | {int(H.END): None}
-    names = [name[int(h)] for h in np.frombuffer(row["words"], np.uint64)]
+    names = [name[int(h)] for h in H.unpack_sorted(row["words"])]
     got_n, got_t, rooms = (np.zeros(len(p.v), np.int64) for _ in range(3))
     for r in seated.where("chunk >= 0").collect():
         own = p.order[p.cuts[r.place] : p.cuts[r.place + 1]]
