@@ -253,31 +253,36 @@ def depth_curve(s, sf, star=star_cells):
 
 on_star("m_depth_curve", depth_curve)
 
-#: One build per run: single features off, other measures, lower precision.
+#: Builds by group, one job each, a task per build: single features off, other measures; lower precision.
 RUNS = {
-    "default": {}, "no_restructure": {"operators": frozenset(("host", "new"))}, "no_shortcut": {"shortcut": False}, "naive_contrast": {"naive": True},
-    "dice": {"dissim": "dice"}, "support": {"dissim": "support"}, "graded": {"dissim": "graded"}, "weighted_typicality": {"typicality": "weight"},
-    "category_utility": {"quality": "category_utility"}, "penalty": {"width_penalty": 0.2}, "unweighted": {"weighted": False},
-    "precision_0.9": {"precision": 0.9}, "precision_0.8": {"precision": 0.8}, "precision_0.6": {"precision": 0.6},
+    "default": {"default": {}},
+    "features": {
+        "no_restructure": {"operators": frozenset(("host", "new"))}, "no_shortcut": {"shortcut": False}, "naive_contrast": {"naive": True}, "dice": {"dissim": "dice"},
+        "support": {"dissim": "support"}, "weighted_typicality": {"typicality": "weight"}, "category_utility": {"quality": "category_utility"}, "penalty": {"width_penalty": 0.2},
+    },
+    "precision": {f"precision_{p}": {"precision": p} for p in (0.9, 0.8, 0.6)},
 }
 
 
-def logs_of(star):
-    """Counters of all runs over a part of the star workload, computed together, a task each."""
+def logs_of(star, group):
+    """Counters of a group's builds over a part of the star workload."""
 
     @v.remembered(*v.STAR_TABLES)
     def run(s, sf):
         cells, bk, step = star(s, sf)
-        return keep(kernel_runs(cells, bk, {n: Options(max_children=12, batch=step, trace=n == "default", **o) for n, o in RUNS.items()}))
+        return keep(kernel_runs(cells, bk, {n: Options(max_children=12, batch=step, trace=n == "default", **o) for n, o in RUNS[group].items()}))
 
     return run
 
 
-LOGS = {star_cells: logs_of(star_cells), saturated: logs_of(saturated)}
+LOGS = {(star, group): logs_of(star, group) for star in (star_cells, saturated) for group in RUNS}
 
 
-def logs(s, sf, star=star_cells):
-    return LOGS[star](s, sf)
+def logs(s, sf, star=star_cells, *groups):
+    out = LOGS[star, "default"](s, sf)
+    for g in groups:
+        out = out.unionByName(LOGS[star, g](s, sf))
+    return out
 
 
 on_star("m_op_counts", lambda s, sf, star=star_cells: logs(s, sf, star).where("run = 'default' and (name like 'operator%' or name like 'evaluations%' or name like 'distances%' or name in ('shortcuts', 'regroups', 'dissolved', 'sigma_bits'))").drop("run"))
@@ -286,7 +291,7 @@ SHOWN = ["evaluations_host", "distances", "distances_naive", "leaves", "nodes",
 
 def ablation(s, sf, star=star_cells):
     """Evaluations, leaves and shape with single features off: no merge and split, no shortcut, contrast from scratch, other measures."""
-    return logs(s, sf, star).where("run not like 'precision%'").groupBy("run").pivot("name", SHOWN).sum("value")
+    return logs(s, sf, star, "features").groupBy("run").pivot("name", SHOWN).sum("value")
 
 
 on_star("m_ablation", ablation)
@@ -294,7 +299,7 @@ on_star("m_ablation", ablation)
 
 def precision_sweep(s, sf, star=star_cells):
     tau = F.when(F.col("run") == "default", 1.0).otherwise(F.regexp_extract("run", r"precision_(.*)", 1).try_cast("double"))
-    return logs(s, sf, star).where("name = 'leaves' and (run = 'default' or run like 'precision%')").select(tau.alias("precision"), F.col("value").alias("leaves"))
+    return logs(s, sf, star, "precision").where("name = 'leaves'").select(tau.alias("precision"), F.col("value").alias("leaves"))
 
 
 on_star("m_precision_sweep", precision_sweep)
@@ -317,7 +322,7 @@ on_star("m_cache", cache)
 
 # the same experiments against SQL: what the kernel must agree with whatever tree it grows
 L_SQL = f"WITH {STAR_SQL}, c AS (SELECT count(*) AS cells FROM (SELECT DISTINCT p_type, segment, priority, region, disc, line FROM w1))"
-RUN_NAMES = ", ".join(f"('{n}')" for n in RUNS if not n.startswith("precision"))
+RUN_NAMES = ", ".join(f"('{n}')" for g in ("default", "features") for n in RUNS[g])
 q("m_ablation_leaves", f"{L_SQL} SELECT run, CAST(cells AS DOUBLE) AS leaves, 0.0 AS forced_wide, true AS bounded FROM c, (VALUES {RUN_NAMES}) r(run)", lambda s, sf: ablation(s, sf).select("run", "leaves", "forced_wide", (F.col("widest") <= 12).alias("bounded")))
 q("m_precision_leaves", f"{L_SQL} SELECT CAST(cells AS DOUBLE) AS leaves, true AS falling FROM c", lambda s, sf: precision_sweep(s, sf).agg(F.max("leaves").alias("leaves"), F.array_sort(F.collect_list(F.struct("precision", "leaves"))).alias("x")).select("leaves", (F.transform("x", lambda p: p["leaves"]) == F.array_sort(F.transform("x", lambda p: p["leaves"]))).alias("falling")))
 STAR_CURVE = f"WITH {STAR_SQL}, f AS (SELECT min(pos) AS p FROM w1 GROUP BY p_type, segment, priority, region, disc, line), b AS (SELECT CAST(p // 10000 AS BIGINT) AS bucket, count(*) AS cells FROM f GROUP BY 1)"
@@ -683,7 +688,7 @@ EM_SQL = "WITH em AS (SELECT vec_id, " + ", ".join(f"CASE WHEN embedding[{i + 1}
 def vector_tree(s, sf):
     d, bk = v.em(s, sf)
     cells = keep(T.cells_of(d, bk))
-    return build_parallel(cells, bk, Options(max_children=12), branches=8, order="cell_id"), cells, bk
+    return build_parallel(cells, bk, Options(max_children=6), branches=8, order="cell_id"), cells, bk
 
 
 q("m_vector_tree", f"{EM_SQL} SELECT d0, d1, d2, label, CAST(count(*) AS DOUBLE) AS weight FROM em GROUP BY ALL", lambda s, sf: (lambda h: one_label(h, h.leaves()))(vector_tree(s, sf)[0]))
@@ -702,9 +707,9 @@ q("m_vector_example", f"{EM_SQL}, e AS (SELECT * FROM em WHERE vec_id = (SELECT
 
 
 def vector_lattice(s, sf):
-    """Concepts over about seven summaries of the vectors; joins of concepts that are none."""
+    """Concepts over the summaries below the root of the vectors' tree; joins of concepts that are none."""
     h, _, bk = vector_tree(s, sf)
-    concepts, edges = A.lattice([r[0] for r in R.reduce(h, 7).select("intent").collect()])  # at most seven rows
+    concepts, edges = A.lattice([r[0] for r in R.reduce(h, how="level", level=1).select("intent").collect()])  # at most six rows
     held = set(concepts)
     open_ = sum(tuple(a | b for a, b in zip(x, y, strict=True)) not in held for x in concepts for y in concepts)
     return s.createDataFrame([(len(concepts) > 1, len(edges) >= len(concepts) - 1, open_)], "several boolean, connected boolean, open int")
