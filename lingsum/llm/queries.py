@@ -76,8 +76,18 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score(docs.withColumn("held_out", held), model, ["doc_id", "held_out"])
 
 
+def sharding_placement(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What SQL can say of op7: all of it but the texts' checksums."""
+    return op7_hash_tree_sharding(spark, sf_dir).drop("text_crc32")
+
+
+def personal_data_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What SQL can say of op4: the counts of base matches."""
+    return op4_contextual_pii(spark, sf_dir).select("doc_id", "n_email", "n_ip", "n_card", "n_phone")
+
+
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_exact_top_k, op2_language_id, op3_minhash_near_dedup, op4_contextual_pii, op5_nearest_neighbours, op6_pitman_yor_lm, op7_hash_tree_sharding, op8_mix_sources, op9_byte_bpe, op10_toxicity)}
+    return {f.__name__: f for f in (op1_exact_top_k, op2_language_id, op3_minhash_near_dedup, op4_contextual_pii, op5_nearest_neighbours, op6_pitman_yor_lm, op7_hash_tree_sharding, op8_mix_sources, op9_byte_bpe, op10_toxicity, sharding_placement, personal_data_counts)}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -64,6 +64,22 @@ FROM documents d JOIN c ON c.doc_id = d.doc_id LEFT JOIN n ON n.doc_id = d.doc_i
 """
 
 
+PII = r"""
+WITH t AS (SELECT doc_id, coalesce(text, '') AS x FROM documents), m AS (
+  SELECT doc_id,
+    regexp_extract_all(x, '[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+') AS email,
+    list_filter(regexp_extract_all(x, '[0-9]+\.[0-9]+\.[0-9]+\.[0-9]+'), lambda a: len(list_filter(string_split(a, '.'), lambda p: len(ltrim(p, '0')) > 3 OR coalesce(TRY_CAST(p AS INTEGER), 0) > 255)) = 0) AS ip,
+    list_transform(regexp_extract_all(x, '[0-9](?:[ -]?[0-9])+'), lambda a: reverse(regexp_replace(a, '[^0-9]', '', 'g'))) AS card,
+    list_transform(regexp_extract_all(x, '\+[0-9][ ().0-9-]+[0-9]'), lambda a: len(regexp_replace(a, '[^0-9]', '', 'g'))) AS phone
+  FROM t
+)
+SELECT doc_id, len(email) AS n_email, len(ip) AS n_ip,
+  len(list_filter(card, lambda d: len(d) BETWEEN 16 AND 19 AND list_sum(list_transform(range(len(d)), lambda i: CASE WHEN i % 2 = 0 THEN CAST(d[i + 1] AS INTEGER) WHEN CAST(d[i + 1] AS INTEGER) >= 5 THEN 2 * CAST(d[i + 1] AS INTEGER) - 9 ELSE 2 * CAST(d[i + 1] AS INTEGER) END)) % 10 = 0)) AS n_card,
+  len(list_filter(phone, lambda n: n BETWEEN 8 AND 15)) AS n_phone
+FROM m
+"""
+
+
 def _race(nodes: tuple[Node, ...]) -> str:
     """The shard reached from a list of siblings, as nested CASE over the winners' draws."""
     if len(nodes) == 1:
@@ -90,4 +106,4 @@ FROM d
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_exact_top_k": OP1, "op3_minhash_near_dedup": OP3, "op5_nearest_neighbours": OP5}
+    return {"op1_exact_top_k": OP1, "op3_minhash_near_dedup": OP3, "op5_nearest_neighbours": OP5, "sharding_placement": op7(), "personal_data_counts": PII}
