@@ -62,9 +62,13 @@ def classify(masks: list[int], intent: Column) -> Column:
 
 
 def answer(h: Hierarchy, query: dict[str, list[str]], relax: bool = False) -> DataFrame:
-    """Nodes met on the way down with their class; nodes below full or none ones are not visited."""
+    """Nodes met on the way down with their class; nodes below full or none ones are not given.
+
+    Of a hierarchy in branches, only branches that the cuts do not rule out are read.
+    """
     masks = query_masks(h.bk, query)
-    kind = h.nodes.withColumn("answer", classify(masks, F.col("intent")))
+    nodes = h.nodes if h.cuts is None else h.nodes.where(F.col("branch").isin([0, *h.cuts.reached(masks)]))
+    kind = nodes.withColumn("answer", classify(masks, F.col("intent")))
     up = kind.select(F.col("node_id").alias("_p"), F.col("answer").alias("_up"))
     out = kind.join(up, F.col("parent_id") == F.col("_p"), "left").where("_up is null or _up = 'partial'").drop("_p", "_up")
     if relax and out.where("answer = 'full'").isEmpty():

@@ -38,6 +38,19 @@ class Cuts:
             node = self.child(node, int(masks[self.nodes[node]["attr"]]).bit_length() - 1)
         return node
 
+    def reached(self, masks: list[int]) -> list[int]:
+        """The tips that can hold a cell of the given label sets."""
+        out, todo = [], [0]
+        while todo:
+            node = todo.pop()
+            n = self.nodes[node]
+            if not n["kids"]:
+                out.append(node)
+                continue
+            positions = [p for p in range(masks[n["attr"]].bit_length()) if masks[n["attr"]] >> p & 1]
+            todo += sorted({self.child(node, p) for p in positions})
+        return sorted(out)
+
     def route(self, masks: Column) -> Column:
         """The tip of a cell, by table lookups inside one expression."""
         width = max(self.sizes) + 2

@@ -21,8 +21,11 @@ r6 = lambda c: F.round(c, 6)
 
 
 def scratch(s) -> str:
-    """A folder that all executors share."""
-    base = s.conf.get("spark.checkpoint.dir", None) or s.conf.get("spark.sql.warehouse.dir")
+    """A folder that all executors share; the warehouse only if the session runs on one machine."""
+    base = s.conf.get("spark.checkpoint.dir", None)
+    if base is None and not s.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+    base = base or s.conf.get("spark.sql.warehouse.dir")
     return f"{base}/scratch-{uuid.uuid4().hex}"
 
 

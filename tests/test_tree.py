@@ -231,3 +231,19 @@ def test_support_in_rows_per_node(spark, sf):
         for a, x, names in (("segment", r["p_segment"], v.SEGMENT.labels), ("balance", r["p_balance"], v.BALANCE.labels)):
             want.setdefault((r["node_id"], a, names[x]), set()).add(r["c_custkey"])
     assert got == {k: len(x) for k, x in want.items()}
+
+
+def test_a_query_reads_only_branches_that_can_answer(spark, star):
+    from lingsum.operators import applications as A
+
+    cells, bk = star
+    h = build_parallel(cells, bk, Options(max_children=12), branches=16, order="cell_id")
+    want = {"p_type": ["PROMO"], "disc": ["0", "1"], "line": ["2"]}
+    found = A.answer(h, want)
+    whole = A.answer(Hierarchy(h.nodes, h.extension, bk), want)
+    hits = lambda d: sorted(r["node_id"] for r in d.where("answer = 'full'").select("node_id").collect())
+    assert hits(found) == hits(whole) and hits(found)
+    masks = A.query_masks(bk, want)
+    assert len(h.cuts.reached(masks)) < h.nodes.where("branch > 0").select("branch").distinct().count()
+    weight = cells.where("p_p_type = 3 and p_disc in (0, 1) and p_line = 1").agg(F.sum("weight")).first()[0]
+    assert A.approx_count(h, h.leaves(), want).first()["certain"] == pytest.approx(weight)
