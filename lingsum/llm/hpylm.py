@@ -42,6 +42,8 @@ SWEEPS, KEPT = 6, 4
 EXACT = 128
 #: Text bytes per chunk, and per partition of words or contexts; customers of a context per part.
 CHUNK_BYTES, PART_BYTES, SPLIT = 14 << 20, 12 << 20, 1 << 18
+#: Of the packed planes' compression.
+LEVEL = 6
 END = np.uint64(0x5D0F3A1C27E94B86)
 
 
@@ -54,7 +56,7 @@ def pack(x: np.ndarray) -> bytes:
     width = max(1, -(-int(x.max(initial=0)).bit_length() // 8))
     planes = x.view(np.uint8).reshape(len(x), 8)[:, :width].T
     head = np.array([len(x), width], np.int64).tobytes()
-    return head + (pa.compress(np.ascontiguousarray(planes).tobytes(), codec="zstd", asbytes=True) if len(x) else b"")
+    return head + (pa.Codec("zstd", compression_level=LEVEL).compress(np.ascontiguousarray(planes).tobytes(), asbytes=True) if len(x) else b"")
 
 
 def unpack(data: bytes) -> np.ndarray:
