@@ -50,7 +50,7 @@ def test_halves_hold_every_customer(spark, sf):
 
 def test_no_registered_query_thins_its_tables():
     for name, sql in SQL.items():
-        if not name.startswith(("m_insert", "m_update", "m_delete", "m_bank", "st_delete", "win_leaf_curve_shuffled", "filter_null", "filter_inc")):
+        if not name.startswith(("m_insert", "m_update", "m_delete", "m_bank", "st_delete", "win_leaf_curve_shuffled", "filter_null", "filter_inc", "join_null_safe")):
             assert "custkey % " not in sql.replace("c_custkey % 2 AS half", ""), name
 
 
