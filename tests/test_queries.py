@@ -1,7 +1,7 @@
 """Every query with a SQL twin on the smallest tables, and all others for rows and columns."""
 
 import pytest
-from compare import connect, same
+from compare import TABLES, connect, same
 
 import __spark_entry__ as entry
 from lingsum.queries.registry import QUERIES, SQL
@@ -70,3 +70,22 @@ def test_records_after_a_long_header(spark, tmp_path):
 def test_flagship(spark):
     rows = entry.entry(spark).collect()
     assert rows and all("rows:" in r["statement"] or "of the rows" in r["statement"] for r in rows)
+
+
+def tables(sf, folder, **new):
+    """A folder of the tables in which the named ones are made by SQL over the given ones."""
+    connection = connect(sf)
+    for name, sql in new.items():
+        connection.sql(f"COPY ({sql}) TO '{folder}/{name}.parquet' (FORMAT parquet)")
+    for name in set(TABLES) - set(new):
+        (folder / f"{name}.parquet").symlink_to(f"{sf}/{name}.parquet")
+    return str(folder)
+
+
+def test_star_curve_without_new_cells_in_between(spark, sf, tmp_path):
+    line = "SELECT * REPLACE (i AS l_orderkey, CASE WHEN i < 34999 THEN 0.02 ELSE 0.05 END AS l_discount) FROM (SELECT * FROM lineitem ORDER BY ALL LIMIT 1), range(35000) r(i)"
+    order = "SELECT * REPLACE (i AS o_orderkey) FROM (SELECT * FROM orders ORDER BY ALL LIMIT 1), range(35000) r(i)"
+    folder = tables(sf, tmp_path, lineitem=line, orders=order)
+    curve = entry.queries()["m_depth_curve_leaves"](spark, folder)
+    assert [r.seen for r in curve.orderBy("seen").collect()] == [10_000, 40_000]
+    same(curve, SQL["m_depth_curve_leaves"], connect(folder))
