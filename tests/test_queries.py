@@ -89,3 +89,12 @@ def test_star_curve_without_new_cells_in_between(spark, sf, tmp_path):
     curve = entry.queries()["m_depth_curve_leaves"](spark, folder)
     assert [r.seen for r in curve.orderBy("seen").collect()] == [10_000, 40_000]
     same(curve, SQL["m_depth_curve_leaves"], connect(folder))
+
+
+def test_bank_curve_without_new_cells_in_between(spark, sf, tmp_path):
+    customer = "SELECT * REPLACE (i AS c_custkey, CASE WHEN i < 1599 THEN 0.0 ELSE 9000.0 END AS c_acctbal) FROM (SELECT * FROM customer ORDER BY ALL LIMIT 1), range(1600) r(i)"
+    order = "SELECT * REPLACE (i AS o_custkey) FROM (SELECT * FROM orders ORDER BY ALL LIMIT 1), range(1600) r(i)"
+    folder = tables(sf, tmp_path, customer=customer, orders=order)
+    curve = entry.queries()["m_bank_curve"](spark, folder)
+    assert [r.seen for r in curve.orderBy("seen").collect()] == [500, 2_000]
+    same(curve, SQL["m_bank_curve"], connect(folder))
