@@ -29,6 +29,29 @@ def files(s, sf, n=5, extra=None):
     return path, e.schema
 
 
+#: Rows of a file of a stream whose state must not grow with the table, where the table has more than a few files of them.
+FILE_ROWS = 200_000
+
+
+def files_by_time(s, sf, close):
+    """The events as files that follow each other in time; the last two hold one event each, ``close`` after all others.
+
+    By these the watermark passes every other event, so that what waits for it is emitted.
+    """
+    e = t(s, sf, "events")
+    n = max(5, -(-e.count() // FILE_ROWS))
+    parts, path = scratch(s), scratch(s)
+    rows = e.withColumn("_at", F.unix_micros(F.col("ts").cast("timestamp")))
+    # the slices are written at once, and then one after another: a stream takes files by their age
+    rows.withColumn("_part", v.slices(rows, "_at", n)).drop("_at").write.partitionBy("_part").parquet(parts)
+    sliced = s.read.schema(f"{e._jdf.schema().toDDL()}, _part int").parquet(parts)
+    found = sorted(r[0] for r in sliced.select("_part").distinct().collect())  # a row per file
+    end = e.orderBy(F.desc("ts")).limit(1).withColumn("ts", F.col("ts") + F.expr(f"interval {close}"))
+    for part in [*[sliced.where(F.col("_part") == i).drop("_part") for i in found], end, end]:
+        part.coalesce(1).write.mode("append").parquet(path)
+    return path, e.schema
+
+
 def stream(s, sf, **options):
     path, schema = files(s, sf, **options)
     return S.source(s, path, schema)
@@ -55,8 +78,9 @@ def st_sliding(s, sf):
 
 @query("st_session", "WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 6 HOUR THEN 0 ELSE 1 END AS f FROM events), k AS (SELECT user_id, ts, sum(f) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS sid FROM g) SELECT user_id, CAST(floor(epoch(min(ts))) AS BIGINT) AS start, count(*) AS n FROM k GROUP BY user_id, sid")
 def st_session(s, sf):
-    d = stream(s, sf).withWatermark("ts", "1 hour").groupBy(F.session_window("ts", "6 hours").alias("w"), "user_id").agg(F.count("*").alias("n"), F.min("ts").alias("first"))
-    return S.run_to_table(d, scratch(s), "complete").select("user_id", F.unix_timestamp("first").alias("start"), "n")
+    """Sessions are emitted to files as they end, so neither the state nor the driver holds all of them."""
+    d = S.source(s, *files_by_time(s, sf, "2 days")).withWatermark("ts", "1 hour").groupBy(F.session_window("ts", "6 hours").alias("w"), "user_id").agg(F.count("*").alias("n"), F.min("ts").alias("first"))
+    return S.run_to_table(d, scratch(s)).select("user_id", F.unix_timestamp("first").alias("start"), "n")
 
 
 @query("st_dedup", "SELECT event_id FROM events")

@@ -98,3 +98,15 @@ def test_bank_curve_without_new_cells_in_between(spark, sf, tmp_path):
     curve = entry.queries()["m_bank_curve"](spark, folder)
     assert [r.seen for r in curve.orderBy("seen").collect()] == [500, 2_000]
     same(curve, SQL["m_bank_curve"], connect(folder))
+
+
+def test_sessions_reach_no_driver_and_need_no_order_of_ids(spark, sf, tmp_path):
+    from pyspark.sql import functions as F
+
+    # ids against time, so that files by id would come late
+    folder = tables(sf, tmp_path, events="SELECT * REPLACE (999 - event_id AS event_id) FROM events UNION ALL SELECT * REPLACE (event_id + 1000 AS event_id, user_id + 100 AS user_id) FROM events")
+    found = entry.queries()["st_session"](spark, folder)
+    assert found.agg(F.sum("n")).first()[0] == 2000
+    same(found, SQL["st_session"], connect(folder))
+    assert not any(x.name.startswith("out_") for x in spark.catalog.listTables() if x.isTemporary and spark.table(x.name).columns == ["w", "user_id", "n", "first"])
+    assert all("parquet" in x for x in found.inputFiles()) and found.inputFiles()
