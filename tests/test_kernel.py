@@ -120,3 +120,28 @@ def test_cache():
 
 def test_empty_tree():
     assert Tree([2, 2]).rows() == ([], [])
+
+
+def test_labels_in_common_are_counted_once_per_step(monkeypatch):
+    """The default step needs no second pass over pairs of children to know who may take a cell in."""
+    from lingsum.operators import kernel as K
+
+    cells = np.int64(1) << np.random.default_rng(3).integers(0, 4, (150, 5))
+    calls = []
+    plain = K.Tree._admissible
+
+    def counted(tree, z, hosted):
+        calls.append(1)
+        return plain(tree, z, hosted)
+
+    monkeypatch.setattr(K.Tree, "_admissible", counted)
+    tree = K.Tree([4] * 5, K.Options(max_children=6))
+    for i, masks in enumerate(cells):
+        tree.insert(i, masks, 1.0)
+    stack = [tree.root]
+    while stack:
+        z = stack.pop()
+        for i, c in enumerate(z.children):
+            assert all(((c.masks & o.masks) == 0).any() for o in z.children[i + 1 :])
+        stack += z.children
+    assert tree.shape()["widest"] <= 6 and not calls
