@@ -110,3 +110,9 @@ def test_sessions_reach_no_driver_and_need_no_order_of_ids(spark, sf, tmp_path):
     same(found, SQL["st_session"], connect(folder))
     assert not any(x.name.startswith("out_") for x in spark.catalog.listTables() if x.isTemporary and spark.table(x.name).columns == ["w", "user_id", "n", "first"])
     assert all("parquet" in x for x in found.inputFiles()) and found.inputFiles()
+
+
+@pytest.mark.parametrize("name", ["fn_cost_model"])
+def test_models_read_a_given_table(name, spark, sf):
+    files = entry.queries()[name](spark, sf).inputFiles()
+    assert any(x.endswith("lineitem.parquet") for x in files)
