@@ -112,7 +112,7 @@ def test_sessions_reach_no_driver_and_need_no_order_of_ids(spark, sf, tmp_path):
     assert all("parquet" in x for x in found.inputFiles()) and found.inputFiles()
 
 
-@pytest.mark.parametrize("name", ["fn_cost_model", "fn_space_model", "m_cost_model"])
+@pytest.mark.parametrize("name", ["fn_cost_model", "fn_space_model", "m_cost_model", "m_message_size"])
 def test_models_read_a_given_table(name, spark, sf):
     files = entry.queries()[name](spark, sf).inputFiles()
     assert any(x.endswith("lineitem.parquet") for x in files)
