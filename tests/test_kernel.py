@@ -145,3 +145,28 @@ def test_labels_in_common_are_counted_once_per_step(monkeypatch):
             assert all(((c.masks & o.masks) == 0).any() for o in z.children[i + 1 :])
         stack += z.children
     assert tree.shape()["widest"] <= 6 and not calls
+
+
+def test_cells_are_scored_by_the_nodes_tables(monkeypatch):
+    """No step measures all pairs of hosts and siblings anew; trees and counters are those of steps that do."""
+    from lingsum.operators import kernel as K
+
+    measured = []
+    plain = K.Tree._jaccard
+    monkeypatch.setattr(K.Tree, "_jaccard", staticmethod(lambda both, either: measured.append(both.ndim) or plain(both, either)))
+    monkeypatch.setattr(K, "TABLES", 5)  # tables are dropped and made again
+    for seed, options in enumerate([{"max_children": 6}, {"max_children": 19}, {"aggregate": "harmonic"}, {"precision": 0.8}, {"width_penalty": 0.2}, {"shortcut": False}, {"max_children": 3}]):
+        rng = np.random.default_rng(seed)
+        sizes = [4, 5, 1, 6, 3, 7]
+        cells = np.int64(1) << np.stack([rng.integers(0, n + (n == 3), 250) for n in sizes], 1)  # a label beyond the vocabulary too
+        made, names = [], {}
+        for by_tables in (True, False):
+            tree = K.Tree(sizes, K.Options(**options))
+            tree._by_tables &= by_tables
+            measured.clear()
+            for masks in cells:
+                tree.insert(names.setdefault(masks.tobytes(), len(names)), masks, 1.0)
+            assert (3 in measured) != by_tables
+            nodes, where = tree.rows()
+            made.append(([(x["path"], x["intent"], x["weight"], round(x["quality"] or 0, 8)) for x in nodes], where, dict(tree.log.evaluations), tree.log.operators, tree.log.distances, tree.log.distances_naive))
+        assert made[0] == made[1]
